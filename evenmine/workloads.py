@@ -1,0 +1,10 @@
+"""Registered queries of the mining engine and their SQL oracles."""
+
+from __future__ import annotations
+
+QUERIES: dict = {}
+ORACLES: dict = {}
+
+
+def flagship(spark, sf_dir):
+    raise NotImplementedError
