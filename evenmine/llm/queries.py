@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
-from . import line_dedup
+from . import line_dedup, simhash, url_filter, warc
 
 QUERIES = {
     "op1_line_dedup": line_dedup.query,
+    "op3_url_filter": url_filter.query,
+    "op4_warc": warc.query,
+    "op7_simhash": simhash.query,
 }
 
 ORACLES = {
     "op1_line_dedup": line_dedup.SQL,
+    "op3_url_filter": url_filter.SQL,
+    "op4_warc": warc.SQL,
 }
