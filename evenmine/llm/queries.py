@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import line_dedup, simhash, url_filter, warc
+from . import fingerprint, line_dedup, quality, simhash, url_filter, warc
 
 QUERIES = {
     "op1_line_dedup": line_dedup.query,
     "op3_url_filter": url_filter.query,
     "op4_warc": warc.query,
     "op7_simhash": simhash.query,
+    "op8_quality": quality.query,
+    "op9_fingerprint": fingerprint.query,
 }
 
 ORACLES = {
