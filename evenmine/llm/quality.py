@@ -35,7 +35,7 @@ SYMBOLS = "#*$%&|<>"
 #: Share of a group's rows that a concentration step keeps, number of steps, and rows a group needs.
 SHARE, STEPS, MIN_ROWS = 0.75, 3, 200
 #: Distances are rejected beyond this chi-square quantile.
-QUANTILE = 0.99999
+QUANTILE = 0.9999
 #: Least standard deviations of the five transformed statistics, in the order of ``vector``.
 FLOORS = (0.12, 0.05, 0.12, 0.12, 0.05)
 P = len(FLOORS)

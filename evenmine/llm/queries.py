@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import fingerprint, line_dedup, quality, simhash, url_filter, warc
+from . import fingerprint, line_dedup, pii, quality, simhash, url_filter, warc
 
 QUERIES = {
     "op1_line_dedup": line_dedup.query,
@@ -11,6 +11,7 @@ QUERIES = {
     "op7_simhash": simhash.query,
     "op8_quality": quality.query,
     "op9_fingerprint": fingerprint.query,
+    "op10_pii": pii.query,
 }
 
 ORACLES = {
