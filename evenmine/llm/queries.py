@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import fingerprint, line_dedup, pii, quality, simhash, url_filter, warc
+from . import fingerprint, line_dedup, packing, pii, quality, simhash, url_filter, warc
 
 QUERIES = {
     "op1_line_dedup": line_dedup.query,
+    "op2_packing": packing.query,
     "op3_url_filter": url_filter.query,
     "op4_warc": warc.query,
     "op7_simhash": simhash.query,
