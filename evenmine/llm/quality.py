@@ -28,6 +28,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from .common import SPACE, staged, text_of
 
@@ -173,19 +174,57 @@ def _keys() -> list[Column]:
     return [F.concat(F.lit("s"), F.length(lang), lang, source), F.concat(F.lit("l"), lang), F.lit("a")]
 
 
-def judge(docs: DataFrame, quantile: float = QUANTILE, min_rows: int = MIN_ROWS) -> DataFrame:
-    """Per row of ``docs``: doc_id, the counts, ``distance2``, ``base_failed`` and ``kept``."""
-    stats = staged(statistics(docs), "stats")
+def _chosen(stats: DataFrame, min_rows: int) -> DataFrame:
+    """(k0, mu, inv): for every language and source the fit of the narrowest level with enough rows. Stored."""
     model = fit(stats).where(F.col("n") >= min_rows)
-    k = [c.alias(f"k{i}") for i, c in enumerate(_keys())]
-    chosen = stats.select(*k).distinct()
+    chosen = stats.select(*[c.alias(f"k{i}") for i, c in enumerate(_keys())]).distinct()
     for i in range(3):
         chosen = chosen.join(model.select(F.col("key").alias(f"k{i}"), F.struct("mu", "inv").alias(f"m{i}")), f"k{i}", "left")
-    best = staged(chosen.select("k0", F.coalesce("m0", "m1", "m2").alias("m")).select("k0", "m.mu", "m.inv"), "chosen")
+    return staged(chosen.select("k0", F.coalesce("m0", "m1", "m2").alias("m")).select("k0", "m.mu", "m.inv"), "chosen")
+
+
+def _verdict(stats: DataFrame, best: DataFrame, quantile: float) -> DataFrame:
+    """``stats`` with ``distance2``, ``base_failed`` and ``kept``."""
     base = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    out = stats.select("*", k[0], *[v.alias(x) for v, x in zip(vector(), X, strict=True)]).join(best, "k0", "left").withColumn("distance2", _distance())
+    out = stats.select("*", _keys()[0].alias("k0"), *[v.alias(x) for v, x in zip(vector(), X, strict=True)])
+    out = out.join(best, "k0", "left").withColumn("distance2", _distance())
     inside = F.coalesce(F.col("distance2") <= chi2_quantile(quantile, P), F.lit(True))
-    return out.select("doc_id", *COUNTS, "distance2", base.alias("base_failed"), (~base & inside).alias("kept"))
+    return out.withColumn("base_failed", base).withColumn("kept", ~F.col("base_failed") & inside)
+
+
+def judge(docs: DataFrame, quantile: float = QUANTILE, min_rows: int = MIN_ROWS) -> DataFrame:
+    """Per row of ``docs``: doc_id, the counts, ``distance2``, ``base_failed`` and ``kept``."""
+    stats = staged(statistics(docs), "stats")
+    return _verdict(stats, _chosen(stats, min_rows), quantile).select("doc_id", *COUNTS, "distance2", "base_failed", "kept")
+
+
+def keep_good(docs: DataFrame, quantile: float = QUANTILE, min_rows: int = MIN_ROWS) -> DataFrame:
+    """The rows of ``docs`` that ``judge`` keeps, with their columns.
+
+    Texts stay where they are: the counts are taken again beside each row, which then
+    meets only the small table of fits.
+    """
+    stats = staged(statistics(docs), "stats")
+    best = _chosen(stats, min_rows)
+    names = docs.columns
+    at = names.index("text")
+    own = [f"_{c}" for c in COUNTS]
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = [counts(t.as_py() or "") for t in b.column(at).cast(pa.string())]
+            cols = np.array(rows, np.int64).reshape(len(rows), len(COUNTS))
+            yield pa.RecordBatch.from_arrays([*b.columns, *(pa.array(cols[:, i].copy()) for i in range(len(COUNTS)))], names=[*names, *own])
+
+    schema = StructType([*docs.schema.fields, *(StructField(c, LongType()) for c in own)])
+    rows = docs.mapInArrow(run, schema)
+    lang = F.col("lang") if "lang" in names else F.lit(None)
+    source = F.col("source") if "source" in names else F.lit(None)
+    narrow = F.struct(lang.cast("string").alias("lang"), source.cast("string").alias("source"), *[F.col(f"_{c}").alias(c) for c in COUNTS])
+    # The expressions of ``judge`` name bare columns, so the row itself is tucked away meanwhile.
+    wide = rows.select(F.struct(*names).alias("_row"), narrow.alias("_n")).select("_row", "_n.*")
+    out = _verdict(wide.select("_row", "lang", "source", *COUNTS), best, quantile)
+    return out.where("kept").select("_row.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -70,7 +70,7 @@ def _mixed(h: np.ndarray, k: int) -> np.ndarray:
 
 
 def fingerprints(docs: DataFrame, width: int = 5, words: int = 1, minima: int = 0) -> DataFrame:
-    """(doc_id, f0..f{words-1} as signed 64-bit, mins): ``words`` times 64 fingerprint bits and ``minima`` block keys."""
+    """(doc_id, th, f0..f{words-1} as signed 64-bit, mins): ``words`` times 64 fingerprint bits and ``minima`` block keys."""
     ids = docs.schema["doc_id"].dataType.simpleString() if "doc_id" in docs.columns else "bigint"
     names = [f"f{i}" for i in range(words)]
 
@@ -78,7 +78,7 @@ def fingerprints(docs: DataFrame, width: int = 5, words: int = 1, minima: int =
         for batch in batches:
             rows: list[list[int]] = []
             mins: list[list[int]] = []
-            for text in batch.column(1).cast(pa.binary()):
+            for text in batch.column(2).cast(pa.binary()):
                 h = shingle_hashes(text.as_py() or b"", width)
                 parts = [majority(h)] + [majority(_mixed(h, k)) for k in range(1, words)]
                 rows.append(parts)
@@ -86,12 +86,13 @@ def fingerprints(docs: DataFrame, width: int = 5, words: int = 1, minima: int =
                     low = [int(_mixed(h, 40 + k).min()) for k in range(minima)] if len(h) else [0] * minima
                     mins.append(np.array(low, np.uint64).view(np.int64).tolist())
             cols = np.array(rows, np.uint64).reshape(len(rows), words).view(np.int64)
-            arrays = [batch.column(0)] + [pa.array(cols[:, i].copy()) for i in range(words)]
+            arrays = [batch.column(0), batch.column(1)] + [pa.array(cols[:, i].copy()) for i in range(words)]
             arrays.append(pa.array(mins if minima else [[]] * len(rows), pa.list_(pa.int64())))
-            yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", *names, "mins"])
+            yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "th", *names, "mins"])
 
-    schema = f"doc_id {ids}, {', '.join(f'{n} bigint' for n in names)}, mins array<bigint>"
-    return docs.select("doc_id", text_of(docs).alias("text")).mapInArrow(run, schema)
+    schema = f"doc_id {ids}, th bigint, {', '.join(f'{n} bigint' for n in names)}, mins array<bigint>"
+    text = text_of(docs)
+    return docs.select("doc_id", F.xxhash64(text).alias("th"), text.alias("text")).mapInArrow(run, schema)
 
 
 def by_bits(n: int, radius: int, bits: int = 64) -> list[int]:
@@ -225,21 +226,30 @@ def link_equal_or_near(docs: DataFrame, width: int, radius: int) -> DataFrame:
 
 
 def near_groups(docs: DataFrame, width: int = 5, words: int = 4, radius: int = 46, minima: int = 6) -> DataFrame:
-    """(doc_id, component_id) by wide fingerprints in blocks of equal shingle minima.
+    """(doc_id, th, component_id, keep) by wide fingerprints in blocks of equal shingle minima; ``th`` is a hash of the text.
 
     With 256 bits, two texts whose ``width``-word shingle sets have similarity 0.8 lie
     some 39 bits apart, with a deviation of under 6; 46 keeps nine in ten of those.
+    ``keep`` marks the least (doc_id, th) of each group.
     """
     names = [f"f{i}" for i in range(words)]
     marked = staged(fingerprints(docs, width, words, minima), "prints")
-    distinct = staged(
-        marked.groupBy(*names).agg(F.min("doc_id").alias("rep"), F.max("mins").alias("mins")).withColumn("id", F.xxhash64(*names)), "distinct"
-    )
+    distinct = marked.groupBy(*names).agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.max("mins").alias("mins"))
+    distinct = staged(distinct.withColumn("id", F.xxhash64(*names)), "distinct")
     keyed = distinct.select("id", *names, F.posexplode("mins").alias("_k", "_v")).select(F.xxhash64("_k", "_v").alias("block"), "id", *names)
     found = components(links(distinct, keyed, words, radius))
     groups = distinct.join(found, distinct["id"] == found["node"], "left").select(*names, F.coalesce("root", "id").alias("root"), "rep")
-    least = groups.groupBy("root").agg(F.min("rep").alias("component_id"))
-    return marked.join(groups.join(least, "root").select(*names, "component_id"), names).select("doc_id", "component_id")
+    least = groups.groupBy("root").agg(F.min("rep").alias("lead"))
+    labelled = staged(groups.join(least, "root").select(*names, "lead"), "groups")
+    both = marked.join(labelled, names)
+    return both.select("doc_id", "th", F.col("lead.doc_id").alias("component_id"), (F.struct("doc_id", "th").eqNullSafe(F.col("lead"))).alias("keep"))
+
+
+def keep_one(docs: DataFrame, **options) -> DataFrame:
+    """``docs`` with one row of each near-duplicate group, the one of least ``doc_id``."""
+    staying = near_groups(docs, **options).where("keep").select(F.xxhash64("doc_id", "th").alias("_k"), F.xxhash64("th", "doc_id").alias("_k2")).distinct()
+    keyed = docs.withColumn("_th", F.xxhash64(text_of(docs))).withColumn("_k", F.xxhash64("doc_id", "_th")).withColumn("_k2", F.xxhash64("_th", "doc_id"))
+    return keyed.join(staged(staying, "staying"), ["_k", "_k2"], "left_semi").dropDuplicates(["_k", "_k2"]).select(*docs.columns)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
