@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE, ascii_lower, text_of
+from .common import SPACE, ascii_lower, staged, text_of
 
 
 def line_key(line: Column) -> Column:
@@ -43,7 +43,8 @@ def shared_lines(docs: DataFrame, min_chars: int, min_docs: int) -> tuple[DataFr
         .where(F.col("_n") >= min_docs)
         .select("_h1", "_h2", "_keeper")
     )
-    return lines, common
+    # Stored, so that both sides of the coming join are plain exchanges and a hot line's rows can be split.
+    return lines, staged(common, "common-lines")
 
 
 def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
