@@ -110,7 +110,7 @@ def _planes(prints: np.ndarray) -> np.ndarray:
     pad = -m % 64
     if pad:
         bits = np.concatenate([bits, np.zeros((bits.shape[0], pad), np.uint8)], axis=1)
-    return np.packbits(bits, axis=1, bitorder="little").view("<u8")
+    return np.ascontiguousarray(np.packbits(bits, axis=1, bitorder="little")).view("<u8")
 
 
 def within(planes: np.ndarray, queries: np.ndarray, radius: int, live: np.ndarray) -> np.ndarray:
