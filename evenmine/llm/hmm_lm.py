@@ -34,15 +34,15 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from .common import staged, text_of
+from .common import slices, staged, text_of
 
 STATES, PASSES, WARM_PASSES = 8, 2, 12
 WORDS, CLASSES, LEXICON = 16_384, 256, 131_072
 #: Symbols in a training block; blocks in the warm-up sample; longest word, in bytes, that is sent to tasks.
 BLOCK, WARM_BLOCKS, LONGEST = 512, 1500, 64
 FLUSH = 300_000
-#: Sequences that go abreast at most.
-ABREAST = 4096
+#: Sequences that go abreast at most, in scoring and in training (which keeps what it passed on the way).
+ABREAST, TRAIN_ABREAST = 4096, 1024
 #: Pseudo-counts: of base counts (fixed by the contract), of emissions.
 ADD, EMIT = 0.1, 1.0
 
@@ -72,7 +72,7 @@ def vocabulary(docs: DataFrame) -> DataFrame:
             seen.clear()
             return b
 
-        for batch in batches:
+        for batch in slices(batches):
             for t in batch.column(0).cast(pa.binary()):
                 seen.update(t.as_py().lower().split())
                 ends += 1
@@ -115,7 +115,16 @@ END = WORDS + CLASSES
 def lexicon(vocab: DataFrame) -> Lexicon:
     size = vocab.agg(F.sum("c").alias("n"), F.count("*").alias("v")).first()
     short = vocab.where((F.col("token") != "") & (F.octet_length("token") <= LONGEST))
-    top = short.orderBy(F.desc("c"), "token").limit(LEXICON).collect()
+    # The least count whose words fit is read off a histogram of a few hundred rows; a sort would send every task's best to the driver.
+    level = F.floor(F.log2("c") * 16).cast("int")
+    fits, words_so_far = None, 0
+    for r in sorted(short.groupBy(level.alias("l")).agg(F.count("*").alias("n"), F.min("c").alias("c")).collect(), key=lambda r: -r["l"]):
+        words_so_far += r["n"]
+        if words_so_far > LEXICON:
+            break
+        fits = r["c"]
+    top = short.where(F.col("c") >= fits).collect() if fits is not None else []
+    top.sort(key=lambda r: (-r["c"], r["token"]))
     words = {r["token"].encode(): i for i, r in enumerate(top[:WORDS])}
     counts = {r["token"].encode(): r["c"] for r in top}
     ends = vocab.where("token = ''").first()
@@ -138,7 +147,6 @@ def encode(docs: DataFrame, lex: Lexicon) -> DataFrame:
     """Texts as symbols, with what the lexicon alone can score, and the words beyond it. Stored."""
     shared = docs.sparkSession.sparkContext.broadcast(lex)
     kind = docs.schema["doc_id"].dataType.simpleString()
-    rare_type = pa.list_(pa.struct([("token", pa.string()), ("tf", pa.int32())]))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
@@ -150,19 +158,23 @@ def encode(docs: DataFrame, lex: Lexicon) -> DataFrame:
                 k = word_class(w.decode())
                 tail[w] = (WORDS + k, own.base(c), own.within(k, c))
         end = own.base(own.count[b""])
-        for b in batches:
+        for b in slices(batches):
             out: list[tuple] = []
             flat: list[np.ndarray] = []
+            words_out: list[str] = []
+            counts_out: list[int] = []
+            ends = [0]
             for t in b.column(3).cast(pa.binary()):
                 tf = Counter(words := t.as_py().lower().split())
-                base, within, known, rare = end, 0.0, int(own.count[b""] > 0), []
+                base, within, known = end, 0.0, int(own.count[b""] > 0)
                 here: dict[bytes, int] = {}
                 for w, n in tf.items():
                     hit = tail.get(w)
                     if hit is None:
                         word = w.decode()
                         here[w] = WORDS + word_class(word)
-                        rare.append({"token": word, "tf": n})
+                        words_out.append(word)
+                        counts_out.append(n)
                     else:
                         here[w] = hit[0]
                         base += n * hit[1]
@@ -172,11 +184,13 @@ def encode(docs: DataFrame, lex: Lexicon) -> DataFrame:
                 ids[:-1] = list(map(here.__getitem__, words))
                 ids[-1] = END
                 flat.append(ids)
-                out.append((len(ids), known, base, within, rare))
-            n, known, base, within, rare = zip(*out, strict=True) if out else ((),) * 5
+                out.append((len(ids), known, base, within))
+                ends.append(len(words_out))
+            n, known, base, within = zip(*out, strict=True)
+            rare = pa.StructArray.from_arrays([pa.array(words_out, pa.string()), pa.array(counts_out, pa.int32())], names=["token", "tf"])
             offsets = pa.array(np.concatenate([[0], np.cumsum([len(x) for x in flat])]).astype(np.int32))
             arrays = [b.column(0), b.column(1), b.column(2), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(within, pa.float64())]
-            arrays += [pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(flat) if flat else np.zeros(0, np.int32))), pa.array(rare, rare_type)]
+            arrays += [pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(flat))), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), rare)]
             yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "th", "held_out", "n_tokens", "n_lex", "base_lex", "within_lex", "ids", "rare"])
 
     text = text_of(docs)
@@ -192,11 +206,11 @@ class Model:
     emit: np.ndarray  # (symbols, K): P(symbol | state)
 
 
-def _batches(seqs: list[np.ndarray]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(order of the sequences by falling length, padded symbols by step) of up to ``ABREAST`` sequences."""
+def _batches(seqs: list[np.ndarray], abreast: int = ABREAST) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(order of the sequences by falling length, padded symbols by step) of up to ``abreast`` sequences."""
     order = sorted(range(len(seqs)), key=lambda i: -len(seqs[i]))
-    for at in range(0, len(order), ABREAST):
-        part = order[at : at + ABREAST]
+    for at in range(0, len(order), abreast):
+        part = order[at : at + abreast]
         yield np.array(part), np.array([len(seqs[i]) for i in part])
 
 
@@ -224,12 +238,12 @@ def expected(model: Model, seqs: list[np.ndarray], begins: np.ndarray) -> tuple[
     """Baum-Welch counts of training blocks: (starts of texts, moves, emissions, log-likelihood). ``begins``: which blocks begin a text."""
     k = len(model.first)
     starts, moves, emits, ll = np.zeros(k), np.zeros((k, k)), np.zeros_like(model.emit), 0.0
-    for part, lengths in _batches(seqs):
+    for part, lengths in _batches(seqs, TRAIN_ABREAST):
         flat = np.concatenate([seqs[i] for i in part])
         start = np.concatenate([[0], np.cumsum(lengths)[:-1]])
         top = lengths[0]
         active = np.searchsorted(-lengths, -np.arange(1, top + 1), side="right")
-        alphas, scales, seen = [], [], []
+        alphas, scales = [], []
         a = np.where(begins[part][:, None], model.first, model.later)
         for t in range(top):
             n = active[t]
@@ -240,14 +254,13 @@ def expected(model: Model, seqs: list[np.ndarray], begins: np.ndarray) -> tuple[
             ll += float(np.log(s).sum())
             alphas.append(a)
             scales.append(s)
-            seen.append(e)
         gammas = np.empty((len(flat), k))
         b = np.ones((active[-1], k))
         for t in range(top - 1, -1, -1):
             n = active[t]
             if t < top - 1:
                 m = active[t + 1]
-                eb = seen[t + 1] * b / scales[t + 1][:, None]
+                eb = model.emit[flat[start[:m] + t + 1]] * b / scales[t + 1][:, None]
                 moves += alphas[t][:m].T @ eb
                 full = np.ones((n, k))
                 full[:m] = eb @ model.move.T
@@ -341,7 +354,11 @@ def train_model(encoded: DataFrame, symbols: int, passes: int = PASSES) -> Model
     train = encoded.where(~F.col("held_out"))
     cut = F.transform(F.sequence(F.lit(0), (F.size("ids") - 1).cast("int"), F.lit(BLOCK)), lambda at: F.struct(F.slice("ids", at + 1, F.lit(BLOCK)).alias("ids"), (at == 0).alias("b"), at.alias("at")))
     blocks = train.select("doc_id", "th", F.explode(cut).alias("x"))
-    drawn = blocks.orderBy(F.xxhash64("doc_id", "th", "x.at"), "doc_id").select("x.ids", "x.b").limit(WARM_BLOCKS).toPandas()
+    # A hash threshold draws about twice the blocks wanted before the sort, so tasks send no more than that in all.
+    total = train.agg(F.sum(F.ceil(F.size("ids") / BLOCK)).alias("n")).first()["n"] or 0
+    share = min(1.0, 2 * WARM_BLOCKS / max(1, total))
+    h = F.xxhash64("doc_id", "th", "x.at")
+    drawn = blocks.where(F.pmod(h, F.lit(1 << 40)) < int(share * (1 << 40))).orderBy(h, "doc_id").select("x.ids", "x.b").limit(WARM_BLOCKS).toPandas()
     if not len(drawn):
         return Model(np.full(STATES, 1 / STATES), np.full(STATES, 1 / STATES), np.full((STATES, STATES), 1 / STATES), np.full((symbols, STATES), 1 / symbols))
     model = warm_start([np.asarray(x, np.int32) for x in drawn["ids"]], drawn["b"].to_numpy(bool), symbols)

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from .common import staged, text_of
+from .common import slices, staged, text_of
 
 #: Fixed patterns of the four direct kinds, in order of precedence.
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
@@ -124,7 +124,7 @@ def scan(docs: DataFrame) -> DataFrame:
     near_type = pa.list_(pa.struct([("ent", pa.int64()), ("term", pa.string()), ("s", pa.int32()), ("e", pa.int32())]))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             n: list[list[int]] = []
             base, near = [], []
             for t in b.column(2):
@@ -154,7 +154,7 @@ def document_frequencies(docs: DataFrame, terms: set[str] | None) -> DataFrame:
             seen.clear()
             return b
 
-        for b in batches:
+        for b in slices(batches):
             for t in b.column(0):
                 had = {term_of(w) for w in {x.decode() for x in t.as_py().encode().split()}}
                 seen.update(had & keep if keep is not None else had)
@@ -234,7 +234,7 @@ def sanitise(docs: DataFrame) -> DataFrame:
     names = [c for c in docs.columns]
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             at = names.index("text")
             texts = [t if not s else rewrite(t or "", s) for t, s in zip(b.column(at).to_pylist(), b.column(len(names)).to_pylist(), strict=True)]
             cols = list(b.columns[: len(names)])

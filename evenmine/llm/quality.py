@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from .common import SPACE, staged, text_of
+from .common import SPACE, slices, staged, text_of
 
 SYMBOLS = "#*$%&|<>"
 #: Share of a group's rows that a concentration step keeps, number of steps, and rows a group needs.
@@ -77,7 +77,7 @@ def statistics(docs: DataFrame) -> DataFrame:
     source = F.col("source").cast("string") if "source" in kinds else F.lit(None).cast("string")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             rows = [counts(t.as_py()) for t in b.column(3)]
             cols = np.array(rows, np.int64).reshape(len(rows), len(COUNTS))
             yield pa.RecordBatch.from_arrays([*b.columns[:3], *(pa.array(cols[:, i].copy()) for i in range(len(COUNTS)))], names=["doc_id", "lang", "source", *COUNTS])
@@ -211,7 +211,7 @@ def keep_good(docs: DataFrame, quantile: float = QUANTILE, min_rows: int = MIN_R
     own = [f"_{c}" for c in COUNTS]
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             rows = [counts(t.as_py() or "") for t in b.column(at).cast(pa.string())]
             cols = np.array(rows, np.int64).reshape(len(rows), len(COUNTS))
             yield pa.RecordBatch.from_arrays([*b.columns, *(pa.array(cols[:, i].copy()) for i in range(len(COUNTS)))], names=[*names, *own])

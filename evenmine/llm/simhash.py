@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from .common import staged, text_of
+from .common import slices, staged, text_of
 from .components import components
 
 TILE = 4096
@@ -75,7 +75,7 @@ def fingerprints(docs: DataFrame, width: int = 5, words: int = 1, minima: int =
     names = [f"f{i}" for i in range(words)]
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             rows: list[list[int]] = []
             mins: list[list[int]] = []
             for text in batch.column(2).cast(pa.binary()):
