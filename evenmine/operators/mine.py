@@ -60,8 +60,9 @@ def keep_large(counted: DataFrame, bound: int) -> DataFrame:
     return counted.where(F.col("support") >= bound)
 
 
-def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, strict: bool = False, counter=None, total: int | None = None) -> Mined:
-    """Mine distinct lines (tid, item). ``counter(baskets, k, cands, large) -> (itemset, support)`` replaces the default from k = 3 on.
+def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, strict: bool = False, counter=None, total: int | None = None, pass_two=None) -> Mined:
+    """Mine distinct lines (tid, item). ``counter(baskets, k, cands, large) -> (itemset, support)`` replaces the default from k = 3 on,
+    ``pass_two(mined) -> (itemset, support)`` that of the second pass.
 
     Pass 2 needs no candidate table, since every pair of large items is a candidate.
     Each pass stores its large sets; nothing but counts reaches the driver.
@@ -83,7 +84,7 @@ def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, stri
             break
         if k == 2:
             cands, n_cands = None, n * (n - 1) // 2
-            counted = ct.by_expansion(cut, 2)
+            counted = pass_two(out) if pass_two else ct.by_expansion(cut, 2)
         else:
             cands = keep(cd.generate(out.large[k - 1], k), "candidates")
             n_cands = cands.count()

@@ -1,7 +1,7 @@
 """Planning: candidate weights that level the remaining times, slot moves, delegated baskets.
 
 Everything here works on one row per lane or per slot. The window forms are the ones
-that queries show; the small driver-side twins serve the controller's loop.
+that queries show; their driver-side twins are in :mod:`evenmine.plans.control`.
 """
 
 from __future__ import annotations
@@ -11,7 +11,9 @@ from pyspark.sql import functions as F
 
 from evenmine.operators import slots as sl
 
-EVERY = Window.partitionBy()
+def _every():
+    """All rows; lanes are few."""
+    return Window.partitionBy()
 
 
 def levels(rested: DataFrame) -> DataFrame:
@@ -22,10 +24,10 @@ def levels(rested: DataFrame) -> DataFrame:
     whose T exceeds its last S.
     """
     so_far = Window.partitionBy().orderBy("rest_emit_s", "lane").rowsBetween(Window.unboundedPreceding, 0)
-    s, a, c = F.col("rest_emit_s"), F.col("per_weight"), F.sum("cv").over(EVERY)
+    s, a, c = F.col("rest_emit_s"), F.col("per_weight"), F.sum("cv").over(_every())
     t = (c + F.sum(s / a).over(so_far)) / F.sum(1 / a).over(so_far)
-    out = rested.withColumn("_t", t).withColumn("level_all", (c + F.sum(s / a).over(EVERY)) / F.sum(1 / a).over(EVERY))
-    return out.withColumn("level", F.max_by("_t", F.when(F.col("_t") > s, F.struct("rest_emit_s", "lane"))).over(EVERY)).drop("_t")
+    out = rested.withColumn("_t", t).withColumn("level_all", (c + F.sum(s / a).over(_every())) / F.sum(1 / a).over(_every()))
+    return out.withColumn("level", F.max_by("_t", F.when(F.col("_t") > s, F.struct("rest_emit_s", "lane"))).over(_every())).drop("_t")
 
 
 def solve_weights(rested: DataFrame, clamp: str = "refit") -> DataFrame:
@@ -36,9 +38,9 @@ def solve_weights(rested: DataFrame, clamp: str = "refit") -> DataFrame:
     target = {
         "refit": F.greatest(F.lit(0.0), (F.col("level") - F.col("rest_emit_s")) / F.col("per_weight")),
         "zero_only": zeroed,
-        "zero_rescale": zeroed * F.sum("cv").over(EVERY) / F.sum(zeroed).over(EVERY),
+        "zero_rescale": zeroed * F.sum("cv").over(_every()) / F.sum(zeroed).over(_every()),
     }[clamp]
-    return x.select("lane", target.alias("target"), (F.max("rest_emit_s").over(EVERY) <= F.col("level_all")).alias("feasible"))
+    return x.select("lane", target.alias("target"), (F.max("rest_emit_s").over(_every()) <= F.col("level_all")).alias("feasible"))
 
 
 def reassign(units: DataFrame, targets: DataFrame, order: list[str]) -> DataFrame:
@@ -81,7 +83,7 @@ def delegated(shares: DataFrame, remaining: DataFrame) -> DataFrame:
 
 def transport_shares(rested: DataFrame) -> DataFrame:
     """(giver, taker, share): the exact optimum with free delegation, surplus met with deficit in one pass. Needs lane, baskets, c_emit, rest_s."""
-    level = F.sum(F.col("rest_s") / F.col("c_emit")).over(EVERY) / F.sum(1 / F.col("c_emit")).over(EVERY)
+    level = F.sum(F.col("rest_s") / F.col("c_emit")).over(_every()) / F.sum(1 / F.col("c_emit")).over(_every())
     x = rested.withColumn("over", (F.col("rest_s") - level) / F.col("c_emit"))
     upto = Window.partitionBy(F.lit(0)).orderBy("lane")
     give = x.where(F.col("over") > 1e-9).withColumn("over", F.least("over", "baskets")).withColumn("ghi", F.sum("over").over(upto)).withColumn("glo", F.col("ghi") - F.col("over"))
@@ -99,63 +101,3 @@ def route(baskets: DataFrame, shares: DataFrame) -> DataFrame:
     placed = baskets.withColumn("_u", point)
     on = (F.col("lane") == F.col("giver")) & (F.col("_u") >= F.col("_lo")) & (F.col("_u") < F.col("_hi"))
     return placed.join(F.broadcast(ranged), on, "left").withColumn("expand_lane", F.coalesce("taker", "lane")).select(*baskets.columns, "expand_lane")
-
-
-# Driver-side twins for the controller: lanes are few.
-
-
-def level_weights(emit_s: list[float], per_weight: list[float], total: float) -> tuple[list[float], bool]:
-    """Target weights and whether none had to be clamped."""
-    order = sorted(range(len(emit_s)), key=lambda i: emit_s[i])
-    t_all = (total + sum(s / a for s, a in zip(emit_s, per_weight, strict=True))) / sum(1 / a for a in per_weight)
-    num, den, level = total, 0.0, 0.0
-    for i in order:
-        num, den = num + emit_s[i] / per_weight[i], den + 1 / per_weight[i]
-        if num / den > emit_s[i]:
-            level = num / den
-    return [max(0.0, (level - s) / a) for s, a in zip(emit_s, per_weight, strict=True)], max(emit_s) <= t_all
-
-
-def climb_shares(rest: list[float], cost: list[float], baskets: list[float], limit: float = 0.02, step: float = 0.25, shrink: float = 0.5, rounds: int = 400) -> dict[tuple[int, int], float]:
-    """Hill climbing: shift part of the heaviest lane's baskets to the lightest; keep a step that lowers (max, sum of squares), else shrink it.
-
-    Only lanes above the mean give and no lane both gives and takes, so no relays arise.
-    """
-    n, rest = len(rest), list(rest)
-    moved: dict[tuple[int, int], float] = {}
-    mean = sum(rest) / n
-    givers = {i for i in range(n) if rest[i] > mean and baskets[i] > 0}
-    for _ in range(rounds):
-        spread = (max(rest) - min(rest)) / (sum(rest) / n) if sum(rest) else 0.0
-        if spread <= limit or step < 1e-4:
-            break
-        able = [i for i in givers if sum(v for (g, _), v in moved.items() if g == i) < 1 - 1e-9]
-        takers = [j for j in range(n) if j not in givers]
-        if not able or not takers:
-            break
-        i, j = max(able, key=lambda x: (rest[x], -x)), min(takers, key=lambda x: (rest[x], x))
-        given = sum(v for (g, _), v in moved.items() if g == i)
-        part = min(step, 1 - given)
-        trial = list(rest)
-        trial[i] -= cost[i] * baskets[i] * part
-        trial[j] += cost[j] * baskets[i] * part
-        if (max(trial), sum(x * x for x in trial)) < (max(rest), sum(x * x for x in rest)):
-            rest = trial
-            moved[i, j] = moved.get((i, j), 0.0) + part
-        else:
-            step *= shrink
-    return moved
-
-
-def pairwise(rest: list[float], rate: list[float], rounds: int = 12) -> list[list[float]]:
-    """Without a coordinator: in each round neighbours level their rest against each other; returns the rest after every round."""
-    out, now, n = [list(rest)], list(rest), len(rest)
-    for r in range(rounds):
-        for i in range(r % 2, n - 1, 2):
-            work = now[i] * rate[i] + now[i + 1] * rate[i + 1]
-            now[i] = now[i + 1] = work / (rate[i] + rate[i + 1])
-        if n > 2 and r % 3 == 2:
-            work = now[0] * rate[0] + now[-1] * rate[-1]
-            now[0] = now[-1] = work / (rate[0] + rate[-1])
-        out.append(list(now))
-    return out

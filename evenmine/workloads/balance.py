@@ -14,7 +14,7 @@ from evenmine.operators import count as ct
 from evenmine.operators import items as it
 from evenmine.operators import slots as sl
 from evenmine.operators import weights as wt
-from evenmine.plans import model, solve
+from evenmine.plans import control, model, solve
 from evenmine.workloads.mining import BASE, HALF, mined_of
 from evenmine.workloads.registry import candidate_sql, mined, query, slot_sql
 from evenmine.workloads.schemes import LAYOUT_SQL, MAP4
@@ -278,7 +278,7 @@ def m25_climb(spark, sf_dir):
     """Hill climbing beside the exact optimum: the spread that each leaves."""
     rows = _after_weights(setting(spark, sf_dir, "set2")).orderBy("lane").collect()
     rest, cost, have = ([float(r[c]) for r in rows] for c in ("rest_s", "c_emit", "baskets"))
-    found = solve.climb_shares(rest, cost, have)
+    found = control.climb_shares(rest, cost, have)
     after = list(rest)
     for (i, j), v in found.items():
         after[i] -= cost[i] * have[i] * v
@@ -331,5 +331,5 @@ def m31_pairwise(spark, sf_dir):
     """Without a coordinator: spread of the remaining times over the rounds of pairwise levelling."""
     rows = setting(spark, sf_dir).rest().orderBy("lane").collect()
     rate = [r for _, r, _ in model.LANES_T1]
-    rounds = solve.pairwise([float(r["rest_s"]) for r in rows], rate)
+    rounds = control.pairwise([float(r["rest_s"]) for r in rows], rate)
     return spark.createDataFrame([(i, round((max(x) - min(x)) / (sum(x) / len(x)), 6)) for i, x in enumerate(rounds)], "round int, skew double")

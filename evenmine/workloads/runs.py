@@ -1 +1,171 @@
-"""To come."""
+"""Experiment runs: answers under every policy, loads, traces, scale-up, idle machines, sweeps.
+
+Times are modelled: one machine stands for many lanes. Answers are exact and never
+depend on the policy.
+"""
+
+from __future__ import annotations
+
+import pandas as pd
+from pyspark.sql import functions as F
+
+from evenmine.operators import baskets as bk
+from evenmine.plans import adaptive, simulate
+from evenmine.sources import synth
+from evenmine.workloads.mining import BASE, HALF
+from evenmine.workloads.balance import LAYOUT2_SQL
+from evenmine.workloads.registry import all_large, mined, query, slot_sql
+from evenmine.workloads.schemes import LAYOUT_SQL
+
+ANSWER = f"{mined(BASE, HALF, 4)} {all_large(4)}"
+IDLE = [(i, 1.0, 10.0) for i in range(1, 7)]
+RUNS = {
+    "w5_ds1_none": ("set1", "none", None), "w6_ds1_cm": ("set1", "cm", None), "w7_ds2_none": ("set2", "none", None),
+    "w8_ds2_cm": ("set2", "cm", None), "w9_ds2_both": ("set2", "cm+tm", None), "w9_ds2_tm": ("set2", "tm", None), "w11_idle": ("idle", "cm+tm", IDLE),
+}
+EMITTED = {
+    name: f"{mined(BASE, HALF, 1)}, bl AS (SELECT tid, {place} AS lane, count(*) AS t FROM r GROUP BY tid), s AS (SELECT lane, count(*) AS baskets, sum(t * (t - 1) // 2)::BIGINT AS emitted FROM bl GROUP BY 1), "
+    f"p AS (SELECT ({slot_sql(['x.id', 'y.id'])}) * 4 // 4096 + 1 AS lane, count(*) AS probes FROM r a JOIN r b ON a.tid = b.tid AND a.item < b.item JOIN ids x ON x.item = a.item JOIN ids y ON y.item = b.item GROUP BY 1) SELECT lane::INTEGER AS lane, baskets, emitted, probes FROM s JOIN p USING (lane)"
+    for name, place in (("w5_ds1_none", LAYOUT_SQL), ("w7_ds2_none", LAYOUT2_SQL))
+}
+
+for _name, (_layout, _policy, _lanes) in RUNS.items():
+
+    @query(_name, ANSWER)
+    def answer(spark, sf_dir, layout=_layout, policy=_policy, lanes=_lanes):
+        return adaptive.run(bk.lines_of(spark, sf_dir, BASE), HALF, layout, policy, lanes)[0].labelled()
+
+    @query(f"{_name}_load", EMITTED.get(_name))
+    def load(spark, sf_dir, layout=_layout, policy=_policy, lanes=_lanes):
+        log = adaptive.run(bk.lines_of(spark, sf_dir, BASE), HALF, layout, policy, lanes, max_k=2)[1]
+        table = adaptive.load_table(spark, log)
+        if policy == "none":
+            return table.groupBy("lane").agg(F.sum("baskets").alias("baskets"), F.sum("emitted").alias("emitted"), F.sum("probes").alias("probes"))
+        return table
+
+
+def _set_runs() -> list[tuple[str, str, simulate.Outcome]]:
+    return [(name, p, simulate.run(simulate.unit(data, p))) for name, data in (("set1", simulate.SET1), ("set2", simulate.SET2)) for p in ("none", "cm", "tm", "cm+tm")]
+
+
+@query("c02_elapsed")
+def c02_elapsed(spark, sf_dir):
+    """Modelled run time, ratio to no balancing, finish spread and number of plans."""
+    rows, base = [], {}
+    for name, policy, o in _set_runs():
+        base.setdefault(name, o.seconds)
+        rows.append((name, policy, o.seconds, round(base[name] / o.seconds, 4), round(o.spread, 4), len(o.plans)))
+    return spark.createDataFrame(rows, "data_set string, policy string, seconds double, speed_up double, finish_spread double, plans int")
+
+
+@query("c18_read_done")
+def c18_read_done(spark, sf_dir):
+    """When each lane has read its data, and when it ends."""
+    rows = [(name, policy, i + 1, o.read_done[i], o.finish[i]) for name, policy, o in _set_runs() for i in range(4)]
+    return spark.createDataFrame(rows, "data_set string, policy string, lane int, read_done_s double, finish_s double")
+
+
+def _trace(spark, every: int = 10):
+    rows = []
+    for name, policy, o in _set_runs():
+        for t, cpu, disk, send, recv, weight, moved in o.trace[::every]:
+            rows += [(f"{name} {policy}", t, i + 1, cpu[i], disk[i], send[i], recv[i], weight[i], moved[i]) for i in range(4)]
+    return spark.createDataFrame(rows, "run string, t double, lane int, cpu_util double, disk_mb_s double, send_mb_s double, recv_mb_s double, lane_weight double, moved_work double")
+
+
+@query("c04_trace")
+def c04_trace(spark, sf_dir):
+    """Processor, disk and network over time, by lane."""
+    return _trace(spark).select("run", "t", "lane", *[F.round(c, 6).alias(c) for c in ("cpu_util", "disk_mb_s", "send_mb_s", "recv_mb_s")])
+
+
+@query("c07_weight_trace")
+def c07_weight_trace(spark, sf_dir):
+    return _trace(spark).where("run IN ('set1 cm', 'set2 cm')").select("run", "t", "lane", F.round("lane_weight", 6).alias("lane_weight"))
+
+
+@query("c08_moves_trace")
+def c08_moves_trace(spark, sf_dir):
+    return _trace(spark).where("run = 'set2 cm+tm' AND lane IN (1, 4)").select("t", "lane", F.round("lane_weight", 6).alias("lane_weight"), F.round("moved_work", 6).alias("moved_work"))
+
+
+@query("w10_scaleup")
+def w10_scaleup(spark, sf_dir):
+    """Constant data per lane, more and more units of four: the barrier's cost grows with the lanes."""
+    rows = [(4 * r, simulate.run(simulate.unit(simulate.SET1, "cm", r, sync_s=0.05)).seconds) for r in (1, 2, 3, 4, 6, 8)]
+    return spark.createDataFrame(rows, "lanes int, seconds double")
+
+
+@query("w10_scaleup_counts", f"{mined(BASE, HALF, 2)} SELECT r.r::INTEGER AS units, count(*) * r.r AS large, (SELECT mc FROM m) AS bound, sum(support)::BIGINT * r.r AS support FROM l2, (VALUES (1), (2)) r(r) GROUP BY r.r")
+def w10_scaleup_counts(spark, sf_dir):
+    """The data of a unit repeated: replicas keep their items apart, so each has the large sets of the original."""
+    out = None
+    for units in (1, 2):
+        lines = bk.lines_of(spark, sf_dir, BASE)
+        spread = lines.join(F.broadcast(spark.range(units))).select((F.col("tid") * 100 + F.col("id")).alias("tid"), F.concat("item", F.lit("/"), F.col("id").cast("string")).alias("item"))
+        from evenmine.operators import mine
+
+        m = mine.levelwise(spread, HALF, 2, total=lines.select("tid").distinct().count())
+        row = m.large[2].agg(F.lit(units).alias("units"), F.count("*").alias("large"), F.lit(m.bound).cast("long").alias("bound"), F.sum("support").alias("support"))
+        out = row if out is None else out.union(row)
+    return out
+
+
+@query("w11_idle_times")
+def w11_idle_times(spark, sf_dir):
+    """Two loaded lanes alone, with four idle lanes that only hold candidates, and with them used."""
+    config = simulate.Config
+    runs = {
+        "loaded only": config([0.5, 0.5], [1.0] * 2), "idle unused": config([0.5, 0.5, 0, 0, 0, 0], [1.0] * 6, owners=[0, 1]),
+        "idle hold candidates": config([0.5, 0.5, 0, 0, 0, 0], [1.0] * 6), "idle used": config([0.5, 0.5, 0, 0, 0, 0], [1.0] * 6, "cm+tm"),
+    }
+    return spark.createDataFrame([(k, simulate.run(c).seconds) for k, c in runs.items()], "run string, seconds double")
+
+
+@query("w12_idle_sweep")
+def w12_idle_sweep(spark, sf_dir):
+    rows = [(i, simulate.run(simulate.Config([0.5] * 8 + [0.0] * i, [1.0] * (8 + i), "cm+tm")).seconds) for i in (0, 1, 2, 4, 8, 16)]
+    return spark.createDataFrame(rows, "idle_lanes int, seconds double")
+
+
+def sweep(spark, configs: pd.DataFrame):
+    """One simulation per row of ``configs``, spread over tasks."""
+
+    def one(frame: pd.DataFrame) -> pd.DataFrame:
+        r = frame.iloc[0]
+        data = simulate.SET1 if r["data_set"] == "set1" else simulate.SET2
+        o = simulate.run(simulate.unit(data, "cm+tm", limit=float(r["limit"]), period=float(r["period"])))
+        return pd.DataFrame([(r["data_set"], float(r["limit"]), float(r["period"]), o.seconds, len(o.plans))], columns=["data_set", "skew_limit", "period", "seconds", "plans"])
+
+    frame = spark.createDataFrame(configs)
+    return frame.groupBy("data_set", "limit", "period").applyInPandas(one, "data_set string, skew_limit double, period double, seconds double, plans int")
+
+
+@query("w14_sweep")
+def w14_sweep(spark, sf_dir):
+    """Skew limit and check period, the two open parameters."""
+    return sweep(spark, pd.DataFrame([(d, x, p) for d in ("set1", "set2") for x in (0.05, 0.1, 0.2, 0.4) for p in (5.0, 10.0, 20.0)], columns=["data_set", "limit", "period"]))
+
+
+@query("w17_mixed100")
+def w17_mixed100(spark, sf_dir):
+    """A hundred lanes of three speed classes with uneven data."""
+    rates = [1.0] * 60 + [1.665] * 25 + [2.25] * 15
+    data = [(4, 2, 1, 1)[i % 4] / 8 for i in range(100)]
+    rows = [(p, simulate.run(simulate.Config(data, rates, p, sync_s=0.01)).seconds) for p in ("none", "cm", "cm+tm")]
+    return spark.createDataFrame(rows, "policy string, seconds double")
+
+
+@query("m32_rate_change")
+def m32_rate_change(spark, sf_dir):
+    """A lane loses half its speed on the way; no speeds are ever supplied."""
+    rows = [(p, simulate.run(simulate.unit(simulate.SET1, p, rate_at=((15.0, 3, 0.8),))).seconds) for p in ("none", "cm", "cm+tm")]
+    return spark.createDataFrame(rows, "policy string, seconds double")
+
+
+@query("w13_synthetic")
+def w13_synthetic(spark, sf_dir):
+    """Generated retail baskets: 5000 items, 20 a basket; their pass table."""
+    from evenmine.operators import mine
+
+    return mine.levelwise(synth.lines(spark, 4000), "0.01", 3).pass_table()
