@@ -46,40 +46,59 @@ def digest(canon: Column) -> Column:
 
 
 def fingerprint_table(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_chars, th, fp), stored: ``fp`` is final but for buckets that ``collisions`` finds. No text is shuffled."""
+    """(k, doc_id, n_chars, th, fp), stored: ``fp`` is final but for buckets that ``collisions`` finds. No text is shuffled."""
     t = docs.select("doc_id", text_of(docs).alias("text")).withColumn("canon", canonical(F.col("text")))
-    return staged(t.select("doc_id", F.char_length("text").cast("long").alias("n_chars"), F.xxhash64("text").alias("th"), digest(F.col("canon")).alias("fp")), "fingerprints")
+    k = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))
+    return staged(t.select(k.alias("k"), "doc_id", F.char_length("text").cast("long").alias("n_chars"), F.xxhash64("text").alias("th"), digest(F.col("canon")).alias("fp")), "fingerprints")
 
 
-def collisions(docs: DataFrame, table: DataFrame) -> DataFrame:
-    """(doc_id, th, suffix) of rows whose canonical text differs from that of the first row of their bucket.
-
-    Only texts of buckets with several rows move: each meets the first one's, byte by byte.
-    """
-    first = table.groupBy("fp").agg(F.count("*").alias("_c"), F.min(F.struct("doc_id", "th")).alias("_r")).where(F.col("_c") > 1)
-    first = staged(first.select("fp", F.col("_r.doc_id").alias("_rd"), F.col("_r.th").alias("_rt")), "buckets")
-    mine = staged(table.join(first, "fp").select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), "fp", (F.col("doc_id").eqNullSafe(F.col("_rd")) & (F.col("th") == F.col("_rt"))).alias("_lead")).distinct(), "members")
-    by_id = keyed(docs)
-    moved = by_id.join(mine, by_id["doc_id"].eqNullSafe(mine["_d"]) & (by_id["th"] == mine["_t"])).withColumn("canon", canonical(F.col("text")))
-    moved = moved.select("doc_id", "th", "fp", "canon", "_lead")
-    heads = moved.where("_lead").select("fp", F.col("canon").alias("_head")).dropDuplicates(["fp"])
-    differs = moved.where("NOT _lead").join(heads, "fp").where(F.col("canon") != F.col("_head"))
-    return differs.select("doc_id", "th", F.concat(F.lit("-"), F.sha2("canon", 256)).alias("suffix")).distinct()
+#: Stands for a null id where texts are dealt by id; text hashes keep a real id of this value apart.
+NO_ID = -(1 << 63)
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    """(doc_id, th, text): the one form in which texts are shuffled by id, so that plans share the exchange."""
+    """(k, th, text): the one form in which texts are shuffled, by id. Plans that use it several times share one exchange."""
     text = text_of(docs)
-    return docs.select("doc_id", F.xxhash64(text).alias("th"), text.alias("text"))
+    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("k"), F.xxhash64(text).alias("th"), text.alias("text"))
+
+
+def _same(a: str, b: str) -> Column:
+    """Equality that is no join key, so that the exchange stays by id alone."""
+    return F.col(a).bitwiseXOR(F.col(b)) == 0
+
+
+def members(table: DataFrame) -> DataFrame:
+    """(mk, mt, fp, lead) of rows in buckets with several rows; ``lead`` marks the first one. Stored."""
+    first = table.groupBy("fp").agg(F.count("*").alias("_c"), F.min(F.struct("k", "th")).alias("_r")).where(F.col("_c") > 1)
+    first = staged(first.select("fp", F.col("_r.k").alias("_rk"), F.col("_r.th").alias("_rt")), "buckets")
+    lead = (F.col("k") == F.col("_rk")) & (F.col("th") == F.col("_rt"))
+    return staged(table.join(first, "fp").select(F.col("k").alias("mk"), F.col("th").alias("mt"), "fp", lead.alias("lead")).distinct(), "members")
+
+
+def collisions(texts: DataFrame, mine: DataFrame) -> DataFrame:
+    """(k, th, suffix) of rows whose canonical text differs from that of the first row of their bucket, byte by byte.
+
+    Only texts of ``members`` move. Both sides of the comparison are plain exchanges,
+    so that the rows of one very large bucket can be split over tasks.
+    """
+    moved = texts.join(mine.hint("shuffle_hash"), (texts["k"] == mine["mk"]) & _same("th", "mt")).withColumn("canon", canonical(F.col("text")))
+    moved = moved.select("k", "th", "fp", "canon", "lead")
+    heads = moved.where("lead").select("fp", F.col("canon").alias("_head"))
+    differs = moved.where("NOT lead").join(heads, "fp").where(F.col("canon") != F.col("_head"))
+    return differs.select("k", "th", F.concat(F.lit("-"), F.sha2("canon", 256)).alias("suffix")).distinct()
+
+
+def _final(table: DataFrame, odd: DataFrame) -> DataFrame:
+    """(k, th, doc_id, n_chars, fingerprint) per distinct (doc_id, text)."""
+    o = odd.select(F.col("k").alias("_k"), F.col("th").alias("_t"), "suffix")
+    joined = table.distinct().join(o, (F.col("k") == F.col("_k")) & (F.col("th") == F.col("_t")), "left")
+    return joined.select("k", "th", "doc_id", "n_chars", F.concat("fp", F.coalesce("suffix", F.lit(""))).alias("fingerprint"))
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
     """(doc_id, th, n_chars, fingerprint) per distinct (doc_id, text); equal exactly where canonical texts are equal."""
     table = fingerprint_table(docs)
-    odd = staged(collisions(docs, table), "collisions")
-    t, o = table.distinct(), odd.select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), "suffix")
-    joined = t.join(o, t["doc_id"].eqNullSafe(o["_d"]) & (t["th"] == o["_t"]), "left")
-    return joined.select("doc_id", "th", "n_chars", F.concat("fp", F.coalesce("suffix", F.lit(""))).alias("fingerprint"))
+    return _final(table, staged(collisions(keyed(docs), members(table)), "collisions")).drop("k")
 
 
 def followers(rows: DataFrame, parts: int = 256) -> DataFrame:
@@ -110,25 +129,29 @@ def edited_fingerprints(docs: DataFrame) -> DataFrame:
     document in descending order of ids. Rows with a null id have no next document:
     their last third is cut. Of rows that repeat an id, one serves as the next.
     """
-    prints = staged(fingerprints(docs), "prints")
-    order = staged(followers(prints.select("doc_id", "th", "n_chars")), "order")
+    table = fingerprint_table(docs)
+    order = staged(followers(table.select("doc_id", "th", "n_chars")), "order")
     texts = keyed(docs)
-    o = order.select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), "user_id", "user_chars")
-    met = texts.join(o, texts["doc_id"] == o["_d"]).where(F.col("th") == F.col("_t"))
-    heads = met.select(F.col("user_id").alias("_u"), F.col("doc_id").alias("next_id"), F.col("th").alias("next_th"), F.substring(F.col("text"), F.lit(1), (F.col("user_chars") / 3).cast("int")).alias("head"))
+    o = order.select(F.col("doc_id").cast("long").alias("_d"), F.col("th").alias("_t"), F.col("user_id").cast("long").alias("user"), "user_chars")
+    met = texts.join(o.hint("shuffle_hash"), (texts["k"] == o["_d"]) & _same("th", "_t"))
+    heads = met.select(F.col("user").alias("_u"), F.col("k").alias("next_k"), F.col("th").alias("next_th"), F.substring(F.col("text"), F.lit(1), F.floor(F.col("user_chars") / 3).cast("int")).alias("head"))
     n = F.char_length("text")
-    both = texts.join(heads, texts["doc_id"] == heads["_u"], "left")
+    both = texts.join(heads, texts["k"] == heads["_u"], "left")
     text = F.concat(F.substring(F.col("text"), F.lit(1), n - F.floor(n / 3).cast("int")), F.coalesce("head", F.lit("")))
-    made = both.select("doc_id", "th", "next_id", "next_th", text.alias("edited")).withColumn("canon", canonical(F.col("edited")))
-    made = staged(made.select("doc_id", "th", "next_id", "next_th", F.sha2("edited", 256).alias("edited_sha256"), digest(F.col("canon")).alias("_efp")).distinct(), "edited")
-    mine = prints.select(F.col("doc_id").alias("_pd"), F.col("th").alias("_pt"), "n_chars", "fingerprint")
-    other = prints.select(F.col("doc_id").alias("_nd"), F.col("th").alias("_nt"), F.col("fingerprint").alias("_nfp"))
-    out = made.join(mine, made["doc_id"].eqNullSafe(mine["_pd"]) & (made["th"] == mine["_pt"]))
-    out = out.join(other, (out["next_id"] == other["_nd"]) & (out["next_th"] == other["_nt"]), "left")
+    made = both.select("k", "th", "next_k", "next_th", text.alias("edited")).withColumn("canon", canonical(F.col("edited")))
+    made = made.select("k", "th", "next_k", "next_th", F.sha2("edited", 256).alias("edited_sha256"), digest(F.col("canon")).alias("efp"))
+    # One job makes both tables, since both need the texts dealt by id.
+    job = staged(made.unionByName(collisions(texts, members(table)), allowMissingColumns=True), "edited")
+    prints = staged(_final(table, job.where("suffix IS NOT NULL")), "prints")
+    made = job.where("suffix IS NULL").drop("suffix").distinct()
+    mine = prints.select(F.col("k").alias("_pk"), F.col("th").alias("_pt"), "doc_id", "n_chars", "fingerprint")
+    other = prints.select(F.col("k").alias("_nk"), F.col("th").alias("_nt"), F.col("fingerprint").alias("_nfp"))
+    out = made.join(mine, (F.col("k") == F.col("_pk")) & (F.col("th") == F.col("_pt")))
+    out = out.join(other, (F.col("next_k") == F.col("_nk")) & (F.col("next_th") == F.col("_nt")), "left")
     same = lambda a, b: F.when(F.coalesce(a == b, F.lit(False)), 1.0).otherwise(0.0)
     return out.select(
-        "doc_id", "n_chars", "edited_sha256", "fingerprint", F.col("_efp").alias("edited_fingerprint"),
-        same(F.col("fingerprint"), F.col("_efp")).alias("near_edited"), same(F.col("fingerprint"), F.col("_nfp")).alias("near_next"),
+        "doc_id", "n_chars", "edited_sha256", "fingerprint", F.col("efp").alias("edited_fingerprint"),
+        same(F.col("fingerprint"), F.col("efp")).alias("near_edited"), same(F.col("fingerprint"), F.col("_nfp")).alias("near_next"),
     )
 
 
