@@ -80,3 +80,27 @@ def skew(rested: DataFrame, limit: float = 0.2) -> DataFrame:
     """(skew, exceeds): spread of remaining times over their mean; nothing left is no skew."""
     s = F.when(F.avg("rest_s") > 0, (F.max("rest_s") - F.min("rest_s")) / F.avg("rest_s")).otherwise(0.0)
     return rested.agg(s.alias("skew")).withColumn("exceeds", F.col("skew") > limit)
+
+
+def timed(baskets: DataFrame) -> DataFrame:
+    """(lane, baskets, emitted, cpu_s): processor time of generating pairs in Python, by the thread clock of each task."""
+    import time
+    from collections.abc import Iterable, Iterator
+
+    import pyarrow as pa
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows: dict[int, list] = {}
+            for lane, items in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                began, n = time.thread_time(), 0
+                for i in range(len(items)):
+                    for _ in items[i + 1 :]:
+                        n += 1
+                r = rows.setdefault(lane, [0, 0, 0.0])
+                r[0], r[1], r[2] = r[0] + 1, r[1] + n, r[2] + time.thread_time() - began
+            cols = list(zip(*[(k, *v) for k, v in rows.items()], strict=True)) or [()] * 4
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int64(), pa.int64(), pa.float64()), strict=True)], names=["lane", "baskets", "emitted", "cpu_s"])
+
+    parts = baskets.select("lane", "items").mapInArrow(run, "lane int, baskets bigint, emitted bigint, cpu_s double")
+    return parts.groupBy("lane").agg(*[F.sum(c).alias(c) for c in ("baskets", "emitted", "cpu_s")])
