@@ -36,7 +36,7 @@ def components(links: DataFrame) -> DataFrame:
         nxt = step.select(F.col("node").alias("root"), F.col("to").alias("_next"))
         return so_far.join(nxt, "root", "left").select("node", F.coalesce("_next", "root").alias("root"))
 
-    labels = reduce(onward, maps[1:], maps[0].select("node", F.col("to").alias("root")))
+    labels = staged(reduce(onward, maps[1:], maps[0].select("node", F.col("to").alias("root"))), "labels")
     # A contraction keeps a node of the component as label, not always its least: settle that last.
-    least = labels.groupBy("root").agg(F.min("node").alias("least"))
+    least = staged(labels.groupBy("root").agg(F.min("node").alias("least")), "least")
     return labels.join(least, "root").select("node", F.least("least", "root").alias("root"))

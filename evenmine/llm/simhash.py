@@ -159,6 +159,54 @@ def spanning(prints: np.ndarray, radius: int) -> list[tuple[int, int]]:
     return found
 
 
+def spanning_small(prints: np.ndarray, sizes: np.ndarray, radius: int) -> list[tuple[int, int]]:
+    """As ``spanning``, for many blocks of at most 64 fingerprints side by side; rows of a block are neighbours in ``prints``.
+
+    A block is one word per plane. All rows query their own block at once; rows whose
+    whole block is over the radius are abandoned every sixteen planes.
+    """
+    n, words = prints.shape
+    first = np.cumsum(sizes) - sizes
+    block = np.repeat(np.arange(len(sizes)), sizes)
+    place = (np.arange(n) - first[block]).astype(np.uint64)
+    bits = np.unpackbits(np.ascontiguousarray(prints.astype("<u8")).view(np.uint8).reshape(n, words * 8), axis=1, bitorder="little")
+    planes = np.bitwise_or.reduceat(bits.astype(np.uint64) << place[:, None], first, axis=0)
+    full = np.uint64(0xFFFFFFFFFFFFFFFF)
+    live = (full >> (np.uint64(64) - sizes[block].astype(np.uint64))) & ~(np.uint64(1) << place)
+    depth = max(1, (radius + 1).bit_length())
+    start = (1 << depth) - (radius + 1)
+    rows, own = np.arange(n), block
+    counter = [np.full(n, full if start >> k & 1 else 0, np.uint64) for k in range(depth)]
+    over = np.zeros(n, np.uint64)
+    for p in range(planes.shape[1]):
+        carry = planes[own, p] ^ (np.uint64(0) - bits[rows, p].astype(np.uint64))
+        for k in range(depth):
+            counter[k], carry = counter[k] ^ carry, counter[k] & carry
+        over |= carry
+        if p % 16 == 15:
+            on = (~over & live) != 0
+            if not on.any():
+                return []
+            rows, own, over, live, counter = rows[on], own[on], over[on], live[on], [c[on] for c in counter]
+    hits = ~over & live
+    lead: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        while (up := lead.get(x, x)) != x:
+            lead[x] = lead.get(up, up)
+            x = up
+        return x
+
+    for r, mask, base in zip(rows.tolist(), hits.tolist(), first[own].tolist(), strict=True):
+        while mask:
+            low = mask & -mask
+            a, b = root(r), root(base + low.bit_length() - 1)
+            if a != b:
+                lead[max(a, b)] = min(a, b)
+            mask ^= low
+    return [(x, root(x)) for x in lead if root(x) != x]
+
+
 def links(prints: DataFrame, keys: DataFrame, words: int, radius: int, tile: int = TILE) -> DataFrame:
     """Spanning links (a, b) between fingerprint ids of ``keys`` rows (block, id, f0..) that share a block."""
     names = [f"f{i}" for i in range(words)]
@@ -176,14 +224,26 @@ def links(prints: DataFrame, keys: DataFrame, words: int, radius: int, tile: int
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rest: list[np.ndarray] = []
         out: list[tuple[int, int]] = []
+        few: list[np.ndarray] = []
+
+        def add(ids: np.ndarray, found: list[tuple[int, int]]) -> None:
+            out.extend((int(ids[j]), int(ids[i])) for j, i in found)
+
+        def settle() -> None:
+            if few:
+                part = np.concatenate(few)
+                add(part[:, 2], spanning_small(np.ascontiguousarray(part[:, 3:]).view(np.uint64), np.array(list(map(len, few))), radius))
+                few.clear()
 
         def close(part: np.ndarray) -> None:
             """All rows of one block."""
-            if len(part) > 1:
-                f = np.ascontiguousarray(part[:, 3:]).view(np.uint64)
-                out.extend((int(part[j, 2]), int(part[i, 2])) for j, i in spanning(f, radius))
+            if 1 < len(part) <= 64:
+                few.append(part)
+            elif len(part) > 64:
+                add(part[:, 2], spanning(np.ascontiguousarray(part[:, 3:]).view(np.uint64), radius))
 
         def flush() -> pa.RecordBatch:
+            settle()
             a = np.array(out, np.int64).reshape(len(out), 2)
             out.clear()
             return pa.RecordBatch.from_arrays([pa.array(a[:, 0].copy()), pa.array(a[:, 1].copy())], names=["a", "b"])
@@ -221,8 +281,10 @@ def link_equal_or_near(docs: DataFrame, width: int, radius: int) -> DataFrame:
     distinct = staged(marked.groupBy("f0").agg(F.min("doc_id").alias("rep")).withColumn("id", F.col("f0")), "distinct")
     found = components(links(distinct, bit_keys(distinct, radius, distinct.count()), 1, radius))
     groups = distinct.join(found, distinct["f0"] == found["node"], "left").select("f0", F.coalesce("root", "f0").alias("root"), "rep")
-    least = groups.groupBy("root").agg(F.min("rep").alias("component_id"))
-    return marked.join(groups.join(least, "root").select("f0", "component_id"), "f0").select("doc_id", "f0", "component_id")
+    groups = staged(groups, "groups")
+    least = staged(groups.groupBy("root").agg(F.min("rep").alias("component_id")), "least")
+    named = staged(groups.join(least, "root").select("f0", "component_id"), "named")
+    return marked.join(named, "f0").select("doc_id", "f0", "component_id")
 
 
 def near_groups(docs: DataFrame, width: int = 5, words: int = 4, radius: int = 46, minima: int = 6) -> DataFrame:
@@ -239,7 +301,8 @@ def near_groups(docs: DataFrame, width: int = 5, words: int = 4, radius: int = 4
     keyed = distinct.select("id", *names, F.posexplode("mins").alias("_k", "_v")).select(F.xxhash64("_k", "_v").alias("block"), "id", *names)
     found = components(links(distinct, keyed, words, radius))
     groups = distinct.join(found, distinct["id"] == found["node"], "left").select(*names, F.coalesce("root", "id").alias("root"), "rep")
-    least = groups.groupBy("root").agg(F.min("rep").alias("lead"))
+    groups = staged(groups, "groups")
+    least = staged(groups.groupBy("root").agg(F.min("rep").alias("lead")), "least")
     labelled = staged(groups.join(least, "root").select(*names, "lead"), "groups")
     both = marked.join(labelled, names)
     return both.select("doc_id", "th", F.col("lead.doc_id").alias("component_id"), (F.struct("doc_id", "th").eqNullSafe(F.col("lead"))).alias("keep"))
