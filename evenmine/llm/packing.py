@@ -144,7 +144,8 @@ def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, shard_bytes: int
         )
 
     schema = f"doc_id {kind}, start bigint, length bigint, ids array<int>, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
-    return dealt.groupBy("shard").applyInArrow(run, schema)
+    # A partition for about every shard, whatever the session's number: then no task holds many.
+    return dealt.repartition(shards, "shard").groupBy("shard").applyInArrow(run, schema)
 
 
 def tokenizer_path() -> str:
