@@ -52,6 +52,8 @@ def fingerprint_table(docs: DataFrame) -> DataFrame:
     return staged(t.select(k.alias("k"), "doc_id", F.char_length("text").cast("long").alias("n_chars"), F.xxhash64("text").alias("th"), digest(F.col("canon")).alias("fp")), "fingerprints")
 
 
+#: Buckets with several rows up to this many (some 100 bytes each) are sent to every executor; beyond, the join shuffles.
+BROADCAST_BUCKETS = 200_000
 #: Stands for a null id where texts are dealt by id; text hashes keep a real id of this value apart.
 NO_ID = -(1 << 63)
 
@@ -72,7 +74,8 @@ def members(table: DataFrame) -> DataFrame:
     first = table.groupBy("fp").agg(F.count("*").alias("_c"), F.min(F.struct("k", "th")).alias("_r")).where(F.col("_c") > 1)
     first = staged(first.select("fp", F.col("_r.k").alias("_rk"), F.col("_r.th").alias("_rt")), "buckets")
     lead = (F.col("k") == F.col("_rk")) & (F.col("th") == F.col("_rt"))
-    return staged(table.join(first, "fp").select(F.col("k").alias("mk"), F.col("th").alias("mt"), "fp", lead.alias("lead")).distinct(), "members")
+    near = F.broadcast(first) if first.count() <= BROADCAST_BUCKETS else first
+    return staged(table.join(near, "fp").select(F.col("k").alias("mk"), F.col("th").alias("mt"), "fp", lead.alias("lead")).distinct(), "members")
 
 
 def collisions(texts: DataFrame, mine: DataFrame) -> DataFrame:
