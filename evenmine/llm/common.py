@@ -2,39 +2,19 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: What counts as white space inside words and lines: space and U+0009 to U+000D.
-SPACE = " \t\n\x0b\x0c\r"
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors see. Only where the session names none, a temporary one is set."""
-    sc = spark.sparkContext
-    named = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
-    if not named:
-        named = f"file://{tempfile.mkdtemp(prefix='evenmine-')}"
-        sc.setCheckpointDir(named)
-    return named.rstrip("/")
+from evenmine.functions.durable import keep as staged
+from evenmine.functions.durable import scratch
 
+__all__ = ["SPACE", "ascii_lower", "scratch", "slices", "staged", "text_of"]
 
-def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh path below the shared folder."""
-    return f"{shared_dir(spark)}/evenmine/{name}-{uuid.uuid4().hex}"
-
-
-def staged(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` once to the shared folder and read it back: later jobs and lost executors start from the files."""
-    path = scratch(df.sparkSession, name)
-    schema = df.schema
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(schema).parquet(path)
+#: What counts as white space inside words and lines: space and U+0009 to U+000D.
+SPACE = " \t\n\x0b\x0c\r"
 
 
 def slices(batches: Iterable[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:

@@ -24,17 +24,16 @@ from pyspark.sql import Window
 
 from .common import staged, text_of
 
-_NORMALIZER = F.lit("com.ibm.icu.text.Normalizer")
-_CHARACTER = F.lit("com.ibm.icu.lang.UCharacter")
+_NORMALIZER, _CHARACTER = "com.ibm.icu.text.Normalizer", "com.ibm.icu.lang.UCharacter"
 
 
 def canonical(text: Column) -> Column:
     """Normalised, case-folded, white space folded. Pure ASCII texts need only the last two."""
 
     def composed(c: Column) -> Column:
-        return F.java_method(_NORMALIZER, F.lit("compose"), c, F.lit(True))
+        return F.java_method(F.lit(_NORMALIZER), F.lit("compose"), c, F.lit(True))
 
-    folded = composed(F.java_method(_CHARACTER, F.lit("foldCase"), composed(text), F.lit(True)))
+    folded = composed(F.java_method(F.lit(_CHARACTER), F.lit("foldCase"), composed(text), F.lit(True)))
     plain = F.octet_length(text) == F.char_length(text)
     return F.btrim(F.regexp_replace(F.when(plain, F.lower(text)).otherwise(folded), r"[\s\p{Z}\x{85}\x1C-\x1F]+", " "))
 

@@ -36,6 +36,8 @@ from .common import slices, staged, text_of
 from .components import components
 
 TILE = 4096
+#: Rows of small blocks that are compared side by side.
+ABREAST = 4096
 SEED = 42
 #: Odd multipliers that spread one shingle hash over further words and seeds (fixed values).
 MIX = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB)
@@ -212,10 +214,10 @@ def links(prints: DataFrame, keys: DataFrame, words: int, radius: int, tile: int
     names = [f"f{i}" for i in range(words)]
     hot = keys.groupBy("block").count().where(F.col("count") > tile).select("block", F.ceil(F.col("count") / (tile // 2)).cast("int").alias("_g"))
     mine = F.pmod(F.xxhash64(*names), F.col("_g")).cast("int")
-    pairs = F.transform(F.sequence(F.lit(0), F.col("_g") - 1), lambda t: F.least(t, mine) * 65536 + F.greatest(t, mine))
+    pairs = F.transform(F.sequence(F.lit(0), F.col("_g") - 1), lambda t: F.least(t, mine).cast("long") * (1 << 31) + F.greatest(t, mine))
     dealt = (
         keys.join(hot, "block", "left")
-        .withColumn("_p", F.explode(F.when(F.col("_g").isNull(), F.array(F.lit(0))).otherwise(pairs)))
+        .withColumn("_p", F.explode(F.when(F.col("_g").isNull(), F.array(F.lit(0).cast("long"))).otherwise(pairs)))
         .select("block", "_p", "id", *names)
         .repartition("block", "_p")
         .sortWithinPartitions("block", "_p", "id")
@@ -225,6 +227,7 @@ def links(prints: DataFrame, keys: DataFrame, words: int, radius: int, tile: int
         rest: list[np.ndarray] = []
         out: list[tuple[int, int]] = []
         few: list[np.ndarray] = []
+        waiting = [0]
 
         def add(ids: np.ndarray, found: list[tuple[int, int]]) -> None:
             out.extend((int(ids[j]), int(ids[i])) for j, i in found)
@@ -234,11 +237,15 @@ def links(prints: DataFrame, keys: DataFrame, words: int, radius: int, tile: int
                 part = np.concatenate(few)
                 add(part[:, 2], spanning_small(np.ascontiguousarray(part[:, 3:]).view(np.uint64), np.array(list(map(len, few))), radius))
                 few.clear()
+                waiting[0] = 0
 
         def close(part: np.ndarray) -> None:
             """All rows of one block."""
             if 1 < len(part) <= 64:
                 few.append(part)
+                waiting[0] += len(part)
+                if waiting[0] >= ABREAST:
+                    settle()
             elif len(part) > 64:
                 add(part[:, 2], spanning(np.ascontiguousarray(part[:, 3:]).view(np.uint64), radius))
 
@@ -287,11 +294,12 @@ def link_equal_or_near(docs: DataFrame, width: int, radius: int) -> DataFrame:
     return marked.join(named, "f0").select("doc_id", "f0", "component_id")
 
 
-def near_groups(docs: DataFrame, width: int = 5, words: int = 4, radius: int = 46, minima: int = 6) -> DataFrame:
+def near_groups(docs: DataFrame, width: int = 5, words: int = 8, radius: int = 90, minima: int = 6) -> DataFrame:
     """(doc_id, th, component_id, keep) by wide fingerprints in blocks of equal shingle minima; ``th`` is a hash of the text.
 
-    With 256 bits, two texts whose ``width``-word shingle sets have similarity 0.8 lie
-    some 39 bits apart, with a deviation of under 6; 46 keeps nine in ten of those.
+    With 512 bits, two texts whose ``width``-word shingle sets have similarity 0.8 lie
+    some 77 bits apart, with a deviation of 8; 90 keeps 19 in 20 of those, and one in
+    six of those of similarity 0.7.
     ``keep`` marks the least (doc_id, th) of each group.
     """
     names = [f"f{i}" for i in range(words)]
