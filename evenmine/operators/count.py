@@ -56,7 +56,7 @@ def by_extension(baskets: DataFrame, k: int, large: dict[int, DataFrame], cands:
 def replicated(baskets: DataFrame, k: int, cands: DataFrame) -> DataFrame:
     """Every lane counts all candidates over its own baskets; local counts are summed. ``baskets`` has ``lane``."""
     keys = [f"c{i}" for i in range(1, k + 1)]
-    local = expand(baskets, k, keep=("lane",)).join(F.broadcast(columns(cands, k)), keys).groupBy("lane", *keys).agg(F.count("*").alias("n"))
+    local = expand(baskets, k, keep=("lane",)).join(small(columns(cands, k)), keys).groupBy("lane", *keys).agg(F.count("*").alias("n"))
     return packed(local.groupBy(*keys).agg(F.sum("n").alias("support")), k, "support")
 
 

@@ -5,13 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from evenmine.functions.durable import small
+
 #: Bytes of a candidate: its ids and a counter.
 COUNTER_BYTES, ID_BYTES = 8, 4
 
 
 def support(baskets: DataFrame, itemsets: DataFrame, total: int) -> DataFrame:
     """(itemset, support, ratio): baskets that contain each of a few itemsets, by one scan."""
-    met = baskets.join(F.broadcast(itemsets), F.size(F.array_except("itemset", "items")) == 0)
+    met = baskets.join(small(itemsets), F.size(F.array_except("itemset", "items")) == 0)
     return met.groupBy("itemset").agg(F.count("*").alias("support")).withColumn("ratio", F.col("support") / float(total))
 
 
