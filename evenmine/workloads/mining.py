@@ -28,7 +28,7 @@ def encoded(spark: SparkSession, sf_dir: str, name: str = BASE) -> tuple[DataFra
     return bk.build(lines, names), names
 
 
-@query("m11_all_large", f"{mined(BASE, HALF, 4)} {all_large(4)}")
+@query("m11_all_large", f"{mined(BASE, HALF, 7)} {all_large(7)}")
 def flagship(spark, sf_dir):
     """Every large set of customers' brand baskets at half support."""
     return mined_of(spark, sf_dir).labelled()
@@ -219,7 +219,7 @@ def w4_pass_identity(spark, sf_dir):
     return spark.createDataFrame(rows, "basket_set string, candidates bigint, large1 bigint, holds boolean")
 
 
-@query("m11_order_brandtype", f"{mined('order_brandtype', '0.002', 3)} {all_large(3)}")
+@query("m11_order_brandtype", f"{mined('order_brandtype', '0.002', 5)} {all_large(5)}")
 def m11_order_brandtype(spark, sf_dir):
     return mined_of(spark, sf_dir, "order_brandtype", "0.002").labelled()
 
@@ -229,7 +229,7 @@ def m11_cust_brandtype(spark, sf_dir):
     return mined_of(spark, sf_dir, "cust_brandtype", "0.1", 3).labelled()
 
 
-@query("m11_userday_event", f"{mined('userday_event', '0.05', 4)} {all_large(4)}")
+@query("m11_userday_event", f"{mined('userday_event', '0.05', 5)} {all_large(5)}")
 def m11_userday_event(spark, sf_dir):
     return mined_of(spark, sf_dir, "userday_event", "0.05").labelled()
 

@@ -17,7 +17,7 @@ from evenmine.workloads.balance import LAYOUT2_SQL
 from evenmine.workloads.registry import all_large, mined, query, slot_sql
 from evenmine.workloads.schemes import LAYOUT_SQL
 
-ANSWER = f"{mined(BASE, HALF, 4)} {all_large(4)}"
+ANSWER = f"{mined(BASE, HALF, 7)} {all_large(7)}"
 IDLE = [(i, 1.0, 10.0) for i in range(1, 7)]
 RUNS = {
     "w5_ds1_none": ("set1", "none", None), "w6_ds1_cm": ("set1", "cm", None), "w7_ds2_none": ("set2", "none", None),

@@ -29,7 +29,7 @@ def _named(m, counted):
     return it.with_labels(mine.keep_large(counted, m.bound), m.names).select("label", "support")
 
 
-@query("b01_sequential", f"{mined(BASE, HALF, 4)} {all_large(4)}")
+@query("b01_sequential", f"{mined(BASE, HALF, 7)} {all_large(7)}")
 def b01_sequential(spark, sf_dir):
     """One worker: the same passes over a single partition."""
     lines = bk.lines_of(spark, sf_dir, BASE).coalesce(1)
@@ -128,7 +128,7 @@ def b07_prefixspan(spark, sf_dir):
     return sequences.library_pairs(events.select(F.col("o_custkey").alias("tid"), F.to_date("o_orderdate").alias("at"), F.col("p_type").alias("item")), 0.5)
 
 
-@query("b10_fpgrowth", f"{mined(BASE, HALF, 4)} {all_large(4)}")
+@query("b10_fpgrowth", f"{mined(BASE, HALF, 7)} {all_large(7)}")
 def b10_fpgrowth(spark, sf_dir):
     """An independent answer: pattern growth from the Spark API."""
     from pyspark.ml.fpm import FPGrowth
