@@ -12,12 +12,13 @@ from evenmine.functions.durable import small
 from evenmine.operators import slots as sl
 
 
-def expand(baskets: DataFrame, k: int, gates: dict[int, DataFrame] | None = None, keep: tuple[str, ...] = ()) -> DataFrame:
+def expand(baskets: DataFrame, k: int, gates: dict[int, DataFrame] | None = None, keep: tuple[str, ...] = (), rows_of: dict[int, int] | None = None) -> DataFrame:
     """(keep..., c1..ck): every k-itemset of every basket, ids ascending.
 
     A row carries the rest of its basket behind its last item, so each further item is
     a narrow generator, no join on the basket id. ``gates[j]`` holds the j-itemsets
-    (c1..cj) worth extending; what is not among them is dropped at once.
+    (c1..cj) worth extending; what is not among them is dropped at once. ``rows_of``
+    gives the gates' sizes where they are known.
     """
     rows = baskets.select(*keep, F.posexplode("items").alias("_p", "c1"), F.col("items").alias("_all"))
     rows = rows.select(*keep, "c1", F.slice("_all", F.col("_p") + 2, F.size("_all")).alias("_rest"))
@@ -26,7 +27,7 @@ def expand(baskets: DataFrame, k: int, gates: dict[int, DataFrame] | None = None
         rows = rows.select(*keep, *had, F.posexplode("_rest").alias("_p", f"c{j}"), F.col("_rest").alias("_all"))
         rows = rows.select(*keep, *had, f"c{j}", F.slice("_all", F.col("_p") + 2, F.size("_all")).alias("_rest"))
         if gates and j in gates:
-            rows = rows.join(small(gates[j]), [*had, f"c{j}"], "left_semi")
+            rows = rows.join(small(gates[j], (rows_of or {}).get(j)), [*had, f"c{j}"], "left_semi")
     return rows.drop("_rest")
 
 
@@ -39,18 +40,38 @@ def packed(counted: DataFrame, k: int, *others: str) -> DataFrame:
     return counted.select(F.array(*[f"c{i}" for i in range(1, k + 1)]).alias("itemset"), *others)
 
 
-def by_expansion(baskets: DataFrame, k: int, cands: DataFrame | None = None, gates: dict[int, DataFrame] | None = None) -> DataFrame:
+def by_expansion(baskets: DataFrame, k: int, cands: DataFrame | None = None, gates: dict[int, DataFrame] | None = None, rows_of: dict[int, int] | None = None) -> DataFrame:
     """(itemset, support): partial counts before the only exchange. With ``cands``, theirs alone, zeros dropped."""
     keys = [f"c{i}" for i in range(1, k + 1)]
-    rows = expand(baskets, k, gates)
+    rows = expand(baskets, k, gates, rows_of=rows_of)
     if cands is not None:
-        rows = rows.join(small(columns(cands, k)), keys, "left_semi")
+        rows = rows.join(small(columns(cands, k), (rows_of or {}).get(k)), keys, "left_semi")
     return packed(rows.groupBy(*keys).agg(F.count("*").alias("support")), k, "support")
 
 
-def by_extension(baskets: DataFrame, k: int, large: dict[int, DataFrame], cands: DataFrame | None = None) -> DataFrame:
+def by_extension(baskets: DataFrame, k: int, large: dict[int, DataFrame], cands: DataFrame | None = None, rows_of: dict[int, int] | None = None) -> DataFrame:
     """As ``by_expansion``, but only large sets of every smaller size are extended."""
-    return by_expansion(baskets, k, cands, {j: columns(t, j) for j, t in large.items() if 2 <= j < k})
+    return by_expansion(baskets, k, cands, {j: columns(t, j) for j, t in large.items() if 2 <= j < k}, rows_of)
+
+
+#: Items up to which a basket fits one word, and candidates up to which masks are tested.
+MASK_ITEMS, MASK_CANDIDATES = 62, 5_000
+
+
+def by_mask(baskets: DataFrame, k: int, cands: DataFrame, item_ids: list[int]) -> DataFrame:
+    """For few items: a basket is one word. Equal baskets are summed first, then every candidate is tested by two operations.
+
+    Costs distinct baskets times candidates in generated code and ships one row a
+    candidate and task; ``item_ids`` are all the items that the baskets hold.
+    """
+    place = F.array(*map(F.lit, item_ids))
+    mask = lambda c: F.aggregate(c, F.lit(0).cast("long"), lambda a, x: a.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), (F.array_position(place, x) - 1).cast("int"))))
+    words = baskets.select(mask(F.col("items")).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
+    tests = F.broadcast(cands.select("itemset", mask(F.col("itemset")).alias("test")))
+    # Few words would be gathered in one task, and the tests are the work.
+    words = words.repartition(baskets.sparkSession.sparkContext.defaultParallelism)
+    met = words.join(tests, F.col("word").bitwiseAND(F.col("test")) == F.col("test"))
+    return met.groupBy("itemset").agg(F.sum("n").alias("support"))
 
 
 def replicated(baskets: DataFrame, k: int, cands: DataFrame) -> DataFrame:

@@ -60,6 +60,15 @@ def keep_large(counted: DataFrame, bound: int) -> DataFrame:
     return counted.where(F.col("support") >= bound)
 
 
+def choose(found: Mined, k: int, cands: DataFrame, n_cands: int) -> DataFrame:
+    """Count by masks where few items are large and few candidates left, else by prefix extension."""
+    sizes = {j: n for j, _, n in found.passes}
+    if sizes[1] <= ct.MASK_ITEMS and n_cands <= ct.MASK_CANDIDATES:
+        ids = sorted(r[0] for r in found.large[1].select(F.col("itemset")[0]).collect())
+        return ct.by_mask(found.baskets, k, cands, ids)
+    return ct.by_extension(found.baskets, k, found.large, cands, sizes | {k: n_cands})
+
+
 def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, strict: bool = False, counter=None, total: int | None = None, pass_two=None) -> Mined:
     """Mine distinct lines (tid, item). ``counter(baskets, k, cands, large) -> (itemset, support)`` replaces the default from k = 3 on,
     ``pass_two(mined) -> (itemset, support)`` that of the second pass.
@@ -91,7 +100,7 @@ def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, stri
             if not n_cands:
                 out.passes.append((k, 0, 0))
                 break
-            counted = counter(cut, k, cands, out.large) if counter else ct.by_extension(cut, k, out.large, cands)
+            counted = counter(cut, k, cands, out.large) if counter else choose(out, k, cands, n_cands)
         table = keep(keep_large(counted, bound), f"large{k}")
         n = table.count()
         out.passes.append((k, n_cands, n))

@@ -122,7 +122,17 @@ def m09_bitmap(spark, sf_dir):
 @query("m09_extend", f"{mined('doc_word', '0.25', 4)} {all_large(4)}")
 def m09_extend(spark, sf_dir):
     """Prefix extension, the way for long baskets."""
-    return mined_of(spark, sf_dir, "doc_word", "0.25", 4).labelled()
+    return mined_of(spark, sf_dir, "doc_word", "0.25", 4, counter=lambda b, k, c, large: ct.by_extension(b, k, large, c)).labelled()
+
+
+@query("m09_mask", f"{mined('doc_word', '0.25', 4)} {all_large(4)}")
+def m09_mask(spark, sf_dir):
+    """Baskets as words of bits, the way for few large items."""
+
+    def by_mask(b, k, cands, large):
+        return ct.by_mask(b, k, cands, sorted(r[0] for r in large[1].select(F.col("itemset")[0]).collect()))
+
+    return mined_of(spark, sf_dir, "doc_word", "0.25", 4, counter=by_mask).labelled()
 
 
 @query("m12_pass_table", f"{mined(BASE, HALF, 4)}, {candidate_sql(2)}, {candidate_sql(3)}, {candidate_sql(4)}, "

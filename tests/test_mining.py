@@ -42,6 +42,16 @@ def test_levelwise_against_brute_force(spark, drawn):
     assert {r["label"]: r["support"] for r in m.labelled().collect()} == brute(drawn, 12)
 
 
+def test_masks_and_extension_agree(spark, drawn):
+    lines = keep(lines_frame(spark, drawn))
+    m = mine.levelwise(lines, "0.1", 3)
+    ids = sorted(r[0][0] for r in m.large[1].select("itemset").collect())
+    cands = keep(cd.generate(m.large[2], 3))
+    found = [ct.by_mask(m.baskets, 3, cands, ids), ct.by_extension(m.baskets, 3, m.large, cands)]
+    one, two = ({tuple(r["itemset"]): r["support"] for r in f.collect()} for f in found)
+    assert one == two and one
+
+
 def test_strict_and_inclusive_bounds():
     assert mine.min_count("0.5", 10) == 5
     assert mine.min_count("0.5", 10, strict=True) == 6
