@@ -8,6 +8,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Names this process's folder below the shared one.
+RUN = uuid.uuid4().hex
 #: Rows up to which a table of itemsets, items, slots or lanes may be sent to every executor.
 BROADCAST_ROWS = 1_000_000
 
@@ -23,7 +25,14 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/evenmine/{name}-{uuid.uuid4().hex}"
+    """A fresh path below the shared folder."""
+    return f"{shared_dir(spark)}/evenmine-{RUN}/{name}-{uuid.uuid4().hex}"
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete every intermediate of this process. Results that have not been written yet still read them: call it last."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/evenmine-{RUN}")
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def keep(df: DataFrame, name: str = "table") -> DataFrame:

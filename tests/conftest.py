@@ -24,6 +24,9 @@ def spark():
     )
     session.sparkContext.setLogLevel("ERROR")
     yield session
+    from evenmine.functions.durable import clear
+
+    clear(session)
     session.stop()
 
 
