@@ -1,14 +1,16 @@
-"""PII: patterns for direct identifiers, and information-theoretic sanitisation of what stands by them.
+"""PII: patterns for direct identifiers, and information-theoretic sanitisation of what discloses them.
 
 Direct identifiers (emails, IP addresses, card and phone numbers) are found by pattern.
-Each distinct value is a protected entity. A term in its neighbourhood reveals it as far
-as knowing the term removes the entity's information content over the corpus:
+Each distinct value is a protected entity. A term of the documents that hold it reveals it
+as far as knowing the term removes the entity's information content over the corpus:
 
     disclosure(t, e) = log(N * df(t, e) / (df(t) * df(e))) / log(N / df(e))
 
-with document frequencies over all documents. At ``REMOVE`` or more the term is removed,
-at ``GENERALISE`` or more it is replaced by its kind. Pairs seen in one document alone
-are no evidence and stay. Only ids, terms and positions are shuffled, never texts,
+with document frequencies over all documents, ``df(t, e)`` too: how far apart the two stand
+does not matter. At ``REMOVE`` or more every occurrence of the term in the documents that
+hold the entity is removed, at ``GENERALISE`` or more it is replaced by its kind. Pairs seen
+in one document alone are no evidence and stay, so entities of one document need no pairs.
+Only ids, terms and positions are shuffled, never texts,
 unless the rewritten text is asked for.
 
 Defined cases
@@ -22,15 +24,17 @@ Defined cases
 from __future__ import annotations
 
 import re
-from bisect import bisect_left, bisect_right
 from collections import Counter
 from collections.abc import Iterable, Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
+from evenmine.functions.durable import small
+
 from .common import slices, staged, text_of
 
 #: Fixed patterns of the four direct kinds, in order of precedence.
@@ -39,8 +43,6 @@ IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 KINDS = ("email", "ip", "card", "phone", "hint", "term")
-#: Words on either side of an entity that count as its neighbourhood.
-WINDOW = 6
 #: Disclosure from which a term is removed, or generalised; documents a pair must share.
 REMOVE, GENERALISE, SUPPORT = 0.9, 0.75, 2
 #: Terms up to this many are sent to every task as a filter for the frequency scan; beyond, all terms are counted.
@@ -92,49 +94,49 @@ def term_of(word: str) -> str:
     return word.strip(EDGE).lower()
 
 
-def neighbours(text: str, spans: list[tuple[int, int, int]]) -> Iterator[tuple[int, str, int, int]]:
-    """(entity, term, start, end) of words near each span that overlap none."""
-    if not spans:
-        return
-    words = [(m.start(), m.end()) for m in WORD.finditer(text)]
-    starts = [s for s, _ in words]
-    taken = set()
-    for s, _, e in spans:
-        taken.update(range(max(0, bisect_right(starts, s) - 1), bisect_left(starts, e)))
-    for s, k, e in spans:
-        ent = entity(text[s:e], k)
-        first, last = max(0, bisect_right(starts, s) - 1), bisect_left(starts, e)
-        for i in [*range(max(0, first - WINDOW), first), *range(last, min(len(words), last + WINDOW))]:
-            if i in taken:
-                continue
-            a, b = words[i]
-            raw = text[a:b]
-            term = term_of(raw)
-            if len(term) >= 3:
-                a += len(raw) - len(raw.lstrip(EDGE))
-                yield ent, term, a, a + len(raw.strip(EDGE))
-
-
-FOUND = "th bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base string, near array<struct<ent:bigint,term:string,s:int,e:int>>"
+def words_beside(text: str, spans: list[tuple[int, int, int]]) -> Iterator[tuple[str, int, int]]:
+    """(term, start, end) of every word of three letters or more that overlaps no span."""
+    last = len(spans)
+    ends = list(accumulate((e for _, _, e in spans), max))
+    at = 0
+    for m in WORD.finditer(text):
+        a, b = m.span()
+        while at < last and ends[at] <= a:
+            at += 1
+        if at < last and spans[at][0] < b:
+            continue
+        raw = m[0]
+        term = term_of(raw)
+        if len(term) >= 3:
+            a += len(raw) - len(raw.lstrip(EDGE))
+            yield term, a, a + len(raw.strip(EDGE))
+
+
+FOUND = "th bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base string, ents array<bigint>, words array<struct<term:string,at:array<struct<s:int,e:int>>>>"
 
 
 def scan(docs: DataFrame) -> DataFrame:
-    """Per row: counts of the direct kinds, their spans, and the neighbourhood of each. Stored."""
+    """Per row: counts of the direct kinds, their spans, the entities, and the other words of rows that have any. Stored."""
     kind = docs.schema["doc_id"].dataType.simpleString()
-    near_type = pa.list_(pa.struct([("ent", pa.int64()), ("term", pa.string()), ("s", pa.int32()), ("e", pa.int32())]))
+    place = pa.struct([("s", pa.int32()), ("e", pa.int32())])
+    word_type = pa.list_(pa.struct([("term", pa.string()), ("at", pa.list_(place))]))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
             n: list[list[int]] = []
-            base, near = [], []
+            base, ents, words = [], [], []
             for t in b.column(2):
                 text = t.as_py()
                 spans = direct(text)
                 n.append([sum(x[1] == k for x in spans) for k in range(4)] if spans else [0, 0, 0, 0])
                 base.append(named(spans))
-                near.append([{"ent": x[0], "term": x[1], "s": x[2], "e": x[3]} for x in neighbours(text, spans)])
+                ents.append(sorted({entity(text[s:e], k) for s, k, e in spans}))
+                places: dict[str, list[dict[str, int]]] = {}
+                for term, s, e in words_beside(text, spans) if spans else ():
+                    places.setdefault(term, []).append({"s": s, "e": e})
+                words.append([{"term": k, "at": v} for k, v in places.items()])
             cols = [pa.array(c, pa.int64()) for c in (zip(*n, strict=True) if n else ((),) * 4)]
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), *cols, pa.array(base, pa.string()), pa.array(near, near_type)], names=["doc_id", "th", "n_email", "n_ip", "n_card", "n_phone", "base", "near"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), *cols, pa.array(base, pa.string()), pa.array(ents, pa.list_(pa.int64())), pa.array(words, word_type)], names=["doc_id", "th", "n_email", "n_ip", "n_card", "n_phone", "base", "ents", "words"])
 
     text = text_of(docs)
     rows = docs.select("doc_id", F.xxhash64(text).alias("th"), text.alias("text"))
@@ -165,21 +167,34 @@ def document_frequencies(docs: DataFrame, terms: set[str] | None) -> DataFrame:
     return docs.select(text_of(docs).alias("text")).mapInArrow(run, "term string, n bigint").groupBy("term").agg(F.sum("n").alias("df"))
 
 
-def revealing(docs: DataFrame, found: DataFrame, remove: float = REMOVE, generalise: float = GENERALISE, support: int = SUPPORT) -> DataFrame:
+def holdings(found: DataFrame, support: int = SUPPORT) -> tuple[DataFrame, DataFrame]:
+    """(ent, df_e) of entities in ``support`` documents or more, and (doc_id, th, ent, term, at) of the words beside them. Stored.
+
+    Equal rows count once. Ids alone are compared to find the entities; ``at`` holds all places of the term.
+    """
+    owners = found.where(F.size("ents") > 0).select("doc_id", "th", F.explode("ents").alias("ent")).groupBy("doc_id", "th", "ent").agg(F.count("*").alias("copies"))
+    owners = staged(owners, "owners")
+    shared = staged(owners.groupBy("ent").agg(F.count("*").alias("df_e")).where(F.col("df_e") >= support), "shared")
+    mine = owners.join(small(shared), "ent").groupBy("doc_id", "th").agg(F.collect_list("ent").alias("held"), F.max("copies").alias("copies"))
+    mine = small(staged(mine, "held").withColumnsRenamed({"doc_id": "_d", "th": "_t"}))
+    rows = found.where(F.size("ents") > 0).select("doc_id", "th", "words")
+    rows = rows.join(mine, rows["doc_id"].eqNullSafe(mine["_d"]) & (rows["th"] == mine["_t"]))
+    rows = rows.where("copies = 1").union(rows.where("copies > 1").dropDuplicates(["doc_id", "th"]))
+    return shared, staged(rows.select("doc_id", "th", "held", F.explode("words").alias("x")).select("doc_id", "th", "held", "x.term", "x.at"), "beside")
+
+
+def revealing(docs: DataFrame, shared: DataFrame, beside: DataFrame, remove: float = REMOVE, generalise: float = GENERALISE, support: int = SUPPORT) -> DataFrame:
     """(ent, term, kind) of pairs whose disclosure reaches a threshold. Stored."""
-    spark = docs.sparkSession
-    near = found.select("doc_id", "th", F.explode("near").alias("x")).select("doc_id", "th", "x.ent", "x.term")
-    pairs = near.distinct().groupBy("ent", "term").agg(F.count("*").alias("both")).where(F.col("both") >= support)
+    pairs = beside.select(F.explode("held").alias("ent"), "term").groupBy("ent", "term").agg(F.count("*").alias("both")).where(F.col("both") >= support)
     pairs = staged(pairs, "pairs")
     terms = pairs.select("term").distinct()
     if terms.isEmpty():
         return pairs.select("ent", "term", F.lit("term").alias("kind"))
     known = [r[0] for r in terms.limit(BROADCAST_TERMS + 1).collect()]
     freq = document_frequencies(docs, set(known) if len(known) <= BROADCAST_TERMS else None)
-    ents = near.select("ent", "doc_id", "th").distinct().groupBy("ent").agg(F.count("*").alias("df_e"))
     total = docs.count()
     d = F.log(F.lit(float(total)) * F.col("both") / (F.col("df") * F.col("df_e"))) / F.log(F.lit(float(total)) / F.col("df_e"))
-    scored = pairs.join(freq, "term").join(ents, "ent").withColumn("d", F.coalesce(d, F.lit(0.0)))
+    scored = pairs.join(freq, "term").join(shared, "ent").withColumn("d", F.coalesce(d, F.lit(0.0)))
     kind = F.when(F.col("d") >= remove, "term").when(F.col("d") >= generalise, "hint")
     return staged(scored.select("ent", "term", kind.alias("kind")).where(F.col("kind").isNotNull()), "revealing")
 
@@ -187,12 +202,14 @@ def revealing(docs: DataFrame, found: DataFrame, remove: float = REMOVE, general
 def find(docs: DataFrame) -> DataFrame:
     """Per row: doc_id, th, counts, ``base`` (direct spans) and ``spans`` (direct, hint and term spans), as texts."""
     found = scan(docs)
-    pairs = revealing(docs, found)
-    near = found.select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), F.explode("near").alias("x")).select("_d", "_t", "x.*")
+    shared, beside = holdings(found)
+    pairs = revealing(docs, shared, beside)
+    near = beside.select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), "term", "at", F.explode("held").alias("ent"))
     order = F.array_position(F.array(*map(F.lit, KINDS)), F.col("kind")).cast("int")
-    more = near.join(pairs, ["ent", "term"]).groupBy("_d", "_t", "s", "e").agg(F.max(order).alias("k"))
-    more = more.groupBy("_d", "_t").agg(F.collect_list(F.struct("s", "k", "e")).alias("more"))
-    joined = found.drop("near").join(more, found["doc_id"].eqNullSafe(more["_d"]) & (found["th"] == more["_t"]), "left")
+    # Dealt by document once; both groupings keep to that.
+    more = near.join(small(pairs, limit=BROADCAST_TERMS), ["ent", "term"]).repartition("_d", "_t").groupBy("_d", "_t", "term").agg(F.max(order).alias("k"), F.first("at").alias("at"))
+    more = more.select("_d", "_t", "k", F.explode("at").alias("x")).select("_d", "_t", "x.s", "k", "x.e").groupBy("_d", "_t").agg(F.collect_list(F.struct("s", "k", "e")).alias("more"))
+    joined = found.drop("ents", "words").join(more, found["doc_id"].eqNullSafe(more["_d"]) & (found["th"] == more["_t"]), "left")
     parts = F.transform(F.filter(F.split("base", ","), lambda x: x != ""), lambda x: F.struct(F.split(x, ":")[1].cast("int").alias("s"), F.array_position(F.array(*map(F.lit, KINDS)), F.split(x, ":")[0]).cast("int").alias("k"), F.split(x, ":")[2].cast("int").alias("e")))
     every = F.array_sort(F.concat(parts, F.col("more")))
     text = F.array_join(F.transform(every, lambda x: F.concat_ws(":", F.element_at(F.array(*map(F.lit, KINDS)), x["k"]), x["s"], x["e"])), ",")

@@ -1,6 +1,8 @@
 import hashlib
+import random
 import re
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from evenmine.llm import pii
@@ -71,3 +73,39 @@ def test_rewriting_keeps_columns_and_rows(messy, empty):
 def test_overlapping_spans_become_one():
     assert pii.rewrite("call +1 202 555 0100 now", "phone:5:20,card:6:18") == "call <PHONE> now"
     assert pii.rewrite("Anna 42 word", "hint:0:4,hint:5:7,hint:8:12") == "<NAME> <NUMBER> <WORD>"
+
+
+def test_terms_far_from_the_entity_are_marked_everywhere(spark):
+    filler = " ".join(f"word{i}" for i in range(30))
+    rows = [(i, f"{filler} number {i}") for i in range(60)]
+    rows += [(100 + i, f"Zarquon {filler} anna@example.org {filler} Zarquon, end zarquon") for i in range(3)]
+    rows += [(100, rows[60][1]), (None, rows[60][1])]  # an equal row counts once
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    text = rows[60][1]
+    expected = {f"term:{m.start()}:{m.end()}" for m in re.finditer("zarquon", text.lower())}
+    assert len(expected) == 3
+    for r in pii.find(docs).collect():
+        marks = {x for x in r["spans"].split(",") if x.startswith(("term", "hint"))}
+        if r["base"]:
+            assert expected <= marks and not any(text[int(s) : int(e)].startswith("word") for _, s, e in (m.split(":") for m in marks))
+        else:
+            assert not marks
+    assert not any("arquon" in t for (t,) in pii.sanitise(docs).select("text").collect())
+
+
+def test_pairs_against_brute_force_over_whole_documents(spark):
+    rng = random.Random(5)
+    rows = [(i, " ".join([rng.choice(["a@b.cd", "e@f.gh", "+1 202 555 0100", "plain"]), *(f"t{rng.randrange(60):02d}x" for _ in range(12))])) for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    shared, beside = pii.holdings(pii.scan(docs))
+    got = {(r["ent"], r["term"]): r["kind"] for r in pii.revealing(docs, shared, beside, 0.5, 0.3).collect()}
+    held = [({pii.entity(t[s:e], k) for s, k, e in pii.direct(t)}, set(t.split())) for _, t in rows]
+    expected = {}
+    for ent in set().union(*(e for e, _ in held)):
+        for term in (f"t{i:02d}x" for i in range(60)):
+            both, df, de = sum(ent in e and term in w for e, w in held), sum(term in w for _, w in held), sum(ent in e for e, _ in held)
+            if both >= 2:
+                d = np.log(len(rows) * both / (df * de)) / np.log(len(rows) / de)
+                if d >= 0.3:
+                    expected[ent, term] = "term" if d >= 0.5 else "hint"
+    assert expected and got == expected
