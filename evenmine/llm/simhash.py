@@ -14,6 +14,9 @@ Blocks
 * ``by_minima``: least shingle hashes under a few seeds; for radii too wide for
   the pigeonhole (two texts of similarity s share each minimum with probability s).
 
+``near_groups`` takes such links as candidates only: within each candidate component
+the sets of shingles are compared and pairs of similarity 0.8 or more are linked.
+
 Defined cases
 * null text: as empty; no words: fingerprint zero, linked like any other;
 * fewer words than a shingle: the whole sequence is the one shingle;
@@ -32,10 +35,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
+from evenmine.functions.durable import small
+
 from .common import slices, staged, text_of
 from .components import components
 
 TILE = 4096
+#: Shingle sets that one task compares at once, and the similarity (a fraction) that links two.
+SET_TILE, SIMILAR = 2048, (4, 5)
 #: Rows of small blocks that are compared side by side.
 ABREAST = 4096
 SEED = 42
@@ -294,25 +301,120 @@ def link_equal_or_near(docs: DataFrame, width: int, radius: int) -> DataFrame:
     return marked.join(named, "f0").select("doc_id", "f0", "component_id")
 
 
-def near_groups(docs: DataFrame, width: int = 5, words: int = 8, radius: int = 90, minima: int = 6) -> DataFrame:
-    """(doc_id, th, component_id, keep) by wide fingerprints in blocks of equal shingle minima; ``th`` is a hash of the text.
+def similar(sets: list[np.ndarray], similarity: tuple[int, int] = SIMILAR) -> list[tuple[int, int]]:
+    """(member, first of its group) for groups of sorted sets linked by Jaccard similarity of ``similarity`` or more, exactly.
+
+    Breadth first over an inverted index of the sets not yet reached, which is cut anew when half of them are gone.
+    """
+    m, (over, under) = len(sets), similarity
+    size = np.array(list(map(len, sets)), np.int64)
+    owner = np.repeat(np.arange(m), size)
+    term = np.unique(np.concatenate(sets), return_inverse=True)[1] if size.any() else np.zeros(0, np.int64)
+    edge = np.concatenate([[0], np.cumsum(size)])
+    by = np.argsort(term, kind="stable")
+    post, posted = owner[by], term[by]
+    bounds = np.searchsorted(posted, np.arange(len(term) + 1))
+    live, indexed = np.ones(m, bool), m
+    found: list[tuple[int, int]] = []
+    for seed in range(m):
+        if not live[seed]:
+            continue
+        live[seed] = False
+        frontier = [seed]
+        while frontier and live.any():
+            now = frontier.pop()
+            if 2 * live.sum() < indexed:
+                on = live[post]
+                post, posted, indexed = post[on], posted[on], int(live.sum())
+                bounds = np.searchsorted(posted, np.arange(len(term) + 1))
+            own = term[edge[now] : edge[now + 1]]
+            count = bounds[own + 1] - bounds[own]
+            at = np.repeat(bounds[own] - (np.cumsum(count) - count), count) + np.arange(count.sum())
+            both = np.bincount(post[at], minlength=m)
+            union = size[now] + size - both
+            new = np.flatnonzero(live & (under * both >= over * union)).tolist()
+            live[new] = False
+            found += [(j, seed) for j in new]
+            frontier += new
+    return found
+
+
+def confirmed(sets: DataFrame, similarity: tuple[int, int] = SIMILAR, tile: int = SET_TILE) -> DataFrame:
+    """Spanning links (a, b) of the rows (root, id, shingles) of one root whose sets are similar. A large root is shared out as pairs of tiles."""
+    hot = sets.groupBy("root").count().where(F.col("count") > tile).select("root", F.ceil(F.col("count") / (tile // 2)).cast("int").alias("_g"))
+    mine = F.pmod(F.xxhash64("id"), F.col("_g")).cast("int")
+    pairs = F.transform(F.sequence(F.lit(0), F.col("_g") - 1), lambda t: F.least(t, mine).cast("long") * (1 << 31) + F.greatest(t, mine))
+    dealt = (
+        sets.join(hot, "root", "left")
+        .withColumn("_p", F.explode(F.when(F.col("_g").isNull(), F.array(F.lit(0).cast("long"))).otherwise(pairs)))
+        .select("root", "_p", "id", "shingles")
+        .repartition("root", "_p")
+        .sortWithinPartitions("root", "_p", "id")
+    )
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        group: list[np.ndarray] = []
+        ids: list[int] = []
+        block = None
+
+        def close() -> pa.RecordBatch:
+            links = similar(group, similarity) if len(ids) > 1 else []
+            group.clear()
+            out = pa.RecordBatch.from_arrays([pa.array([ids[j] for j, _ in links], pa.int64()), pa.array([ids[i] for _, i in links], pa.int64())], names=["a", "b"])
+            ids.clear()
+            return out
+
+        for b in slices(batches):
+            for key, i, s in zip(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True), b.column(2).to_pylist(), b.column(3), strict=True):
+                if key != block:
+                    yield close()
+                    block = key
+                ids.append(i)
+                group.append(s.values.to_numpy(zero_copy_only=False).copy())
+        yield close()
+
+    return dealt.mapInArrow(run, "a bigint, b bigint")
+
+
+def shingle_sets(docs: DataFrame, members: DataFrame, width: int) -> DataFrame:
+    """(root, id, shingles) of the documents that ``members`` (_d, _t, root, id) name, one row each; shingles sorted. Stored."""
+    members = small(members)
+    text = text_of(docs)
+    keyed = docs.select("doc_id", F.xxhash64(text).alias("th"), text.alias("text"))
+    rows = keyed.join(members, keyed["doc_id"].eqNullSafe(members["_d"]) & (keyed["th"] == members["_t"])).select("root", "id", "text")
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches, 200):
+            sets = [np.unique(shingle_hashes(t.as_py(), width)).view(np.int64) for t in b.column(2).cast(pa.binary())]
+            offsets = np.concatenate([[0], np.cumsum(list(map(len, sets)))]).astype(np.int32)
+            flat = pa.array(np.concatenate(sets) if sets else np.zeros(0, np.int64))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(pa.array(offsets), flat)], names=["root", "id", "shingles"])
+
+    return staged(rows.mapInArrow(run, "root bigint, id bigint, shingles array<bigint>").dropDuplicates(["id"]), "sets")
+
+
+def near_groups(docs: DataFrame, width: int = 5, words: int = 8, radius: int = 126, minima: int = 6) -> DataFrame:
+    """(doc_id, th, component_id, keep) of groups linked by similarity 0.8 or more of their ``width``-word shingle sets; ``th`` is a hash of the text.
 
-    With 512 bits, two texts whose ``width``-word shingle sets have similarity 0.8 lie
-    some 77 bits apart, with a deviation of 8; 90 keeps 19 in 20 of those, and one in
-    six of those of similarity 0.7.
-    ``keep`` marks the least (doc_id, th) of each group.
+    Wide fingerprints of the sets in blocks of equal minima propose candidates: with 512
+    bits, two texts of similarity 0.8 lie some 77 bits apart, with a deviation of 8 (some
+    96 for the least sets), and 126 loses next to none. The sets of each candidate
+    component are then compared exactly. ``keep`` marks the least (doc_id, th) of a group.
     """
     names = [f"f{i}" for i in range(words)]
     marked = staged(fingerprints(docs, width, words, minima), "prints")
-    distinct = marked.groupBy(*names).agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.max("mins").alias("mins"))
-    distinct = staged(distinct.withColumn("id", F.xxhash64(*names)), "distinct")
+    # Texts of equal fingerprints and minima may still differ, so each text is compared by itself.
+    distinct = marked.groupBy("th").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.first(F.struct(*names)).alias("f"), F.first("mins").alias("mins"))
+    distinct = staged(distinct.select("th", F.col("th").alias("id"), "rep", "f.*", "mins"), "distinct")
     keyed = distinct.select("id", *names, F.posexplode("mins").alias("_k", "_v")).select(F.xxhash64("_k", "_v").alias("block"), "id", *names)
-    found = components(links(distinct, keyed, words, radius))
-    groups = distinct.join(found, distinct["id"] == found["node"], "left").select(*names, F.coalesce("root", "id").alias("root"), "rep")
+    near = staged(components(links(distinct, keyed, words, radius)), "candidates")
+    members = distinct.join(near, distinct["id"] == near["node"]).select(F.col("rep.doc_id").alias("_d"), F.col("th").alias("_t"), "root", "id")
+    found = components(confirmed(shingle_sets(docs, staged(members, "members"), width)))
+    groups = distinct.join(found, distinct["id"] == found["node"], "left").select("th", F.coalesce("root", "id").alias("root"), "rep")
     groups = staged(groups, "groups")
     least = staged(groups.groupBy("root").agg(F.min("rep").alias("lead")), "least")
-    labelled = staged(groups.join(least, "root").select(*names, "lead"), "groups")
-    both = marked.join(labelled, names)
+    labelled = staged(groups.join(least, "root").select("th", "lead"), "groups")
+    both = marked.select("doc_id", "th").join(labelled, "th")
     return both.select("doc_id", "th", F.col("lead.doc_id").alias("component_id"), (F.struct("doc_id", "th").eqNullSafe(F.col("lead"))).alias("keep"))
 
 

@@ -123,3 +123,45 @@ def test_near_copies_go_and_others_stay(spark):
     rows += [(200, rows[11][1]), (200, rows[11][1])]
     kept = {r["doc_id"] for r in sh.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert kept == set(range(12))
+
+
+def jaccard(a, b, width=5):
+    a, b = ({tuple(t.lower().split()[i : i + width]) for i in range(max(1, len(t.split()) - width + 1))} if t.split() else set() for t in (a, b))
+    return len(a & b) / len(a | b) if a | b else 1.0
+
+
+def around(rng, base, changes):
+    t = base.split()
+    for at in rng.choice(len(t), changes, replace=False):
+        t[at] = f"x{rng.integers(1 << 30)}"
+    return " ".join(t)
+
+
+def near_check(spark, texts):
+    group = roots(len(texts), lambda i, j: jaccard(texts[i], texts[j]) >= 0.8)
+    got = {r["doc_id"]: r["component_id"] for r in sh.near_groups(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert [got[i] for i in range(len(texts))] == group
+
+
+@pytest.mark.parametrize("tile", [16, 2048])
+def test_near_groups_are_those_of_brute_force_around_the_bound(spark, monkeypatch, tile):
+    monkeypatch.setattr(sh, "confirmed", lambda sets, f=sh.confirmed: f(sets, tile=tile))
+    rng = np.random.default_rng(11)
+    texts = []
+    for _ in range(40):
+        base = " ".join(f"w{rng.integers(1 << 30)}" for _ in range(120))
+        texts += [base] + [around(rng, base, int(rng.integers(1, 8))) for _ in range(3)]
+    hot = " ".join(f"w{rng.integers(1 << 30)}" for _ in range(120))
+    texts += [around(rng, hot, int(rng.integers(0, 3))) for _ in range(60)]
+    near = [jaccard(texts[i], texts[j]) for g in range(0, 160, 4) for i in range(g, g + 4) for j in range(g, i)]
+    assert sum(0.65 <= x < 0.8 for x in near) > 20 and sum(0.8 <= x < 0.9 for x in near) > 20
+    near_check(spark, texts)
+
+
+def test_short_texts_at_the_bound(spark):
+    rng = np.random.default_rng(12)
+    texts = []
+    for _ in range(60):  # four shingles of five: similarity 0.8
+        w = [f"w{rng.integers(1 << 30)}" for _ in range(9)]
+        texts += [" ".join(w), " ".join(w[:-1]), " ".join(w[:-2])]
+    near_check(spark, texts)
