@@ -78,8 +78,11 @@ def _mixed(h: np.ndarray, k: int) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def fingerprints(docs: DataFrame, width: int = 5, words: int = 1, minima: int = 0) -> DataFrame:
-    """(doc_id, th, f0..f{words-1} as signed 64-bit, mins): ``words`` times 64 fingerprint bits and ``minima`` block keys."""
+def fingerprints(docs: DataFrame, width: int = 5, words: int = 1, minima: int = 0, sets: bool = False) -> DataFrame:
+    """(doc_id, th, f0..f{words-1} as signed 64-bit, mins): ``words`` times 64 fingerprint bits and ``minima`` block keys.
+
+    With ``sets`` a repeated shingle counts once, else as often as it stands.
+    """
     ids = docs.schema["doc_id"].dataType.simpleString() if "doc_id" in docs.columns else "bigint"
     names = [f"f{i}" for i in range(words)]
 
@@ -89,6 +92,8 @@ def fingerprints(docs: DataFrame, width: int = 5, words: int = 1, minima: int =
             mins: list[list[int]] = []
             for text in batch.column(2).cast(pa.binary()):
                 h = shingle_hashes(text.as_py() or b"", width)
+                if sets:
+                    h = np.unique(h)
                 parts = [majority(h)] + [majority(_mixed(h, k)) for k in range(1, words)]
                 rows.append(parts)
                 if minima:
@@ -402,7 +407,7 @@ def near_groups(docs: DataFrame, width: int = 5, words: int = 8, radius: int = 1
     component are then compared exactly. ``keep`` marks the least (doc_id, th) of a group.
     """
     names = [f"f{i}" for i in range(words)]
-    marked = staged(fingerprints(docs, width, words, minima), "prints")
+    marked = staged(fingerprints(docs, width, words, minima, sets=True), "prints")
     # Texts of equal fingerprints and minima may still differ, so each text is compared by itself.
     distinct = marked.groupBy("th").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.first(F.struct(*names)).alias("f"), F.first("mins").alias("mins"))
     distinct = staged(distinct.select("th", F.col("th").alias("id"), "rep", "f.*", "mins"), "distinct")

@@ -165,3 +165,14 @@ def test_short_texts_at_the_bound(spark):
         w = [f"w{rng.integers(1 << 30)}" for _ in range(9)]
         texts += [" ".join(w), " ".join(w[:-1]), " ".join(w[:-2])]
     near_check(spark, texts)
+
+
+def test_repeated_lines_do_not_part_equal_sets(spark):
+    rng = np.random.default_rng(13)
+    texts = []
+    for _ in range(10):
+        w = [f"w{rng.integers(1 << 30)}" for _ in range(300)]
+        block = w[100:116]
+        texts += [" ".join(w), " ".join(w + block * 10)]
+    assert all(jaccard(texts[i], texts[i + 1]) > 0.9 for i in range(0, 20, 2))
+    near_check(spark, texts)
