@@ -1,41 +1,61 @@
 """Packing by lexical retrieval: fill each window with the seed's nearest unused documents.
 
-Documents are dealt by hash over shards of a bounded number of bytes. A shard is one
-task: it tokenises its texts, builds a BM25 inverted index of token ids, and fills
-windows greedily. The document that a full window cuts is the next window's seed; its
-unused neighbours, best first, follow it. Documents are cut where a window ends, so
-no window but a shard's last is short; that remainder is laid out in windows whose
-lengths are powers of two, which need no padding.
+Every document is tokenised once. Each token id has a weight that falls with the number of
+documents holding it, over the whole corpus; a document is placed by a few weighted minima
+of its ids (the id that wins a race whose speed is its weight). Documents in the order of
+those places are cut into shards, so copies and documents on one subject meet in a shard
+however many shards there are, and a hot place is cut like any other stretch.
+
+A shard is a bounded number of bytes, filled by one task after another shard. It gets a
+BM25 inverted index of token ids and its windows are filled greedily. The document that a
+full window cuts is the next window's seed; its unused neighbours, best first, follow it.
+All ids of the seed are scored: postings of rare ids by lists, those of ids that many
+documents hold as a dense matrix, in whole numbers, so that sums do not depend on their
+order. Documents are cut where a window ends, so no window but a shard's last is short;
+that remainder is laid out in windows whose lengths are powers of two, without padding.
+
+Bound: neighbours are sought in the seed's own shard; the order of places decides which
+documents those are.
 
 Defined cases
 * null or empty text: the closing id alone; repeated rows and ids: packed row by row;
-* ties of score: the earlier row by (doc_id, text);
+* ties of score: the document that stands earlier in the shard's order of places;
 * an empty table packs to nothing; other columns are ignored.
 """
 
 from __future__ import annotations
 
+import json
 import zlib
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import text_of
+from .common import slices, staged, text_of
 from .tokens import encoder
 
 WINDOW = 1024
-#: Text bytes a shard holds on average. A shard is one task's memory.
-SHARD_BYTES = 6 << 20
-#: BM25's constants, and how many of the seed's weightiest terms are looked up.
-K1, B, QUERY_TERMS = 1.2, 0.75, 24
+#: Bytes of token ids a shard holds on average; a task holds one shard at a time. Bytes that a task is dealt, and most tasks.
+SHARD_BYTES, TASK_BYTES, TASKS = 3 << 20, 6 << 20, 50_000
+#: BM25's constants.
+K1, B = 1.2, 0.75
+#: An id held by more than this share of a shard's documents is kept in the dense matrix.
+DENSE = 1 / 8
+#: Impacts are whole multiples of this, so sums are exact.
+UNIT = 2.0**-20
+#: Minima by which a document is placed.
+PLACES = 4
 #: Fixed: the id that closes every document.
 END = 0
 
 
 class Index:
-    """BM25 inverted index of one shard: postings by term, impacts precomputed."""
+    """BM25 inverted index of one shard: impacts precomputed, postings by id, the commonest ids as columns of a matrix."""
 
     def __init__(self, docs: list[np.ndarray]):
         self.n = len(docs)
@@ -45,33 +65,52 @@ class Index:
             terms.append(t)
             freqs.append(f)
             owners.append(np.full(len(t), i, np.int32))
-        self.terms, self.freqs = terms, freqs
         t, f, o = (np.concatenate(x) for x in (terms, freqs, owners))
         length = np.array([len(d) for d in docs], np.float64)
         norm = K1 * (1 - B + B * length / length.mean())
         by = np.argsort(t, kind="stable")
         t, f, o = t[by], f[by], o[by]
-        self.vocab, first, df = np.unique(t, return_index=True, return_counts=True)
-        self.start, self.stop, self.docs = first, first + df, o
-        self.idf = np.log1p((self.n - df + 0.5) / (df + 0.5))
-        self.impact = np.repeat(self.idf, df) * f * (K1 + 1) / (f + norm[o])
+        vocab, first, df = np.unique(t, return_index=True, return_counts=True)
+        idf = np.log1p((self.n - df + 0.5) / (df + 0.5))
+        self.impact = np.rint(np.repeat(idf, df) * f * (K1 + 1) / (f + norm[o]) / UNIT)
+        self.start, self.size, self.docs = first, df, o
+        common = np.flatnonzero(df > DENSE * self.n) if self.n > 64 else np.zeros(0, np.int64)
+        self.column = np.full(len(vocab), -1)
+        self.column[common] = np.arange(len(common))
+        self.matrix = np.zeros((self.n, len(common)))
+        for j, c in enumerate(common):
+            at = slice(first[c], first[c] + df[c])
+            self.matrix[o[at], j] = self.impact[at]
+        self.terms = [np.searchsorted(vocab, x) for x in terms]
+
+    def scores(self, seed: int) -> np.ndarray:
+        """BM25 of every document for all ids of ``seed``, in units of ``UNIT``."""
+        at = self.terms[seed]
+        column = self.column[at]
+        rare, common = at[column < 0], column[column >= 0]
+        score = np.zeros(self.n)
+        if len(rare):
+            size = self.size[rare]
+            post = np.repeat(self.start[rare] - (np.cumsum(size) - size), size) + np.arange(size.sum())
+            score += np.bincount(self.docs[post], self.impact[post], self.n)
+        if len(common):
+            asked = np.zeros(self.matrix.shape[1])
+            asked[common] = 1.0
+            score += self.matrix @ asked
+        return score
 
     def neighbours(self, seed: int, free: np.ndarray, k: int) -> list[int]:
         """Up to ``k`` unused documents by falling score; ties by position."""
-        at = np.searchsorted(self.vocab, self.terms[seed])
-        if len(at) > QUERY_TERMS:
-            weight = self.idf[at] * self.freqs[seed]
-            at = at[np.argpartition(-weight, QUERY_TERMS)[:QUERY_TERMS]]
-        post = np.concatenate([np.arange(self.start[i], self.stop[i]) for i in at])
-        score = np.bincount(self.docs[post], self.impact[post], self.n)
-        score[~free] = -1.0
+        score = np.where(free, self.scores(seed), -1.0)
         k = min(k, int(free.sum()))
-        best = np.argpartition(-score, k - 1)[:k] if k < self.n else np.arange(self.n)
-        best = best[score[best] >= 0]
-        return best[np.lexsort((best, -score[best]))].tolist()
+        if not k:
+            return []
+        least = max(0.0, np.partition(score, self.n - k)[self.n - k])
+        best = np.flatnonzero(score >= least)
+        return best[np.lexsort((best, -score[best]))][:k].tolist()
 
 
-def fill(docs: list[np.ndarray], window: int = WINDOW, ranked: int = 8) -> list[tuple[int, int, int, int, int]]:
+def fill(docs: list[np.ndarray], window: int = WINDOW, ranked: int = 16) -> list[tuple[int, int, int, int, int]]:
     """(document, start, length, sequence, offset) of every piece of one shard, in order of the windows."""
     if not docs:
         return []
@@ -112,40 +151,126 @@ def fill(docs: list[np.ndarray], window: int = WINDOW, ranked: int = 8) -> list[
     return pieces
 
 
-def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, shard_bytes: int = SHARD_BYTES) -> DataFrame:
-    """One row per piece: doc_id, start, length, ids, doc_tokens, sequence_id, offset."""
+def tokenise(docs: DataFrame, tokenizer: str) -> DataFrame:
+    """(doc_id, th, salt, ids): ids with the closing one, two bytes each where the vocabulary allows, else four. Stored."""
     kind = docs.schema["doc_id"].dataType.simpleString()
-    text = text_of(docs)
-    total = docs.agg(F.sum(F.octet_length(text) + 16)).first()[0] or 0
-    shards = max(1, -(-total // shard_bytes))
-    dealt = docs.select("doc_id", text.alias("text"), F.pmod(F.xxhash64(F.col("doc_id"), text), F.lit(shards)).alias("shard"))
+    code = id_type(tokenizer)
 
-    def run(key, table):
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = encoder(tokenizer)
-        table = table.combine_chunks().sort_by([("doc_id", "ascending"), ("text", "ascending")])
-        tokens = [np.array([*encode(t.as_py()), END], np.uint32) for t in table.column("text")]
-        rows = fill(tokens, window)
+        for b in slices(batches):
+            ids = [np.array([*encode(t.as_py()), END], code).tobytes() for t in b.column(3)]
+            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(ids, pa.binary())], names=["doc_id", "th", "salt", "ids"])
+
+    text = text_of(docs)
+    # The salt tells equal rows apart. It is stored, so a task that runs again deals them alike.
+    rows = docs.select("doc_id", F.xxhash64(text).alias("th"), F.xxhash64(F.monotonically_increasing_id()).alias("salt"), text.alias("text"))
+    return staged(rows.mapInArrow(run, f"doc_id {kind}, th bigint, salt bigint, ids binary"), "tokens")
+
+
+def id_type(tokenizer: str) -> str:
+    """Little-endian unsigned ids of the least width that holds the vocabulary."""
+    with open(tokenizer, encoding="utf-8") as f:
+        spec = json.load(f)
+    most = max([*spec["model"]["vocab"].values(), *(t["id"] for t in spec.get("added_tokens", []))])
+    return "<u2" if most < 1 << 16 else "<u4"
+
+
+def rarity(tokens: DataFrame, code: str) -> np.ndarray:
+    """A weight by token id: BM25's, over the documents of all tasks; 0 for ids that at most one document holds. Bounded by the vocabulary."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = np.zeros(1 << 16, np.int64)
+        n = 0
+        for b in batches:
+            for ids in b.column(0):
+                own = np.unique(np.frombuffer(ids.as_buffer(), code))
+                if len(own) and own[-1] >= len(held):
+                    held = np.concatenate([held, np.zeros(int(own[-1]) + 1 - len(held), np.int64)])
+                held[own] += 1
+                n += 1
+        at = np.flatnonzero(held)
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1)), pa.array(np.append(held[at], n))], names=["id", "n"])
+
+    summed = tokens.select("ids").mapInArrow(run, "id bigint, n bigint").groupBy("id").agg(F.sum("n").alias("n")).toArrow()
+    ids, count = summed["id"].to_numpy(), summed["n"].to_numpy()
+    total = count[ids < 0].sum()
+    weight = np.zeros(int(ids.max(initial=0)) + 1)
+    on = (ids >= 0) & (count > 1)
+    weight[ids[on]] = np.log1p((total - count[on] + 0.5) / (count[on] + 0.5))
+    return weight
+
+
+def races(weight: np.ndarray, places: int = PLACES) -> np.ndarray:
+    """(places, ids): when each id arrives in each race. The first of a document's ids to arrive is drawn in proportion to its squared weight."""
+    u = np.random.default_rng(42).random((places, len(weight)))
+    with np.errstate(divide="ignore"):
+        return -np.log1p(-u) / np.square(weight)
+
+
+def placed(tokens: DataFrame, arrival: np.ndarray, code: str) -> DataFrame:
+    """``tokens`` with ``p0``, ``p1``...: the ids that place each document; -1 where it shares none. Stored."""
+    shared = tokens.sparkSession.sparkContext.broadcast(arrival)
+    names = [f"p{j}" for j in range(len(arrival))]
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = shared.value
+        for b in batches:
+            rows = np.full((b.num_rows, len(own)), -1, np.int32)
+            for i, ids in enumerate(b.column(3)):
+                at = np.frombuffer(ids.as_buffer(), code)
+                when = own[:, at]
+                first = when.argmin(axis=1)
+                rows[i] = np.where(np.isinf(when[np.arange(len(own)), first]), -1, at[first])
+            yield pa.RecordBatch.from_arrays([*b.columns, *(pa.array(rows[:, j].copy()) for j in range(len(own)))], names=["doc_id", "th", "salt", "ids", *names])
+
+    kind = tokens.schema["doc_id"].dataType.simpleString()
+    schema = f"doc_id {kind}, th bigint, salt bigint, ids binary, " + ", ".join(f"{p} int" for p in names)
+    return staged(tokens.mapInArrow(run, schema), "placed")
+
+
+def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, shard_bytes: int = SHARD_BYTES, with_ids: bool = True) -> DataFrame:
+    """One row per piece: doc_id, start, length, ids (if wanted), ids_crc32, doc_tokens, sequence_id, offset."""
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    code = id_type(tokenizer)
+    tokens = tokenise(docs, tokenizer)
+    ordered = placed(tokens, races(rarity(tokens, code)), code)
+    total = ordered.agg(F.sum(F.octet_length("ids") + 16)).first()[0] or 0
+    tasks = min(TASKS, -(-total // min(TASK_BYTES, 2 * shard_bytes))) or 1
+    order = [*(f"p{j}" for j in range(PLACES)), "th", "doc_id", "salt"]
+
+    def close(part: list[tuple], task: int, sequence: int) -> tuple[pa.RecordBatch, int]:
+        docs = [np.frombuffer(ids, code) for _, ids in part]
+        rows = fill(docs, window)
         d, s, n, q, o = (np.array(c, np.int64) for c in zip(*rows, strict=True))
-        ids = [tokens[i][a : a + k].astype("<u4") for i, a, k, _, _ in rows]
-        offsets = np.concatenate([[0], np.cumsum(n)]).astype(np.int32)
-        flat = pa.array(np.concatenate(ids).astype(np.int32))
-        size = np.array([len(t) for t in tokens], np.int64)
-        return pa.table(
-            {
-                "doc_id": table.column("doc_id").take(pa.array(d)),
-                "start": s,
-                "length": n,
-                "ids": pa.ListArray.from_arrays(pa.array(offsets), flat),
-                "ids_crc32": np.array([zlib.crc32(x.tobytes()) for x in ids], np.int64),
-                "doc_tokens": size[d],
-                "sequence_id": int(key[0].as_py()) * (1 << 32) + q,
-                "offset": o,
-            }
-        )
-
-    schema = f"doc_id {kind}, start bigint, length bigint, ids array<int>, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
-    # A partition for about every shard, whatever the session's number: then no task holds many.
-    return dealt.repartition(shards, "shard").groupBy("shard").applyInArrow(run, schema)
+        ids = [docs[i][a : a + k].astype("<u4") for i, a, k, _, _ in rows]
+        size = np.array([len(t) for t in docs], np.int64)
+        cols = [pa.array([part[i][0] for i in d.tolist()], ids_kind), pa.array(s), pa.array(n), pa.array([zlib.crc32(x.tobytes()) for x in ids], pa.int64()), pa.array(size[d])]
+        cols += [pa.array(task * (1 << 32) + sequence + q), pa.array(o)]
+        if with_ids:
+            offsets = pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32))
+            cols.append(pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(ids).astype(np.int32))))
+        return pa.RecordBatch.from_arrays(cols, names=names[: len(cols)]), sequence + int(q[-1]) + 1
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        task, sequence, held = TaskContext.get().partitionId(), 0, 0
+        part: list[tuple] = []
+        for b in batches:
+            for name, ids in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                part.append((name, ids))
+                held += len(ids) + 16
+                if held >= shard_bytes:
+                    out, sequence = close(part, task, sequence)
+                    part, held = [], 0
+                    yield out
+        if part:
+            yield close(part, task, sequence)[0]
+
+    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids"]
+    ids_kind = to_arrow_type(docs.schema["doc_id"].dataType)
+    schema = f"doc_id {kind}, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
+    dealt = ordered.repartitionByRange(tasks, *order).sortWithinPartitions(*order).select("doc_id", "ids")
+    return dealt.mapInArrow(run, schema + (", ids array<int>" if with_ids else ""))
 
 
 def tokenizer_path() -> str:
@@ -157,4 +282,4 @@ def tokenizer_path() -> str:
 
 def query(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return pack(docs, tokenizer_path()).drop("ids")
+    return pack(docs, tokenizer_path(), with_ids=False)

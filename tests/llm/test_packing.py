@@ -62,29 +62,67 @@ def test_messy_rows_and_empty_table(messy, empty, slow):
     assert packing.pack(empty, packing.tokenizer_path()).count() == 0
 
 
-def test_neighbours_by_brute_force_score():
-    rng = np.random.default_rng(3)
-    docs = [np.concatenate([rng.integers(1, 60, rng.integers(5, 80)), [0]]).astype(np.uint32) for _ in range(40)]
+def brute_scores(docs, seed):
+    """BM25 of every document for all ids of the seed, in whole units."""
+    n, mean = len(docs), np.mean([len(d) for d in docs])
+    out = np.zeros(n)
+    for t in np.unique(docs[seed]):
+        df = sum(t in d for d in docs)
+        for i, d in enumerate(docs):
+            if f := int((d == t).sum()):
+                out[i] += round(np.log1p((n - df + 0.5) / (df + 0.5)) * f * 2.2 / (f + 1.2 * (0.25 + 0.75 * len(d) / mean)) / packing.UNIT)
+    return out
+
+
+@pytest.mark.parametrize("n", [40, 150])
+def test_neighbours_by_brute_force_score(n):
+    rng = np.random.default_rng(n)
+    docs = [np.concatenate([rng.integers(1, 60, rng.integers(5, 80)), [0]]).astype(np.uint16) for _ in range(n)]
+    docs += [d.copy() for d in docs[: n // 2]]  # ties
     index = packing.Index(docs)
-    free = np.ones(40, bool)
-    free[[0, 7]] = False
-    mean = np.mean([len(d) for d in docs])
-    df = {t: sum(t in d for d in docs) for t in range(60)}
-    q = np.unique(docs[0])
-    if len(q) > packing.QUERY_TERMS:
-        w = [np.log1p((40 - df[t] + 0.5) / (df[t] + 0.5)) * (docs[0] == t).sum() for t in q]
-        q = q[np.argsort(w)[::-1][: packing.QUERY_TERMS]]
-    def score(d):
-        s = 0.0
-        for t in q:
-            f = (d == t).sum()
-            if f:
-                s += np.log1p((40 - df[t] + 0.5) / (df[t] + 0.5)) * f * 2.2 / (f + 1.2 * (0.25 + 0.75 * len(d) / mean))
-        return s
-    best = index.neighbours(0, free, 5)
-    scores = sorted((score(docs[i]) for i in range(40) if free[i]), reverse=True)
-    assert [score(docs[i]) for i in best] == pytest.approx(scores[:5], rel=0.05)
-    assert not {0, 7} & set(best)
+    assert (index.matrix.shape[1] > 0) == (len(docs) > 64)
+    for seed in range(0, len(docs), 7):
+        free = rng.random(len(docs)) < 0.7
+        score = brute_scores(docs, seed)
+        assert np.abs(index.scores(seed) - score).max() <= 60  # one rounding a posting
+        exact = index.scores(seed)
+        order = sorted((i for i in range(len(docs)) if free[i]), key=lambda i: (-exact[i], i))
+        assert index.neighbours(seed, free, 9) == order[:9]
+
+
+def test_ties_go_to_the_earlier_document():
+    rng = np.random.default_rng(1)
+    for _ in range(300):
+        n = int(rng.integers(70, 140))
+        docs = [rng.integers(1, 4, 3).astype(np.uint16) for _ in range(n)]
+        index, free = packing.Index(docs), rng.random(n) < 0.8
+        score = index.scores(0)
+        assert index.neighbours(0, free, 8) == sorted(np.flatnonzero(free).tolist(), key=lambda i: (-score[i], i))[:8]
+
+
+def test_copies_meet_however_many_shards_there_are(spark):
+    rng = np.random.default_rng(9)
+    words = [f"w{i}" for i in range(4000)]
+    texts = {i: " ".join(rng.choice(words, 120)) for i in range(600)}
+    rows = [(i, t) for i, t in texts.items()] + [(1000 + i, texts[i]) for i in range(0, 600, 6)]
+    rng.shuffle(rows)
+    docs = spark.createDataFrame([(int(i), t) for i, t in rows], "doc_id long, text string")
+    windows = defaultdict(set)
+    for r in packing.pack(docs, packing.tokenizer_path(), shard_bytes=20_000).collect():
+        windows[r["doc_id"]].add(r["sequence_id"])
+    shard = {d: {q >> 32 for q in w} for d, w in windows.items()}
+    assert len(set().union(*shard.values())) > 8
+    together = [bool(windows[i] & windows[1000 + i]) for i in range(0, 600, 6)]
+    assert np.mean(together) > 0.9
+
+
+def test_a_hot_text_is_shared_out(spark):
+    docs = spark.createDataFrame([(1, "one and the same text " * 20)] * 400, "doc_id long, text string")
+    rows = packing.pack(docs, packing.tokenizer_path(), shard_bytes=4_000).collect()
+    per = defaultdict(int)
+    for r in rows:
+        per[r["sequence_id"] >> 32] += r["length"]
+    assert len(per) > 4 and max(per.values()) < 0.5 * sum(per.values())
 
 
 def test_copies_share_a_window():
