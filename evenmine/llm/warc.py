@@ -35,6 +35,8 @@ from .common import scratch, staged, text_of
 #: A new archive is begun beyond this size, and one read never spans more.
 ARCHIVE_BYTES = 1 << 30
 RANGE_BYTES = 8 << 20
+#: A read task is given about this many bytes of archives, or more where that would make over ``READ_TASKS`` tasks.
+TASK_BYTES, READ_TASKS = 8 << 20, 50_000
 #: Ranges whose gap is at most this are read together.
 GAP_BYTES = 64 << 10
 #: Fixed: the date of all records, for reproducible archives.
@@ -128,9 +130,12 @@ def write_archives(pages: DataFrame, root: str, payload: str = "html", min_bytes
 def read_records(index: DataFrame, root: str, where: Column | None = None, with_payload: bool = False) -> DataFrame:
     """The records that ``where`` selects from ``index``, read back from the archives by coalesced ranges."""
     chosen = index if where is None else index.where(where)
+    # Index rows are small and the archives behind them are not, so the number of tasks follows the latter.
+    total = chosen.agg(F.sum("length")).first()[0] or 0
+    tasks = min(READ_TASKS, -(-total // TASK_BYTES)) or 1
     dealt = (
         chosen.select("file", "offset", "length", F.floor(F.col("offset") / RANGE_BYTES).alias("_part"))
-        .repartition("file", "_part")
+        .repartition(tasks, "file", "_part")
         .sortWithinPartitions("file", "offset")
     )
 

@@ -53,3 +53,16 @@ def test_selected_reads_and_file_format(spark, pages):
 def test_empty_table(spark, pages):
     root = uri(spark)
     assert warc.read_records(warc.write_archives(pages.limit(0), root), root).count() == 0
+
+
+def test_read_tasks_follow_the_bytes_of_the_archives(spark, tmp_path, monkeypatch):
+    import os
+
+    pages = spark.createDataFrame([(i, f"http://x/{i}", os.urandom(500).hex()) for i in range(400)], "page_id long, url string, html string")
+    root = f"file://{tmp_path}/w"
+    index = warc.write_archives(pages, root)
+    monkeypatch.setattr(warc, "TASK_BYTES", 20_000)
+    monkeypatch.setattr(warc, "RANGE_BYTES", 4_000)
+    out = warc.read_records(index, root)
+    total = index.agg({"length": "sum"}).first()[0]
+    assert out.rdd.getNumPartitions() == -(-total // 20_000) > 8 and out.count() == 400
