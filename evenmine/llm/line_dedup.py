@@ -10,7 +10,8 @@ Defined cases
   lose every line that is over the threshold;
 * rows that share a ``doc_id`` count as one document; their positions are kept
   apart by a digest of the text;
-* an empty table gives an empty result; other columns pass through untouched.
+* an empty table gives an empty result; other columns pass through untouched, whatever
+  their names.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE, ascii_lower, staged, text_of
+from .common import ROW, SPACE, ascii_lower, staged, text_of, tucked
 
 
 def line_key(line: Column) -> Column:
@@ -47,13 +48,8 @@ def shared_lines(docs: DataFrame, min_chars: int, min_docs: int) -> tuple[DataFr
     return lines, staged(common, "common-lines")
 
 
-def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
-    """``docs`` with ``kept_text``, ``n_lines`` and ``n_dropped`` added.
-
-    A line goes when its key has at least ``min_chars`` code points, is held by at
-    least ``min_docs`` documents, and this is not the largest ``doc_id`` holding it.
-    Copies of that line within the keeper stay.
-    """
+def _marked(docs: DataFrame, min_chars: int, min_docs: int) -> DataFrame:
+    """(row, kept_text, n_lines, n_dropped): each row of ``docs`` as one struct, beside what is left of its text."""
     lines, common = shared_lines(docs, min_chars, min_docs)
     drops = (
         lines.join(common, ["_h1", "_h2"])
@@ -64,26 +60,40 @@ def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> Data
         .agg(F.collect_list("_pos").alias("_drop"))
     )
     text = text_of(docs)
-    left = docs.withColumn("_t0", F.xxhash64(text, F.lit(7)))
-    joined = left.join(drops, left["doc_id"].eqNullSafe(drops["_doc"]) & (left["_t0"] == drops["_t"]), "left")
-    split = F.split(F.coalesce(F.col("text").cast("string"), F.lit("")), "\n", -1)
-    parts = joined.withColumn("_lines", split)
+    left = tucked(docs, _id=docs["doc_id"], _t0=F.xxhash64(text, F.lit(7)))
+    joined = left.join(drops, left["_id"].eqNullSafe(drops["_doc"]) & (left["_t0"] == drops["_t"]), "left")
+    whole = F.coalesce(F.col(f"{ROW}.text").cast("string"), F.lit(""))
+    parts = joined.withColumn("_text", whole).withColumn("_lines", F.split("_text", "\n", -1))
     # Hash-based difference of positions: linear even where a long text loses most of its lines.
     kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), F.col("_drop")), lambda i: F.get(F.col("_lines"), i))
-    dropped = F.coalesce(F.size("_drop"), F.lit(0))
     return parts.select(
-        *[F.col(c) for c in docs.columns],
-        F.when(F.col("_drop").isNull(), F.coalesce(F.col("text").cast("string"), F.lit(""))).otherwise(F.array_join(kept, "\n")).alias("kept_text"),
+        ROW,
+        F.when(F.col("_drop").isNull(), F.col("_text")).otherwise(F.array_join(kept, "\n")).alias("kept_text"),
         F.size("_lines").cast("long").alias("n_lines"),
-        F.when(F.col("_drop").isNull(), F.lit(0)).otherwise(dropped).cast("long").alias("n_dropped"),
+        F.when(F.col("_drop").isNull(), F.lit(0)).otherwise(F.size("_drop")).cast("long").alias("n_dropped"),
     )
 
 
+OUTPUT = ("kept_text", "n_lines", "n_dropped")
+
+
+def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
+    """``docs`` with ``kept_text``, ``n_lines`` and ``n_dropped`` added; input columns of those names are replaced.
+
+    A line goes when its key has at least ``min_chars`` code points, is held by at
+    least ``min_docs`` documents, and this is not the largest ``doc_id`` holding it.
+    Copies of that line within the keeper stay.
+    """
+    own = [c for c in docs.columns if c.lower() not in OUTPUT]
+    return _marked(docs, min_chars, min_docs).select(*[F.col(ROW)[c].alias(c) for c in own], *OUTPUT)
+
+
 def drop_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
     """``docs`` with shared lines gone from ``text`` and ``n_chars``, if there, brought up to date; untouched texts stay as they are."""
-    out = dedup_lines(docs, min_chars, min_docs)
-    text = F.when(F.col("n_dropped") > 0, F.col("kept_text")).otherwise(F.col("text"))
-    return out.select(*[text.alias(c) if c == "text" else F.when(F.col("n_dropped") > 0, F.char_length("kept_text").cast("long")).otherwise(F.col(c)).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns])
+    lost, size = F.col("n_dropped") > 0, F.char_length("kept_text")
+    new = {"text": F.col("kept_text"), "n_chars": size.cast(docs.schema["n_chars"].dataType) if "n_chars" in docs.columns else size}
+    row = lambda c: F.col(ROW)[c]
+    return _marked(docs, min_chars, min_docs).select(*[(F.when(lost, new[c]).otherwise(row(c)) if c in new else row(c)).alias(c) for c in docs.columns])
 
 
 def query(spark, sf_dir: str) -> DataFrame:

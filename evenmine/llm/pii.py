@@ -6,8 +6,8 @@ as far as knowing the term removes the entity's information content over the cor
 
     disclosure(t, e) = log(N * df(t, e) / (df(t) * df(e))) / log(N / df(e))
 
-with document frequencies over all documents, ``df(t, e)`` too: how far apart the two stand
-does not matter. At ``REMOVE`` or more every occurrence of the term in the documents that
+with document frequencies over all rows, ``df(t, e)`` and ``N`` too: how far apart the two
+stand does not matter. At ``REMOVE`` or more every occurrence of the term in the documents that
 hold the entity is removed, at ``GENERALISE`` or more it is replaced by its kind. Pairs seen
 in one document alone are no evidence and stay, so entities of one document need no pairs.
 Only ids, terms and positions are shuffled, never texts,
@@ -16,8 +16,10 @@ unless the rewritten text is asked for.
 Defined cases
 * null text: as empty, no spans; overlapping spans of different kinds are all reported
   and rewritten as one region named after the first;
-* rows that repeat a ``doc_id`` with other texts are kept apart, equal rows are judged
-  alike and count once; a null ``doc_id`` counts as a document of its own;
+* rows that repeat a ``doc_id`` with other texts are kept apart; equal rows are judged
+  alike, weigh in every frequency as often as they stand, and are one document where
+  evidence is counted, so that a table in which every row is doubled gives the same
+  spans; a null ``doc_id`` counts as a document of its own;
 * an empty table gives an empty result; other columns pass through ``sanitise``.
 """
 
@@ -35,11 +37,13 @@ from xxhash import xxh64_intdigest
 
 from evenmine.functions.durable import small
 
-from .common import slices, staged, text_of
+from .common import ROW, fresh, slices, staged, text_of, tucked
 
-#: Fixed patterns of the four direct kinds, in order of precedence.
-EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
-IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+#: Fixed patterns of the direct kinds. They find what the plain patterns of the contract find, in time linear in the
+#: text: an email is sought from its sign outwards, an address only where a run of digits begins, runs are never given back.
+LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
+DOMAIN = re.compile(r"@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+")
+IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 KINDS = ("email", "ip", "card", "phone", "hint", "term")
@@ -63,11 +67,28 @@ def luhn(digits: str) -> bool:
     return total % 10 == 0
 
 
+def emails(text: str) -> Iterator[tuple[int, int]]:
+    """(start, end) of emails: each sign reaches left over what a local part may hold, no further than the match before."""
+    done, at = 0, text.find("@")
+    while at >= 0:
+        start = at
+        while start > done and text[start - 1] in LOCAL:
+            start -= 1
+        m = DOMAIN.match(text, at) if start < at else None
+        if m:
+            done = m.end()
+            yield start, done
+        else:
+            # Nothing that a later sign reaches lies before this one.
+            done = at + 1
+        at = text.find("@", done)
+
+
 def direct(text: str) -> list[tuple[int, int, int]]:
     """(start, kind, end) of the four direct kinds, by start, then kind. Failing matches are dropped without retry."""
     found: list[tuple[int, int, int]] = []
     if "@" in text:
-        found += [(m.start(), 0, m.end()) for m in EMAIL.finditer(text)]
+        found += [(s, 0, e) for s, e in emails(text)]
     if DIGIT.search(text):
         if "." in text:
             found += [(m.start(), 1, m.end()) for m in IP.finditer(text) if all(len(p.lstrip("0")) <= 3 and int(p.lstrip("0") or "0") <= 255 for p in m[0].split("."))]
@@ -168,25 +189,25 @@ def document_frequencies(docs: DataFrame, terms: set[str] | None) -> DataFrame:
 
 
 def holdings(found: DataFrame, support: int = SUPPORT) -> tuple[DataFrame, DataFrame]:
-    """(ent, df_e) of entities in ``support`` documents or more, and (doc_id, th, ent, term, at) of the words beside them. Stored.
+    """(ent, df_e) of entities in ``support`` documents or more, and (doc_id, th, held, copies, term, at) of the words beside them. Stored.
 
-    Equal rows count once. Ids alone are compared to find the entities; ``at`` holds all places of the term.
+    ``df_e`` counts rows. Ids alone are compared to find the entities; ``at`` holds all places of the term.
     """
     owners = found.where(F.size("ents") > 0).select("doc_id", "th", F.explode("ents").alias("ent")).groupBy("doc_id", "th", "ent").agg(F.count("*").alias("copies"))
     owners = staged(owners, "owners")
-    shared = staged(owners.groupBy("ent").agg(F.count("*").alias("df_e")).where(F.col("df_e") >= support), "shared")
+    shared = staged(owners.groupBy("ent").agg(F.sum("copies").alias("df_e"), F.count("*").alias("_n")).where(F.col("_n") >= support).drop("_n"), "shared")
     mine = owners.join(small(shared), "ent").groupBy("doc_id", "th").agg(F.collect_list("ent").alias("held"), F.max("copies").alias("copies"))
     mine = small(staged(mine, "held").withColumnsRenamed({"doc_id": "_d", "th": "_t"}))
     rows = found.where(F.size("ents") > 0).select("doc_id", "th", "words")
     rows = rows.join(mine, rows["doc_id"].eqNullSafe(mine["_d"]) & (rows["th"] == mine["_t"]))
     rows = rows.where("copies = 1").union(rows.where("copies > 1").dropDuplicates(["doc_id", "th"]))
-    return shared, staged(rows.select("doc_id", "th", "held", F.explode("words").alias("x")).select("doc_id", "th", "held", "x.term", "x.at"), "beside")
+    return shared, staged(rows.select("doc_id", "th", "held", "copies", F.explode("words").alias("x")).select("doc_id", "th", "held", "copies", "x.term", "x.at"), "beside")
 
 
 def revealing(docs: DataFrame, shared: DataFrame, beside: DataFrame, remove: float = REMOVE, generalise: float = GENERALISE, support: int = SUPPORT) -> DataFrame:
     """(ent, term, kind) of pairs whose disclosure reaches a threshold. Stored."""
-    pairs = beside.select(F.explode("held").alias("ent"), "term").groupBy("ent", "term").agg(F.count("*").alias("both")).where(F.col("both") >= support)
-    pairs = staged(pairs, "pairs")
+    met = beside.select(F.explode("held").alias("ent"), "copies", "term").groupBy("ent", "term").agg(F.sum("copies").alias("both"), F.count("*").alias("_n"))
+    pairs = staged(met.where(F.col("_n") >= support).drop("_n"), "pairs")
     terms = pairs.select("term").distinct()
     if terms.isEmpty():
         return pairs.select("ent", "term", F.lit("term").alias("kind"))
@@ -244,21 +265,22 @@ def rewrite(text: str, spans: str) -> str:
 
 def sanitise(docs: DataFrame) -> DataFrame:
     """``docs`` with ``text`` rewritten; all other columns and their order are kept. Texts without spans stay as they are, nulls too."""
-    marks = find(docs).where(F.col("spans") != "").select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), F.col("spans").alias("_spans")).distinct()
+    marks = find(docs).where(F.col("spans") != "").select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), "spans").distinct()
     marks = staged(marks, "marks")
-    keyed = docs.withColumn("_h", F.xxhash64(text_of(docs)))
-    joined = keyed.join(marks, keyed["doc_id"].eqNullSafe(marks["_d"]) & (keyed["_h"] == marks["_t"]), "left")
-    names = [c for c in docs.columns]
+    keyed = tucked(docs, _id=docs["doc_id"], _h=F.xxhash64(text_of(docs)))
+    joined = keyed.join(marks, keyed["_id"].eqNullSafe(marks["_d"]) & (keyed["_h"] == marks["_t"]), "left")
+    names = docs.columns
+    at = names.index("text")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            at = names.index("text")
             texts = [t if not s else rewrite(t or "", s) for t, s in zip(b.column(at).to_pylist(), b.column(len(names)).to_pylist(), strict=True)]
             cols = list(b.columns[: len(names)])
             cols[at] = pa.array(texts, pa.string())
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return joined.select(*names, "_spans").mapInArrow(run, docs.schema)
+    # Columns are told apart by position here, and the last one's name is none of theirs.
+    return joined.select(f"{ROW}.*", F.col("spans").alias(fresh(names, "spans")[0])).mapInArrow(run, docs.schema)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from .common import SPACE, slices, staged, text_of
+from .common import ROW, SPACE, fresh, slices, staged, text_of
 
 SYMBOLS = "#*$%&|<>"
 #: Share of a group's rows that a concentration step keeps, number of steps, and rows a group needs.
@@ -208,7 +208,7 @@ def keep_good(docs: DataFrame, quantile: float = QUANTILE, min_rows: int = MIN_R
     best = _chosen(stats, min_rows)
     names = docs.columns
     at = names.index("text")
-    own = [f"_{c}" for c in COUNTS]
+    own = fresh(names, *COUNTS)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
@@ -220,11 +220,10 @@ def keep_good(docs: DataFrame, quantile: float = QUANTILE, min_rows: int = MIN_R
     rows = docs.mapInArrow(run, schema)
     lang = F.col("lang") if "lang" in names else F.lit(None)
     source = F.col("source") if "source" in names else F.lit(None)
-    narrow = F.struct(lang.cast("string").alias("lang"), source.cast("string").alias("source"), *[F.col(f"_{c}").alias(c) for c in COUNTS])
     # The expressions of ``judge`` name bare columns, so the row itself is tucked away meanwhile.
-    wide = rows.select(F.struct(*names).alias("_row"), narrow.alias("_n")).select("_row", "_n.*")
-    out = _verdict(wide.select("_row", "lang", "source", *COUNTS), best, quantile)
-    return out.where("kept").select("_row.*")
+    row = F.struct(*[rows[f"`{c}`"] for c in names]).alias(ROW)
+    wide = rows.select(row, lang.cast("string").alias("lang"), source.cast("string").alias("source"), *[F.col(o).alias(c) for o, c in zip(own, COUNTS, strict=True)])
+    return _verdict(wide, best, quantile).where("kept").select(f"{ROW}.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

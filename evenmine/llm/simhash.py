@@ -37,7 +37,7 @@ from xxhash import xxh64_intdigest
 
 from evenmine.functions.durable import small
 
-from .common import slices, staged, text_of
+from .common import ROW, slices, staged, text_of, tucked
 from .components import components
 
 TILE = 4096
@@ -426,8 +426,9 @@ def near_groups(docs: DataFrame, width: int = 5, words: int = 8, radius: int = 1
 def keep_one(docs: DataFrame, **options) -> DataFrame:
     """``docs`` with one row of each near-duplicate group, the one of least ``doc_id``."""
     staying = near_groups(docs, **options).where("keep").select(F.xxhash64("doc_id", "th").alias("_k"), F.xxhash64("th", "doc_id").alias("_k2")).distinct()
-    keyed = docs.withColumn("_th", F.xxhash64(text_of(docs))).withColumn("_k", F.xxhash64("doc_id", "_th")).withColumn("_k2", F.xxhash64("_th", "doc_id"))
-    return keyed.join(staged(staying, "staying"), ["_k", "_k2"], "left_semi").dropDuplicates(["_k", "_k2"]).select(*docs.columns)
+    th = F.xxhash64(text_of(docs))
+    keyed = tucked(docs, _k=F.xxhash64(docs["doc_id"], th), _k2=F.xxhash64(th, docs["doc_id"]))
+    return keyed.join(staged(staying, "staying"), ["_k", "_k2"], "left_semi").dropDuplicates(["_k", "_k2"]).select(f"{ROW}.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ascii_lower
+from .common import ROW, ascii_lower, tucked
 
 #: The rule set of the registered query: (action, host, path).
 RULES = [
@@ -73,8 +73,7 @@ def judge_urls(pages: DataFrame, rules: DataFrame, url: str = "url", default: st
     URL is judged once. Rule tables of more than ``broadcast_rows`` rows are joined
     by shuffle with salted keys, since one short rule can fit a third of all URLs.
     """
-    given = pages.select(*[c for c in pages.columns if c not in ("host", "path", "rule", "verdict")])
-    text = F.coalesce(F.col(url).cast("string"), F.lit(""))
+    given = [c for c in pages.columns if c not in ("host", "path", "rule", "verdict")]
     known = (
         rules.where(F.col("host").isNotNull() & F.col("path").isNotNull() & F.col("action").isin("allow", "block"))
         .select(ascii_lower(F.col("host")).alias("_rh"), F.col("path").alias("_rp"), F.col("action").alias("_act"))
@@ -83,7 +82,7 @@ def judge_urls(pages: DataFrame, rules: DataFrame, url: str = "url", default: st
     shape = known.agg(
         F.count("*").alias("n"), F.collect_set(F.char_length("_rp")).alias("lens"), F.collect_set(F.size(F.split("_rh", "[.]", -1))).alias("depths")
     ).first()
-    judged = given.withColumn("_u", text)
+    judged = tucked(pages, _u=F.coalesce(pages[url].cast("string"), F.lit("")))
     if not shape["n"]:
         won = None
     else:
@@ -110,7 +109,7 @@ def judge_urls(pages: DataFrame, rules: DataFrame, url: str = "url", default: st
     else:
         judged = judged.join(won, "_u", "left")
     return judged.select(
-        *[F.col(c) for c in given.columns],
+        *[F.col(ROW)[c].alias(c) for c in given],
         host_of(F.col("_u")).alias("host"),
         path_of(F.col("_u")).alias("path"),
         F.col("_best.rule").alias("rule"),

@@ -1,6 +1,7 @@
 import hashlib
 import random
 import re
+from collections import Counter
 
 import numpy as np
 from pyspark.sql import functions as F
@@ -109,3 +110,71 @@ def test_pairs_against_brute_force_over_whole_documents(spark):
                 if d >= 0.3:
                     expected[ent, term] = "term" if d >= 0.5 else "hint"
     assert expected and got == expected
+
+
+def test_long_single_words_take_linear_time():
+    import time
+
+    n = 1_000_000
+    for text in ("1" * n + ".", "a" * n + "@", "a" * n + "@b", "1." * (n // 2), "a@" * (n // 2), "+1" + " " * n, "+" * n, "@" + "a" * n + ".b@c", "1" * n, "a." * (n // 2) + "@x.y"):
+        began = time.process_time()
+        pii.direct(text)
+        assert time.process_time() - began < 1, text[:5]
+
+
+def test_linear_patterns_equal_the_plain_ones():
+    rng = random.Random(11)
+    for _ in range(4000):
+        text = "".join(rng.choice("a@.1 -+é2@.") for _ in range(rng.randrange(30)))
+        assert [(pii.KINDS[k], s, e) for s, k, e in pii.direct(text)] == brute(text), text
+
+
+def brute_spans(rows):
+    """All spans by (doc_id, text), from counts over all pairs of distinct rows."""
+    n = Counter(rows)
+    texts = {r: r[1] or "" for r in n}
+    ents = {r: {pii.entity(t[s:e], pii.KINDS.index(k)) for k, s, e in brute(t)} for r, t in texts.items()}
+    words = {r: {pii.term_of(w) for w in re.split(r"[\x20\x09-\x0D]+", t)} - {""} for r, t in texts.items()}
+    free = {r: list(pii.words_beside(texts[r], [(s, 0, e) for _, s, e in brute(texts[r])])) for r in n}
+    beside = {r: {w for w, _, _ in free[r]} if ents[r] else set() for r in n}
+    total, df, de = sum(n.values()), Counter(), Counter()
+    for r, c in n.items():
+        for w in words[r]:
+            df[w] += c
+        for e in ents[r]:
+            de[e] += c
+    both, docs = Counter(), Counter()
+    for r, c in n.items():
+        for e in ents[r]:
+            for w in beside[r]:
+                both[e, w] += c
+                docs[e, w] += 1
+    out = {}
+    for r in n:
+        spans = [(s, k, e) for k, s, e in brute(texts[r])]
+        for w, s, e in free[r]:
+            best = 0.0
+            for ent in ents[r]:
+                if docs[ent, w] >= 2 and total > de[ent]:
+                    best = max(best, np.log(total * both[ent, w] / (df[w] * de[ent])) / np.log(total / de[ent]))
+            if best >= 0.75:
+                spans.append((s, "term" if best >= 0.9 else "hint", e))
+        spans.sort(key=lambda x: (x[0], pii.KINDS.index(x[1])))
+        out[r] = ",".join(f"{k}:{s}:{e}" for s, k, e in spans)
+    return out
+
+
+def test_all_spans_against_brute_force(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    rows = [tuple(r) for r in docs.collect()]
+    expected = brute_spans(rows)
+    got = {r["doc_id"]: r["spans"] for r in pii.find(docs).collect()}
+    assert got == {d: expected[d, t] for d, t in rows}
+    assert sum("term" in s or "hint" in s for s in got.values()) > 3
+
+
+def test_doubled_rows_change_nothing(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    once = sorted((r["doc_id"], r["spans"]) for r in pii.find(docs).collect())
+    twice = sorted((r["doc_id"], r["spans"]) for r in pii.find(docs.union(docs)).collect())
+    assert twice == sorted(once * 2)
