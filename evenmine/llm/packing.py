@@ -152,20 +152,35 @@ def fill(docs: list[np.ndarray], window: int = WINDOW, ranked: int = 16) -> list
 
 
 def tokenise(docs: DataFrame, tokenizer: str) -> DataFrame:
-    """(doc_id, th, salt, ids): ids with the closing one, two bytes each where the vocabulary allows, else four. Stored."""
+    """(doc_id, th, salt, ids, held), stored: ids with the closing one, two bytes each where the vocabulary allows, else four.
+
+    Where a task ends, a row of its own says in ``held``, null elsewhere, how many of its documents hold each id.
+    """
     kind = docs.schema["doc_id"].dataType.simpleString()
     code = id_type(tokenizer)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = encoder(tokenizer)
+        held = np.zeros(1 << 16, np.int64)
         for b in slices(batches):
-            ids = [np.array([*encode(t.as_py()), END], code).tobytes() for t in b.column(3)]
-            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(ids, pa.binary())], names=["doc_id", "th", "salt", "ids"])
+            rows = []
+            for t in b.column(3):
+                ids = np.append(encode(t.as_py()), END).astype(code)
+                own = np.unique(ids)
+                if own[-1] >= len(held):
+                    held = np.concatenate([held, np.zeros(int(own[-1]) + 1 - len(held), np.int64)])
+                held[own] += 1
+                rows.append(ids.tobytes())
+            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(rows, pa.binary()), pa.nulls(len(rows), pa.binary())], names=names)
+        if held.any():
+            end = [pa.nulls(1, ids_kind), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([held.tobytes()], pa.binary())]
+            yield pa.RecordBatch.from_arrays(end, names=names)
 
+    names, ids_kind = ["doc_id", "th", "salt", "ids", "held"], to_arrow_type(docs.schema["doc_id"].dataType)
     text = text_of(docs)
     # The salt tells equal rows apart. It is stored, so a task that runs again deals them alike.
     rows = docs.select("doc_id", F.xxhash64(text).alias("th"), F.xxhash64(F.monotonically_increasing_id()).alias("salt"), text.alias("text"))
-    return staged(rows.mapInArrow(run, f"doc_id {kind}, th bigint, salt bigint, ids binary"), "tokens")
+    return staged(rows.mapInArrow(run, f"doc_id {kind}, th bigint, salt bigint, ids binary, held binary"), "tokens")
 
 
 def id_type(tokenizer: str) -> str:
@@ -176,29 +191,28 @@ def id_type(tokenizer: str) -> str:
     return "<u2" if most < 1 << 16 else "<u4"
 
 
-def rarity(tokens: DataFrame, code: str) -> np.ndarray:
-    """A weight by token id: BM25's, over the documents of all tasks; 0 for ids that at most one document holds. Bounded by the vocabulary."""
+def rarity(tokens: DataFrame) -> tuple[np.ndarray, int]:
+    """A weight by token id, and the number of documents. The weight is BM25's over all documents, 0 for ids that at most one holds."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = np.zeros(1 << 16, np.int64)
-        n = 0
+        total = np.zeros(0, np.int64)
         for b in batches:
-            for ids in b.column(0):
-                own = np.unique(np.frombuffer(ids.as_buffer(), code))
-                if len(own) and own[-1] >= len(held):
-                    held = np.concatenate([held, np.zeros(int(own[-1]) + 1 - len(held), np.int64)])
-                held[own] += 1
-                n += 1
-        at = np.flatnonzero(held)
-        yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1)), pa.array(np.append(held[at], n))], names=["id", "n"])
-
-    summed = tokens.select("ids").mapInArrow(run, "id bigint, n bigint").groupBy("id").agg(F.sum("n").alias("n")).toArrow()
+            for x in b.column(0):
+                part = np.frombuffer(x.as_buffer(), np.int64)
+                if len(part) > len(total):
+                    total = np.concatenate([total, np.zeros(len(part) - len(total), np.int64)])
+                total[: len(part)] += part
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["id", "n"])
+
+    # Rows by token id: bounded by the vocabulary, on the driver as in every task.
+    summed = tokens.select("held").where("held IS NOT NULL").mapInArrow(run, "id bigint, n bigint").groupBy("id").agg(F.sum("n").alias("n")).toArrow()
     ids, count = summed["id"].to_numpy(), summed["n"].to_numpy()
-    total = count[ids < 0].sum()
+    total = int(count.max(initial=0))  # the closing id stands in every document
     weight = np.zeros(int(ids.max(initial=0)) + 1)
-    on = (ids >= 0) & (count > 1)
+    on = count > 1
     weight[ids[on]] = np.log1p((total - count[on] + 0.5) / (count[on] + 0.5))
-    return weight
+    return weight, total
 
 
 def races(weight: np.ndarray, places: int = PLACES) -> np.ndarray:
@@ -208,44 +222,71 @@ def races(weight: np.ndarray, places: int = PLACES) -> np.ndarray:
         return -np.log1p(-u) / np.square(weight)
 
 
-def placed(tokens: DataFrame, arrival: np.ndarray, code: str) -> DataFrame:
-    """``tokens`` with ``p0``, ``p1``...: the ids that place each document; -1 where it shares none. Stored."""
+def place(ids: np.ndarray, arrival: np.ndarray) -> int:
+    """The winners of the races among ``ids``, one after another, as one number; documents that share the first ones are neighbours."""
+    when = arrival[:, ids]
+    first = when.argmin(axis=1)
+    bits = max(16, arrival.shape[1].bit_length())
+    out = 0
+    for j, at in enumerate(first.tolist()):
+        out = out << bits | (int(ids[at]) if np.isfinite(when[j, at]) else 0)
+    # A signed 64-bit number takes as many places as fit.
+    return out >> max(0, bits * len(first) - 63)
+
+
+def dealt(tokens: DataFrame, arrival: np.ndarray, total: int, tasks: int, code: str) -> DataFrame:
+    """(part, place, th, doc_id, salt, ids): documents by place, cut into ``tasks`` stretches of about equal bytes.
+
+    The cuts are read off some 64 documents a stretch, as a range partitioning would. Where one
+    place fills several stretches, its documents are spread over them by their salt.
+    """
     shared = tokens.sparkSession.sparkContext.broadcast(arrival)
-    names = [f"p{j}" for j in range(len(arrival))]
+    rows = tokens.where("held IS NULL").select("doc_id", "th", "salt", "ids")
+    every = max(1, total // (64 * tasks))
+
+    def some(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            at = [place(np.frombuffer(x.as_buffer(), code), shared.value) for x in b.column(0)]
+            yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array([len(x.as_buffer()) + 16 for x in b.column(0)], pa.int64())], names=["place", "size"])
+
+    cuts = np.zeros(0, np.int64)
+    if tasks > 1:
+        seen = rows.where(F.pmod("salt", F.lit(every)) == 0).select("ids").mapInArrow(some, "place bigint, size bigint").toArrow().sort_by("place")
+        size = np.cumsum(seen["size"].to_numpy())
+        if len(size):
+            cuts = seen["place"].to_numpy()[np.searchsorted(size, size[-1] * np.arange(1, tasks) / tasks)]
+    known = tokens.sparkSession.sparkContext.broadcast(cuts)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = shared.value
         for b in batches:
-            rows = np.full((b.num_rows, len(own)), -1, np.int32)
-            for i, ids in enumerate(b.column(3)):
-                at = np.frombuffer(ids.as_buffer(), code)
-                when = own[:, at]
-                first = when.argmin(axis=1)
-                rows[i] = np.where(np.isinf(when[np.arange(len(own)), first]), -1, at[first])
-            yield pa.RecordBatch.from_arrays([*b.columns, *(pa.array(rows[:, j].copy()) for j in range(len(own)))], names=["doc_id", "th", "salt", "ids", *names])
+            at = np.array([place(np.frombuffer(x.as_buffer(), code), shared.value) for x in b.column(3)], np.int64)
+            low, high = (np.searchsorted(known.value, at, side=x) for x in ("left", "right"))
+            salt = b.column(2).to_numpy().view(np.uint64)
+            part = low + (salt % (high - low + 1).astype(np.uint64)).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(part.astype(np.int32)), pa.array(at), b.column(1), b.column(0), b.column(2), b.column(3)], names=["part", "place", "th", "doc_id", "salt", "ids"])
 
     kind = tokens.schema["doc_id"].dataType.simpleString()
-    schema = f"doc_id {kind}, th bigint, salt bigint, ids binary, " + ", ".join(f"{p} int" for p in names)
-    return staged(tokens.mapInArrow(run, schema), "placed")
+    return rows.mapInArrow(run, f"part int, place bigint, th bigint, doc_id {kind}, salt bigint, ids binary")
 
 
 def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, shard_bytes: int = SHARD_BYTES, with_ids: bool = True) -> DataFrame:
-    """One row per piece: doc_id, start, length, ids (if wanted), ids_crc32, doc_tokens, sequence_id, offset."""
+    """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset and, if wanted, ids."""
     kind = docs.schema["doc_id"].dataType.simpleString()
+    ids_kind = to_arrow_type(docs.schema["doc_id"].dataType)
     code = id_type(tokenizer)
     tokens = tokenise(docs, tokenizer)
-    ordered = placed(tokens, races(rarity(tokens, code)), code)
-    total = ordered.agg(F.sum(F.octet_length("ids") + 16)).first()[0] or 0
-    tasks = min(TASKS, -(-total // min(TASK_BYTES, 2 * shard_bytes))) or 1
-    order = [*(f"p{j}" for j in range(PLACES)), "th", "doc_id", "salt"]
+    weight, total = rarity(tokens)
+    size = tokens.agg(F.sum(F.octet_length("ids") + 16)).first()[0] or 0
+    tasks = min(TASKS, -(-size // min(TASK_BYTES, 2 * shard_bytes))) or 1
+    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids"]
 
     def close(part: list[tuple], task: int, sequence: int) -> tuple[pa.RecordBatch, int]:
-        docs = [np.frombuffer(ids, code) for _, ids in part]
-        rows = fill(docs, window)
+        texts = [np.frombuffer(ids, code) for _, ids in part]
+        rows = fill(texts, window)
         d, s, n, q, o = (np.array(c, np.int64) for c in zip(*rows, strict=True))
-        ids = [docs[i][a : a + k].astype("<u4") for i, a, k, _, _ in rows]
-        size = np.array([len(t) for t in docs], np.int64)
-        cols = [pa.array([part[i][0] for i in d.tolist()], ids_kind), pa.array(s), pa.array(n), pa.array([zlib.crc32(x.tobytes()) for x in ids], pa.int64()), pa.array(size[d])]
+        ids = [texts[i][a : a + k].astype("<u4") for i, a, k, _, _ in rows]
+        sizes = np.array([len(t) for t in texts], np.int64)
+        cols = [pa.array([part[i][0] for i in d.tolist()], ids_kind), pa.array(s), pa.array(n), pa.array([zlib.crc32(x) for x in ids], pa.int64()), pa.array(sizes[d])]
         cols += [pa.array(task * (1 << 32) + sequence + q), pa.array(o)]
         if with_ids:
             offsets = pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32))
@@ -266,11 +307,10 @@ def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, shard_bytes: int
         if part:
             yield close(part, task, sequence)[0]
 
-    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids"]
-    ids_kind = to_arrow_type(docs.schema["doc_id"].dataType)
     schema = f"doc_id {kind}, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
-    dealt = ordered.repartitionByRange(tasks, *order).sortWithinPartitions(*order).select("doc_id", "ids")
-    return dealt.mapInArrow(run, schema + (", ids array<int>" if with_ids else ""))
+    ordered = dealt(tokens, races(weight), total, tasks, code).repartitionById(tasks, F.col("part"))
+    ordered = ordered.sortWithinPartitions("part", "place", "th", "doc_id", "salt").select("doc_id", "ids")
+    return ordered.mapInArrow(run, schema + (", ids array<int>" if with_ids else ""))
 
 
 def tokenizer_path() -> str:

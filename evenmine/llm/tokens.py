@@ -18,7 +18,7 @@ def _byte_letters() -> dict[str, int]:
 
 @lru_cache(maxsize=2)
 def encoder(path: str):
-    """A function from text to ids, equal to ``tokenizers``' with ``add_special_tokens=False``.
+    """A function from text to ids (a sequence of integers), equal to ``tokenizers``' with ``add_special_tokens=False``.
 
     The merges of such a file are in the order of their ids; where that holds (it is
     checked) ids are ranks and the faster library serves. Otherwise the file's own does.
@@ -36,7 +36,7 @@ def encoder(path: str):
 
         ranks = {bytes(letters[c] for c in k): v for k, v in vocab.items() if k not in extra}
         fast = tiktoken.Encoding("vocabulary", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens=extra)
-        return lambda text: fast.encode(text, allowed_special="all")
+        return lambda text: fast.encode_to_numpy(text, allowed_special="all")
     from tokenizers import Tokenizer
 
     slow = Tokenizer.from_file(path)
