@@ -7,9 +7,10 @@ within a class a word has its smoothed share, so unseen words have a probability
 
 Baum-Welch: every pass takes scaled forward-backward counts of all training texts,
 many sequences abreast in numpy, summed per task and then over tasks; only the summed
-counts (bounded by states times symbols) reach the driver, which re-estimates. A
-bounded sample of text blocks warms the model up first. For training a text is cut in
-blocks of ``BLOCK`` symbols. Scoring runs the scaled forward recursion over whole texts.
+counts (bounded by states times symbols) reach the driver, which re-estimates. Passes
+follow until the likelihood of all training text rises by no more than ``TOLERANCE`` of
+itself. Where they start is found on a bounded sample of text blocks. For training a
+text is cut in blocks of ``BLOCK`` symbols. Scoring runs the scaled forward recursion over whole texts.
 
 Words beyond the ``LEXICON`` most frequent are met with their counts in a shuffle join,
 so nothing that is sent to all tasks grows with the corpus.
@@ -36,7 +37,9 @@ from xxhash import xxh64_intdigest
 
 from .common import slices, staged, text_of
 
-STATES, PASSES, WARM_PASSES = 8, 2, 12
+STATES, WARM_PASSES = 8, 12
+#: Passes over all training text end when one raises its log-likelihood by no more than this share.
+TOLERANCE = 1e-3
 WORDS, CLASSES, LEXICON = 16_384, 256, 131_072
 #: Symbols in a training block; blocks in the warm-up sample; longest word, in bytes, that is sent to tasks.
 BLOCK, WARM_BLOCKS, LONGEST = 512, 1500, 64
@@ -326,31 +329,33 @@ def _arrays(column: pa.Array) -> list[np.ndarray]:
     return [values[a:b] for a, b in zip(offsets, offsets[1:], strict=False)]
 
 
-def baum_welch(train: DataFrame, model: Model) -> Model:
-    """One pass over all training texts: counts per task, summed by symbol over tasks."""
+def baum_welch(train: DataFrame, model: Model) -> tuple[Model, float]:
+    """One pass over all training texts, counts per task, summed by symbol over tasks: the next model, and the log-likelihood under ``model``."""
     shared = train.sparkSession.sparkContext.broadcast(model)
     k = len(model.first)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
-        starts, moves, emits = np.zeros(k), np.zeros((k, k)), np.zeros_like(own.emit)
+        starts, moves, emits, like = np.zeros(k), np.zeros((k, k)), np.zeros_like(own.emit), np.zeros((1, k))
         for b in batches:
             seqs, begins = _blocks(_arrays(b.column(0)))
             if seqs:
-                s, m, e, _ = expected(own, seqs, begins)
+                s, m, e, ll = expected(own, seqs, begins)
                 starts, moves, emits = starts + s, moves + m, emits + e
-        rows = np.concatenate([starts[None, :], moves, emits])
+                like[0, 0] += ll
+        rows = np.concatenate([starts[None, :], moves, emits, like])
         keep = np.flatnonzero(rows.any(axis=1))
         yield pa.RecordBatch.from_arrays([pa.array(keep.astype(np.int32)), *(pa.array(rows[keep, j].copy()) for j in range(k))], names=["row", *(f"s{j}" for j in range(k))])
 
     parts = train.select("ids").mapInArrow(run, "row int, " + ", ".join(f"s{j} double" for j in range(k)))
     summed = parts.groupBy("row").agg(*[F.sum(f"s{j}").alias(f"s{j}") for j in range(k)]).toPandas().sort_values("row")
-    full = np.zeros((1 + k + len(model.emit), k))
+    full = np.zeros((2 + k + len(model.emit), k))
     full[summed["row"].to_numpy()] = summed[[f"s{j}" for j in range(k)]].to_numpy()
-    return reestimate(full[0], full[1 : 1 + k], full[1 + k :])
+    return reestimate(full[0], full[1 : 1 + k], full[1 + k : -1]), float(full[-1, 0])
 
 
-def train_model(encoded: DataFrame, symbols: int, passes: int = PASSES) -> Model:
+def train_model(encoded: DataFrame, symbols: int, tolerance: float = TOLERANCE, history: list[float] | None = None) -> Model:
+    """A model trained on all texts that are not held out until their likelihood stops rising; ``history`` takes it pass by pass."""
     train = encoded.where(~F.col("held_out"))
     cut = F.transform(F.sequence(F.lit(0), (F.size("ids") - 1).cast("int"), F.lit(BLOCK)), lambda at: F.struct(F.slice("ids", at + 1, F.lit(BLOCK)).alias("ids"), (at == 0).alias("b"), at.alias("at")))
     blocks = train.select("doc_id", "th", F.explode(cut).alias("x"))
@@ -362,9 +367,14 @@ def train_model(encoded: DataFrame, symbols: int, passes: int = PASSES) -> Model
     if not len(drawn):
         return Model(np.full(STATES, 1 / STATES), np.full(STATES, 1 / STATES), np.full((STATES, STATES), 1 / STATES), np.full((symbols, STATES), 1 / symbols))
     model = warm_start([np.asarray(x, np.int32) for x in drawn["ids"]], drawn["b"].to_numpy(bool), symbols)
-    for _ in range(passes):
-        model = baum_welch(train, model)
-    return model
+    last = -math.inf
+    while True:
+        model, now = baum_welch(train, model)
+        if history is not None:
+            history.append(now)
+        if now - last <= tolerance * abs(now):
+            return model
+        last = now
 
 
 def score(docs: DataFrame) -> DataFrame:

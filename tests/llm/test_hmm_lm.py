@@ -105,3 +105,58 @@ def test_model_is_a_distribution(documents):
     lex = h.lexicon(h.vocabulary(documents))
     m = h.train_model(h.encode(documents, lex), lex.symbols)
     assert m.emit.sum(axis=0) == pytest.approx(np.ones(h.STATES)) and m.move.sum(axis=1) == pytest.approx(np.ones(h.STATES)) and (m.emit > 0).all()
+
+
+def test_training_ends_when_the_likelihood_of_all_texts_stops_rising(documents):
+    lex = h.lexicon(h.vocabulary(documents))
+    coarse, fine = [], []
+    h.train_model(h.encode(documents, lex), lex.symbols, history=coarse)
+    h.train_model(h.encode(documents, lex), lex.symbols, 1e-5, fine)
+    assert fine[: len(coarse)] == pytest.approx(coarse) and len(fine) >= len(coarse) >= 2
+    for seen, tolerance in ((coarse, 1e-3), (fine, 1e-5)):
+        rises = [(b - a) / abs(b) for a, b in zip(seen, seen[1:], strict=False)]
+        assert all(r > tolerance for r in rises[:-1]) and rises[-1] <= tolerance
+
+
+def test_scores_end_to_end_against_plain_loops(documents, messy, monkeypatch):
+    """Class shares and forward recursion, word by word, with a lexicon so small that every kind of word occurs."""
+    monkeypatch.setattr(h, "LEXICON", 600)
+    monkeypatch.setattr(h, "WORDS", 200)
+    monkeypatch.setattr(h, "END", 200 + h.CLASSES)
+    kept = {}
+
+    def train(*a, inner=h.train_model, **k):
+        kept["model"] = inner(*a, **k)
+        return kept["model"]
+
+    monkeypatch.setattr(h, "train_model", train)
+    docs = documents.select("doc_id", "text").limit(60).union(messy.select("doc_id", "text").where("length(text) < 1000 OR text IS NULL"))
+    docs = docs.sparkSession.createDataFrame(docs.collect(), "doc_id long, text string")
+    got = Counter((r["doc_id"], r["n_tokens"], round(r["score"], 6)) for r in h.score(docs).collect())
+    rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
+    counts = Counter()
+    for i, t in rows:
+        if i is not None and zlib.crc32(str(i).encode()) % 10:
+            counts.update((t or "").encode().lower().split())
+    single = [w for w, _ in sorted(counts.items(), key=lambda x: (-x[1], x[0])) if len(w) <= h.LONGEST][:200]
+    symbol = {w: i for i, w in enumerate(single)}
+    of_class = {k: [w for w in counts if w not in symbol and h.word_class(w.decode()) == k] for k in range(h.CLASSES)}
+    m, expected = kept["model"], Counter()
+    for i, t in dict.fromkeys((i, t or "") for i, t in rows):
+        total, state = 0.0, m.first
+        words = t.encode().lower().split()
+        for at, w in enumerate([*words, None]):
+            if w is None:
+                emit = m.emit[-1]
+            elif w in symbol:
+                emit = m.emit[symbol[w]]
+            else:
+                k = h.word_class(w.decode())
+                emit = m.emit[200 + k] * (counts[w] + 0.1) / (sum(counts[x] for x in of_class[k]) + 0.1 * (len(of_class[k]) + 1))
+            state = (state if at == 0 else state @ m.move) * emit
+            total += math.log10(state.sum())
+            state = state / state.sum()
+        expected[i, len(words) + 1, round(total, 6)] += 1
+    near = lambda c: sorted(((str(i), n, s) for i, n, s in c.elements()))
+    for a, b in zip(near(got), near(expected), strict=True):
+        assert a[:2] == b[:2] and a[2] == pytest.approx(b[2], abs=1e-4)
