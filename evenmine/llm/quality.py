@@ -4,8 +4,10 @@ Per document a few counts are taken in Arrow batches. For every (language, sourc
 every language and the whole corpus, a minimum-covariance-determinant estimate is
 fitted to the transformed counts: start from medians and absolute deviations, then
 repeat concentration steps (keep the closest ``SHARE`` of the rows, take their mean
-and covariance). All steps are distributed aggregations over every row; only one
-small row per group is ever inverted. A document whose squared Mahalanobis distance
+and covariance) until no group's determinant falls any more; last, mean and covariance
+are taken once more over all rows within the ``INNER`` quantile of that fit. All steps
+are distributed aggregations over every row; only one small row per group is ever
+inverted. Nearly half of a group may be outliers. A document whose squared Mahalanobis distance
 under the narrowest level with enough rows exceeds a chi-square quantile is rejected.
 
 Defined cases
@@ -33,8 +35,10 @@ from pyspark.sql.types import LongType, StructField, StructType
 from .common import ROW, SPACE, fresh, slices, staged, text_of
 
 SYMBOLS = "#*$%&|<>"
-#: Share of a group's rows that a concentration step keeps, number of steps, and rows a group needs.
-SHARE, STEPS, MIN_ROWS = 0.75, 3, 200
+#: Share of a group's rows that a concentration step keeps, quantile of the rows that the last fit takes, and rows a group needs.
+SHARE, INNER, MIN_ROWS = 0.5, 0.975, 200
+#: Steps end when no group's log determinant falls by more than this.
+STILL = 1e-3
 #: Distances are rejected beyond this chi-square quantile.
 QUANTILE = 0.9999
 #: Least standard deviations of the five transformed statistics, in the order of ``vector``.
@@ -128,45 +132,69 @@ def _distance() -> Column:
     return sum((d[i] * d[j] * F.col("inv")[i * P + j] * (1 if i == j else 2) for i in range(P) for j in range(i, P)), F.lit(0.0))
 
 
-def _inverted(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Sums of a group to mean and inverse of the floored, consistency-corrected covariance."""
-    scale = SHARE / chi2_cdf(chi2_quantile(SHARE, P), P + 2)
-    for frame in frames:
-        out = []
-        for r in frame.to_dict("records"):
-            m = r["m"]
-            mu = np.array([r[f"s{i}"] for i in range(P)]) / m
-            cov = np.empty((P, P))
-            for i in range(P):
-                for j in range(i, P):
-                    cov[i, j] = cov[j, i] = r[f"s{i}_{j}"] / m - mu[i] * mu[j]
-            cov = cov * scale + np.diag(np.square(FLOORS))
-            out.append((r["key"], r["n"], mu.tolist(), np.linalg.inv(cov).ravel().tolist()))
-        yield pd.DataFrame(out, columns=["key", "n", "mu", "inv"])
+def consistency(share: float) -> float:
+    """What the covariance of the closest ``share`` of normal rows is to be multiplied by."""
+    return share / chi2_cdf(chi2_quantile(share, P), P + 2)
 
 
-FIT = "key string, n bigint, mu array<double>, inv array<double>"
+def _inverted(share: float):
+    """A function from sums of groups to means, inverses and log determinants of their floored, consistency-corrected covariances."""
 
+    def run(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        scale = consistency(share)
+        for frame in frames:
+            out = []
+            for r in frame.to_dict("records"):
+                m = r["m"]
+                mu = np.array([r[f"s{i}"] for i in range(P)]) / m
+                cov = np.empty((P, P))
+                for i in range(P):
+                    for j in range(i, P):
+                        cov[i, j] = cov[j, i] = r[f"s{i}_{j}"] / m - mu[i] * mu[j]
+                cov = cov * scale + np.diag(np.square(FLOORS))
+                out.append((r["key"], r["n"], mu.tolist(), np.linalg.inv(cov).ravel().tolist(), float(np.linalg.slogdet(cov)[1])))
+            yield pd.DataFrame(out, columns=["key", "n", "mu", "inv", "det"])
 
-def fit(stats: DataFrame) -> DataFrame:
-    """(key, n, mu, inv) per level key: 's' language and source, 'l' language, 'a' all."""
+    return run
+
+
+FIT = "key string, n bigint, mu array<double>, inv array<double>, det double"
+
+
+def _refit(near: DataFrame, share: float) -> DataFrame:
+    """Mean, inverse covariance and log determinant of the rows of every key. Stored."""
+    sums = near.groupBy("key").agg(
+        F.max("n").alias("n"),
+        F.count("*").alias("m"),
+        *[F.sum(x).alias(f"s{i}") for i, x in enumerate(X)],
+        *[F.sum(F.col(X[i]) * F.col(X[j])).alias(f"s{i}_{j}") for i in range(P) for j in range(i, P)],
+    )
+    return staged(sums.mapInPandas(_inverted(share), FIT), "fit")
+
+
+def fit(stats: DataFrame, share: float = SHARE) -> DataFrame:
+    """(key, n, mu, inv, det) per level key: 's' language and source, 'l' language, 'a' all."""
     rows = stats.select(F.explode(F.array(*_keys())).alias("key"), *[v.alias(x) for v, x in zip(vector(), X, strict=True)])
     mid = staged(rows.groupBy("key").agg(F.count("*").alias("n"), F.array(*[F.percentile_approx(x, 0.5, 1000) for x in X]).alias("mu")), "medians")
     mad = rows.join(mid, "key").groupBy("key").agg(*[F.percentile_approx(F.abs(F.col(x) - F.col("mu")[i]), 0.5, 1000).alias(f"d{i}") for i, x in enumerate(X)])
     inv = [1 / (F.pow(F.col(f"d{i}") * 1.4826, 2) + FLOORS[i] ** 2) if i == j else F.lit(0.0) for i in range(P) for j in range(P)]
     model = staged(mid.join(mad, "key").select("key", "n", "mu", F.array(*inv).alias("inv")), "fit")
-    for _ in range(STEPS):
-        far = rows.join(model.select("key", "mu", "inv", "n"), "key").withColumn("dist", _distance())
-        cut = staged(far.groupBy("key").agg(F.percentile_approx("dist", SHARE, 1000).alias("cut")), "cuts")
-        near = far.join(cut, "key").where(F.col("dist") <= F.col("cut"))
-        sums = near.groupBy("key").agg(
-            F.max("n").alias("n"),
-            F.count("*").alias("m"),
-            *[F.sum(x).alias(f"s{i}") for i, x in enumerate(X)],
-            *[F.sum(F.col(X[i]) * F.col(X[j])).alias(f"s{i}_{j}") for i in range(P) for j in range(i, P)],
-        )
-        model = staged(sums.mapInPandas(_inverted, FIT), "fit")
-    return model
+    best = model.withColumn("det", F.lit(math.inf))
+    going = model.select("key")
+    while True:
+        # Groups whose determinant has come to rest are left out of the step.
+        far = rows.join(model.join(going, "key", "left_semi").select("key", "mu", "inv", "n"), "key").withColumn("dist", _distance())
+        cut = staged(far.groupBy("key").agg(F.percentile_approx("dist", share, 1000).alias("cut")), "cuts")
+        model = _refit(far.join(cut, "key").where(F.col("dist") <= F.col("cut")), share)
+        now = model.select("key", F.struct("n", "mu", "inv", "det").alias("new"))
+        both = best.select("key", F.struct("n", "mu", "inv", "det").alias("old")).join(now, "key", "left")
+        fell = F.coalesce(F.col("new.det") < F.col("old.det") - STILL, F.lit(False))
+        both = staged(both.select("key", fell.alias("fell"), F.when(fell, F.col("new")).otherwise(F.col("old")).alias("m")), "best")
+        best, going = both.select("key", "m.*"), both.where("fell").select("key")
+        if going.isEmpty():
+            break
+    inner = rows.join(best.select("key", "mu", "inv", "n"), "key").withColumn("dist", _distance())
+    return _refit(inner.where(F.col("dist") <= chi2_quantile(INNER, P)), INNER)
 
 
 def _keys() -> list[Column]:

@@ -57,13 +57,73 @@ def test_chi_square_functions():
     assert q.chi2_cdf(q.chi2_quantile(0.37, 7), 7) == pytest.approx(0.37, abs=1e-9)
 
 
-def test_fit_withstands_a_quarter_of_outliers(spark):
+def with_outliers(spark, every, n=1200):
+    """Rows of one group of which ``every`` of five are junk of one kind."""
     rng = np.random.default_rng(0)
     rows = []
-    for i in range(1200):
-        n = int(rng.integers(100, 600))
-        bad = i % 5 == 0
-        rows.append((i, "en", "s", n, int(n * rng.normal(5, 0.2)), int(n * 2.5) if bad else 0, 0, int(n * abs(rng.normal(0, 0.02))), 20, 0))
-    stats = spark.createDataFrame(rows, "doc_id long, lang string, source string, " + ", ".join(f"{c} long" for c in q.COUNTS))
+    for i in range(n):
+        words = int(rng.integers(100, 600))
+        bad = i % 5 < every
+        rows.append((i, "en", "s", words, int(words * rng.normal(5, 0.2)), int(words * 2.5) if bad else 0, 0, int(words * abs(rng.normal(0, 0.02))), 20, 0))
+    return spark.createDataFrame(rows, "doc_id long, lang string, source string, " + ", ".join(f"{c} long" for c in q.COUNTS))
+
+
+@pytest.mark.parametrize("every", [0, 1, 2])
+def test_fit_withstands_two_fifths_of_outliers(spark, every):
+    stats = with_outliers(spark, every)
     out = q._verdict(stats, q._chosen(stats, 200), q.QUANTILE).collect()
-    assert all(r["kept"] == (r["doc_id"] % 5 != 0) for r in out)
+    assert all(r["kept"] == (r["doc_id"] % 5 >= every) for r in out)
+
+
+def test_fit_against_a_plain_version(spark):
+    """The same estimate in numpy, from the same start, and no random start ends in a smaller determinant."""
+    rng = np.random.default_rng(4)
+    rows = [(i, "en", "s", int(n := rng.integers(60, 900)), int(n * rng.normal(5, 0.4)), int(n * abs(rng.normal(0, 0.2 if i % 4 else 2))), int(rng.integers(0, 9)), int(n * abs(rng.normal(0, 0.1))), 20, int(rng.integers(0, n))) for i in range(400)]
+    stats = spark.createDataFrame(rows, "doc_id long, lang string, source string, " + ", ".join(f"{c} long" for c in q.COUNTS))
+    x = np.array([tuple(r) for r in stats.select(*q.vector()).collect()])
+    floor = np.diag(np.square(q.FLOORS))
+
+    def spread(part, share):
+        return np.cov(part.T, bias=True) * q.consistency(share) + floor
+
+    def steps(mu, cov):
+        last = np.inf
+        while True:
+            d = np.einsum("ij,jk,ik->i", x - mu, np.linalg.inv(cov), x - mu)
+            part = x[d <= np.sort(d)[int(np.ceil(q.SHARE * len(x))) - 1]]
+            new = spread(part, q.SHARE)
+            det = np.linalg.slogdet(new)[1]
+            if det >= last - q.STILL:
+                return last, mu, cov
+            last, mu, cov = det, part.mean(axis=0), new
+
+    mid = np.sort(x, axis=0)[len(x) // 2 - 1]
+    mad = np.sort(np.abs(x - mid), axis=0)[len(x) // 2 - 1] * 1.4826
+    det, mu, cov = steps(mid, np.diag(mad**2) + floor)
+    d = np.einsum("ij,jk,ik->i", x - mu, np.linalg.inv(cov), x - mu)
+    part = x[d <= q.chi2_quantile(q.INNER, q.P)]
+    got = {r["key"][0]: r for r in q.fit(stats).collect()}["a"]
+    assert got["mu"] == pytest.approx(part.mean(axis=0).tolist(), abs=0.02)
+    assert np.array(got["inv"]).reshape(q.P, q.P) == pytest.approx(np.linalg.inv(spread(part, q.INNER)), rel=0.1, abs=2)
+    for _ in range(40):
+        pick = x[rng.choice(len(x), q.P + 1, replace=False)]
+        assert steps(pick.mean(axis=0), np.cov(pick.T, bias=True) + floor)[0] > det - 0.25
+
+
+def test_verdict_against_a_plain_version(spark):
+    """``kept`` of the smallest tables from the fits, by plain distances in numpy."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    stats = q.statistics(docs).cache()
+    fits = {r["key"]: r for r in q.fit(stats).collect()}
+    rows = stats.select("*", *[k.alias(f"k{i}") for i, k in enumerate(q._keys())], F.array(*q.vector()).alias("v")).collect()
+    size = Counter(r[f"k{i}"] for r in rows for i in range(3))
+    expected = {}
+    for r in rows:
+        key = next((r[f"k{i}"] for i in range(3) if size[r[f"k{i}"]] >= q.MIN_ROWS), None)
+        failed = r["n_words"] < 50 or 100 * r["n_repeat_words"] > 50 * r["n_words"]
+        d = 0.0
+        if key:
+            z = np.array(r["v"]) - fits[key]["mu"]
+            d = z @ np.array(fits[key]["inv"]).reshape(q.P, q.P) @ z
+        expected[r["doc_id"]] = not failed and d <= q.chi2_quantile(q.QUANTILE, q.P)
+    assert {r["doc_id"]: r["kept"] for r in q.judge(docs).collect()} == expected
