@@ -217,19 +217,30 @@ def _batches(seqs: list[np.ndarray], abreast: int = ABREAST) -> Iterator[tuple[n
         yield np.array(part), np.array([len(seqs[i]) for i in part])
 
 
+def _by_step(seqs: list[np.ndarray], part: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """All symbols of sequences of falling length, step by step, and where each step begins."""
+    top = int(lengths[0])
+    flat = np.concatenate([seqs[i] for i in part])
+    active = np.searchsorted(-lengths, -np.arange(1, top + 1), side="right")
+    edge = np.concatenate([[0], np.cumsum(active)])
+    row = np.repeat(np.arange(len(part)), lengths)
+    step = np.arange(len(flat)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
+    out = np.empty_like(flat)
+    out[edge[step] + row] = flat
+    return out, edge
+
+
 def forward(model: Model, seqs: list[np.ndarray]) -> np.ndarray:
     """Natural-log likelihood of each whole sequence, by the scaled forward recursion."""
     out = np.zeros(len(seqs))
     for part, lengths in _batches(seqs):
-        flat = np.concatenate([seqs[i] for i in part])
-        start = np.concatenate([[0], np.cumsum(lengths)[:-1]])
-        active = np.searchsorted(-lengths, -np.arange(1, lengths[0] + 1), side="right")
+        symbols, edge = _by_step(seqs, part, lengths)
         a = np.broadcast_to(model.first, (len(part), len(model.first)))
         total = np.zeros(len(part))
-        for t in range(lengths[0]):
-            n = active[t]
-            a = a[:n] @ model.move if t else a[:n]
-            a = a * model.emit[flat[start[:n] + t]]
+        for t in range(len(edge) - 1):
+            e = model.emit[symbols[edge[t] : edge[t + 1]]]
+            n = len(e)
+            a = (a[:n] @ model.move if t else a) * e
             s = a.sum(axis=1)
             total[:n] += np.log(s)
             a /= s[:, None]
@@ -241,37 +252,36 @@ def expected(model: Model, seqs: list[np.ndarray], begins: np.ndarray) -> tuple[
     """Baum-Welch counts of training blocks: (starts of texts, moves, emissions, log-likelihood). ``begins``: which blocks begin a text."""
     k = len(model.first)
     starts, moves, emits, ll = np.zeros(k), np.zeros((k, k)), np.zeros_like(model.emit), 0.0
+    ones = np.ones(k)
     for part, lengths in _batches(seqs, TRAIN_ABREAST):
-        flat = np.concatenate([seqs[i] for i in part])
-        start = np.concatenate([[0], np.cumsum(lengths)[:-1]])
-        top = lengths[0]
-        active = np.searchsorted(-lengths, -np.arange(1, top + 1), side="right")
-        alphas, scales = [], []
-        a = np.where(begins[part][:, None], model.first, model.later)
-        for t in range(top):
-            n = active[t]
-            e = model.emit[flat[start[:n] + t]]
-            a = (a[:n] @ model.move if t else a[:n]) * e
-            s = a.sum(axis=1)
-            a = a / s[:, None]
-            ll += float(np.log(s).sum())
-            alphas.append(a)
-            scales.append(s)
-        gammas = np.empty((len(flat), k))
-        b = np.ones((active[-1], k))
-        for t in range(top - 1, -1, -1):
-            n = active[t]
-            if t < top - 1:
-                m = active[t + 1]
-                eb = model.emit[flat[start[:m] + t + 1]] * b / scales[t + 1][:, None]
-                moves += alphas[t][:m].T @ eb
-                full = np.ones((n, k))
-                full[:m] = eb @ model.move.T
-                b = full
-            gammas[start[:n] + t] = alphas[t] * b
-        starts += gammas[start][begins[part]].sum(axis=0)
+        symbols, edge = _by_step(seqs, part, lengths)
+        # Step by step: emissions, scaled forward values (later the states' shares) and scales of all sequences.
+        e = model.emit[symbols]
+        alpha, scale = np.empty_like(e), np.empty(len(symbols))
+        a = np.where(begins[part][:, None], model.first, model.later) * e[: edge[1]]
+        for t in range(len(edge) - 1):
+            at = slice(edge[t], edge[t + 1])
+            if t:
+                a = (a[: edge[t + 1] - edge[t]] @ model.move) * e[at]
+            s = a @ ones
+            a /= s[:, None]
+            alpha[at], scale[at] = a, s
+        ll += float(np.log(scale).sum())
+        e /= scale[:, None]
+        back = model.move.T.copy()
+        b = np.ones((edge[-1] - edge[-2], k))
+        for t in range(len(edge) - 2, -1, -1):
+            at = slice(edge[t], edge[t + 1])
+            if t < len(edge) - 2:
+                eb = e[edge[t + 1] : edge[t + 2]] * b
+                m = len(eb)
+                moves += alpha[at][:m].T @ eb
+                b = np.ones((edge[t + 1] - edge[t], k))
+                np.matmul(eb, back, out=b[:m])
+            alpha[at] *= b
+        starts += alpha[: edge[1]][begins[part]].sum(axis=0)
         for j in range(k):
-            emits[:, j] += np.bincount(flat, gammas[:, j], len(emits))
+            emits[:, j] += np.bincount(symbols, alpha[:, j], len(emits))
     return starts, moves * model.move, emits, ll
 
 
