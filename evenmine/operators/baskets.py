@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from evenmine.functions.durable import small
+from evenmine.sources import synth
 from evenmine.sources.tables import table
 
 #: Items up to which baskets are cut to large items by an array in the plan.
@@ -47,6 +48,9 @@ def lines_of(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     elif name == "userday_event":
         day = F.datediff(F.to_date("ts"), F.lit("1970-01-01").cast("date")).cast("long")
         raw = table(spark, sf_dir, "events", "user_id", "ts", "event_type").select((F.col("user_id") * 100_000 + day).alias("tid"), F.col("event_type").alias("item"))
+    elif name in ("retail1", "retail2"):
+        orders = table(spark, sf_dir, "orders", "o_orderkey").select(F.col("o_orderkey").alias("tid"))
+        raw = synth.retail(orders.where(F.col("tid") % 3 < 2) if name == "retail1" else orders)
     else:
         raise ValueError(f"no basket set {name!r}")
     return distinct_lines(raw)
@@ -85,6 +89,8 @@ def by_layout(baskets: DataFrame, layout: str, lanes: int = 4, tid: str = "tid")
         "set2": F.when(m12 <= 7, 1).when(m12 <= 9, 2).when(m12 == 10, 3).otherwise(4),
         "idle": F.pmod(F.col(tid), F.lit(2)) + 1,
         "idle8": m8 + 1,
+        # Units of four lanes, each with its own copy of the baskets: the last two digits tell the copy.
+        "units": 4 * (F.col(tid) % 100) + F.when(F.floor(F.col(tid) / 100) % 8 <= 3, 1).when(F.floor(F.col(tid) / 100) % 8 <= 5, 2).when(F.floor(F.col(tid) / 100) % 8 == 6, 3).otherwise(4),
         "even": F.pmod(F.col(tid), F.lit(lanes)) + 1,
     }
     return baskets.withColumn("lane", rules[layout].cast("int"))

@@ -11,8 +11,9 @@ from evenmine.functions.durable import small
 def join_step(large: DataFrame, k: int) -> DataFrame:
     """(itemset) of size ``k``: two large sets that differ in their last item alone.
 
-    For k = 2 every pair of large items is a candidate: a theta join. The mining loop
-    never makes that table; only queries about candidates do.
+    For k = 2 every pair of large items is a candidate: a theta join. Neither the mining
+    loop nor the adaptive run makes that table (``weights.pair_slots`` sums it up); only
+    queries about candidates do.
     """
     a = large.select(F.slice("itemset", 1, k - 2).alias("_pa"), F.element_at("itemset", -1).alias("_la"))
     b = large.select(F.slice("itemset", 1, k - 2).alias("_pb"), F.element_at("itemset", -1).alias("_lb"))

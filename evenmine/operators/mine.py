@@ -69,12 +69,12 @@ def choose(found: Mined, k: int, cands: DataFrame, n_cands: int) -> DataFrame:
     return ct.by_extension(found.baskets, k, found.large, cands, sizes | {k: n_cands})
 
 
-def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, strict: bool = False, counter=None, total: int | None = None, pass_two=None) -> Mined:
+def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, strict: bool = False, counter=None, total: int | None = None, pass_two=None, later=None) -> Mined:
     """Mine distinct lines (tid, item). ``counter(baskets, k, cands, large) -> (itemset, support)`` replaces the default from k = 3 on,
-    ``pass_two(mined) -> (itemset, support)`` that of the second pass.
+    ``pass_two(mined) -> (itemset, support)`` that of the second pass, ``later(mined, k, cands, their number)`` those after it.
 
     Pass 2 needs no candidate table, since every pair of large items is a candidate.
-    Each pass stores its large sets; nothing but counts reaches the driver.
+    Each pass stores its large sets; counts, and the ids of up to 5,000 large items, reach the driver.
     """
     lines = keep(lines, "lines")
     names = keep(it.dictionary(lines), "names")
@@ -100,7 +100,7 @@ def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, stri
             if not n_cands:
                 out.passes.append((k, 0, 0))
                 break
-            counted = counter(cut, k, cands, out.large) if counter else choose(out, k, cands, n_cands)
+            counted = later(out, k, cands, n_cands) if later else counter(cut, k, cands, out.large) if counter else choose(out, k, cands, n_cands)
         table = keep(keep_large(counted, bound), f"large{k}")
         n = table.count()
         out.passes.append((k, n_cands, n))

@@ -1,122 +1,212 @@
-"""The adaptive run: pass 2 in chunks, re-planned between them.
-
-A chunk of every lane's baskets is one job under the slot map and share list then in
-force. Its counts are stored under the chunk's number, so a repeated chunk overwrites
-itself; its per-lane sums are the sample. Counts add up whoever owned a slot meanwhile,
-so the large sets never depend on a plan. Only sums by lane and by slot reach the driver.
+"""The adaptive run: every counting pass in intervals, planned anew between them.
+
+An interval is one job. Baskets are expanded in their lane, or in the lane that they are
+delegated to, and there they are moved; itemsets are sent to the lane that owns their slot
+under the map in force, and probed there. What each lane did and how long its threads took
+(:mod:`evenmine.plans.work`) is the sample; the planner (:mod:`evenmine.plans.control`)
+sees nothing else. Counts are stored under the interval's number, so one that is repeated
+overwrites itself. They add up whoever owned a slot meanwhile, so the large sets never
+depend on a plan. Sums by lane and by slot are all that reaches the driver.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from evenmine.functions.durable import keep, scratch
 from evenmine.operators import baskets as bk
-from evenmine.operators import candidates as cd
 from evenmine.operators import count as ct
 from evenmine.operators import mine
 from evenmine.operators import slots as sl
 from evenmine.operators import weights as wt
-from evenmine.plans import control, model, solve
+from evenmine.plans import control, model, solve, work
+
+#: Candidates of size three and more up to which a pass is balanced: their table is sent to every task.
+SENT_CANDIDATES = 200_000
 
 
 @dataclass
 class Log:
-    """What happened: a row per chunk and lane, and one per plan."""
+    """What happened: a row per interval and lane, and one per plan."""
 
     loads: list[tuple] = field(default_factory=list)
     plans: list[tuple] = field(default_factory=list)
 
+    def busy(self, k: int = 2) -> list[float]:
+        """Measured seconds of each lane in pass ``k``."""
+        lanes = sorted({r[2] for r in self.loads})
+        return [sum(r[7] + r[8] for r in self.loads if r[0] == k and r[2] == lane) for lane in lanes]
+
+    def elapsed(self, k: int = 2) -> float:
+        """Measured seconds of pass ``k`` when lanes wait for each other only at its end."""
+        return max(self.busy(k))
 
-def ranges(slot_weight: list[tuple[int, float]], shares: list[float]) -> list[tuple[int, int, int]]:
-    """Consecutive slot ranges (lo, hi, lane) whose weight is in proportion to ``shares``; lanes count from 1."""
-    total, goal = sum(w for _, w in slot_weight), sum(shares)
-    cuts, run, acc, i = [], 0.0, shares[0], 0
-    for slot, w in sorted(slot_weight):
-        while i < len(shares) - 1 and run >= acc / goal * total - 1e-9:
-            cuts.append(slot)
-            i += 1
-            acc += shares[i]
-        run += w
-    cuts += [sl.SLOTS] * (len(shares) - 1 - len(cuts))
-    edges = [0, *cuts, sl.SLOTS]
-    return [(a, b, i + 1) for i, (a, b) in enumerate(zip(edges, edges[1:], strict=False)) if a < b]
-
-
-def pass_two(found: mine.Mined, layout: str, policy: str, lanes: list[tuple[int, float, float]], chunks: int, limit: float, log: Log) -> DataFrame:
-    """(itemset, support) of all pairs of large items, counted chunk by chunk under ``policy``."""
-    spark, n = found.names.sparkSession, len(lanes)
-    rates = [r for _, r, _ in lanes]
-    weights = wt.estimate(cd.join_step(found.large[1], 2), found.large[1], 2)
-    slot_weight = [(r["slot"], float(r["weight"])) for r in wt.by_slot(weights).collect()]
-    total = sum(w for _, w in slot_weight)
-    placed = keep(model.chunked(bk.by_layout(found.baskets, layout, n), chunks), "chunks")
-    size = {(r["tick"], r["lane"]): r["n"] for r in placed.groupBy("tick", "lane").agg(F.count("*").alias("n")).collect()}
-    owners = [(sl.SLOTS * i // n, sl.SLOTS * (i + 1) // n, i + 1) for i in range(n)]
-    shares: dict[tuple[int, int], float] = {}
-    root = scratch(spark, "partial")
-    for tick in range(1, chunks + 1):
-        chunk = placed.where(F.col("tick") == tick)
-        if shares:
-            table = spark.createDataFrame([(g + 1, t + 1, float(v)) for (g, t), v in shares.items()], "giver int, taker int, share double")
-            chunk = solve.route(chunk, table)
+
+@dataclass
+class Options:
+    """How a run is balanced. ``barrier``: all lanes take up a new map at once; else a lane that is behind goes on for one
+    more interval with the old one. ``learn``: weights are corrected by the counts seen so far."""
+
+    policy: str = "cm+tm"
+    limit: float = 0.2
+    schedule: tuple[float, ...] = model.SCHEDULE
+    barrier: bool = True
+    learn: bool = False
+
+
+class Counting:
+    """One pass under way: who owns which slots, who expands whose baskets, and what the intervals have shown."""
+
+    def __init__(self, spark: SparkSession, k: int, slot_weight: list[tuple[int, float]], left: list[float], lanes: list[tuple[int, float, float]], options: Options, log: Log, cands: np.ndarray | None = None):
+        self.spark, self.k, self.options, self.log, self.cands = spark, k, options, log, cands
+        self.n, self.pace = len(lanes), work.rounds(lanes)
+        self.weight_of = dict(slot_weight)
+        self.lane_of = [min(self.n, slot * self.n // sl.SLOTS + 1) for slot in range(sl.SLOTS)]
+        self.old: list[int] | None = None
+        self.late: list[int] = []
+        self.shares: control.Shares = {}
+        self.left, self.whole = list(left), sum(left)
+        self.root = scratch(spark, f"pass{k}")
+        self.seen = np.zeros(sl.SLOTS)
+
+    def _dest(self, source: Column, slot: Column) -> Column:
+        """The lane that owns a slot, as the sending lane has it."""
+        now = F.get(F.array(*map(F.lit, self.lane_of)), slot)
+        if not self.late or self.old is None:
+            return now
+        return F.when(source.isin(self.late), F.get(F.array(*map(F.lit, self.old)), slot)).otherwise(now)
+
+    def job(self, chunk: DataFrame) -> DataFrame:
+        """Rows of an interval's counts and clocks. Delegated baskets alone are moved before they are expanded."""
+        if self.shares:
+            table = self.spark.createDataFrame([(g + 1, t + 1, float(v)) for (g, t), v in self.shares.items()], "giver int, taker int, share double")
+            routed = solve.route(chunk, table)
+            own = routed.where("expand_lane = lane")
+            moved = routed.where("expand_lane != lane").select("expand_lane", "items", F.pmod(F.xxhash64("tid"), F.lit(64)).alias("_s"))
+            rows = own.select("expand_lane", "items").union(moved.repartition("expand_lane", "_s").select("expand_lane", "items"))
         else:
-            chunk = chunk.withColumn("expand_lane", F.col("lane"))
-        counted = ct.expand(chunk, 2, keep=("expand_lane",)).groupBy("expand_lane", "c1", "c2").agg(F.count("*").alias("n"))
-        path = f"{root}/tick={tick}"
-        counted.write.mode("overwrite").parquet(path)
-        done = spark.read.parquet(path)
-        emitted = {r["expand_lane"]: r["n"] for r in done.groupBy("expand_lane").agg(F.sum("n").alias("n")).collect()}
-        dest = sl.owner(sl.slot_of(F.array("c1", "c2")), owners)
-        probes = {r["lane"]: r["n"] for r in done.groupBy(dest.alias("lane")).agg(F.sum("n").alias("n")).collect()}
-        held = {lane: sum(w for s, w in slot_weight if lo <= s < hi) for lo, hi, lane in owners}
-        emit_s = [emitted.get(i + 1, 0) * model.EMIT_S / rates[i] for i in range(n)]
-        probe_s = [probes.get(i + 1, 0) * model.PROBE_S / rates[i] for i in range(n)]
-        for i in range(n):
-            log.loads.append((tick, i + 1, size.get((tick, i + 1), 0), emitted.get(i + 1, 0), probes.get(i + 1, 0), round(emit_s[i], 6), round(probe_s[i], 6), round(held.get(i + 1, 0.0) / total, 6)))
-        if policy == "none" or tick == chunks:
-            continue
-        left = [float(sum(v for (k, lane), v in size.items() if lane == i + 1 and k > tick)) for i in range(n)]
-        read = [float(size.get((tick, i + 1), 0)) for i in range(n)]
-        # What an itemset costs to generate and to probe, per lane, from this chunk; missing ones from the other kind.
-        gen = [emit_s[i] / emitted[i + 1] if emitted.get(i + 1) else None for i in range(n)]
-        prb = [probe_s[i] / probes[i + 1] if probes.get(i + 1) else None for i in range(n)]
-        ratios = sorted(g / p for g, p in zip(gen, prb, strict=True) if g and p)
-        mid = ratios[len(ratios) // 2] if ratios else model.EMIT_S / model.PROBE_S
-        gen = [g if g else (p or model.PROBE_S) * mid for g, p in zip(gen, prb, strict=True)]
-        prb = [p if p else g / mid for g, p in zip(gen, prb, strict=True)]
-        per_basket = sum(emitted.values()) / max(1.0, sum(read))
-        cost = [g * per_basket for g in gen]
-        emit_rest = [cost[i] * left[i] for i in range(n)]
-        per_weight = [prb[i] * per_basket * sum(left) / total for i in range(n)]
-        rest = [emit_rest[i] + per_weight[i] * held.get(i + 1, 0.0) for i in range(n)]
-        mean = sum(rest) / n
-        skew = (max(rest) - min(rest)) / mean if mean else 0.0
-        if skew <= limit:
-            continue
-        reason, after, shares = "", rest, {}
-        if "cm" in policy:
-            goal, feasible = control.level_weights(emit_rest, per_weight, total)
-            owners = ranges(slot_weight, [max(0.0, g) for g in goal])
-            after = [emit_rest[i] + per_weight[i] * goal[i] for i in range(n)]
-            reason = "candidates" if feasible else "candidates, not enough"
-        if "tm" in policy and (max(after) - min(after)) / (sum(after) / n) > limit / 4:
-            shares = control.climb_shares(after, cost, left)
-            reason = (reason + " and baskets").removeprefix(" and ")
-        log.plans.append((tick, round(skew, 6), reason))
-    every = spark.read.option("basePath", root).parquet(*[f"{root}/tick={t}" for t in range(1, chunks + 1)])
-    return ct.packed(every.groupBy("c1", "c2").agg(F.sum("n").alias("support")), 2, "support")
-
-
-def run(lines: DataFrame, min_support: str, layout: str, policy: str = "cm+tm", lanes=None, chunks: int = 4, limit: float = 0.2, max_k: int | None = None) -> tuple[mine.Mined, Log]:
-    """Mine ``lines`` with pass 2 balanced by ``policy``: none, cm, tm or cm+tm."""
-    log, lanes = Log(), lanes or model.LANES_T1
-    found = mine.levelwise(lines, min_support, max_k, pass_two=lambda m: pass_two(m, layout, policy, lanes, chunks, limit, log))
+            rows = chunk.select(F.col("lane").alias("expand_lane"), "items")
+        sent = work.expanded(rows, self.k, self.pace, self.cands)
+        return work.probed(work.dealt(sent, self.k, self._dest), self.k, self.pace)
+
+    def step(self, chunk: DataFrame, tick: int, read: dict[int, int] | None = None) -> None:
+        """Count one interval, take its sample, and plan if need be. ``read``: its baskets by lane, where they are known."""
+        path = f"{self.root}/tick={tick}"
+        self.job(chunk).write.mode("overwrite").parquet(path)
+        done = self.spark.read.parquet(path)
+        taken = {(r["kind"], r["lane"]): r for r in done.where("kind > 0").groupBy("kind", "lane").agg(F.sum("n").alias("n"), F.sum("work").alias("work"), F.sum("secs").alias("secs")).collect()}
+        if read is None:
+            read = {r["lane"]: r["n"] for r in chunk.groupBy("lane").agg(F.count("*").alias("n")).collect()}
+        value = lambda kind, what: [float(taken[kind, i + 1][what]) if (kind, i + 1) in taken else 0.0 for i in range(self.n)]
+        baskets = [float(read.get(i + 1, 0)) for i in range(self.n)]
+        self.left = [max(0.0, x - b) for x, b in zip(self.left, baskets, strict=True)]
+        weight = self.held()
+        total = sum(weight) or 1.0
+        gen_s, probe_s, expanded = value(1, "secs"), value(2, "secs"), value(1, "n")
+        for i in range(self.n):
+            self.log.loads.append((self.k, tick, i + 1, int(baskets[i]), int(expanded[i]), int(value(1, "work")[i]), int(value(2, "work")[i]), gen_s[i], probe_s[i], weight[i] / total))
+        self.old, self.late = None, []
+        if self.options.policy == "none" or not sum(self.left):
+            return
+        if self.options.learn:
+            self._learn(done)
+            weight = self.held()
+        probe, emit = control.coefficients(expanded, gen_s, probe_s, weight, sum(baskets))
+        per_weight = [p * sum(self.left) for p in probe]
+        plan = control.decide(self.options.policy, emit, per_weight, self.left, weight, self.shares, self.options.limit)
+        if plan is None:
+            return
+        before = list(self.lane_of)
+        slots = self._reassign(plan.weight, weight)
+        self.shares = plan.shares
+        if not self.options.barrier:
+            mean = sum(plan.before) / self.n
+            self.old, self.late = before, [i + 1 for i in range(self.n) if plan.before[i] > mean]
+        self.log.plans.append((self.k, tick, plan.skew, plan.reason, slots, sum(plan.shares.values())))
+
+    def held(self) -> list[float]:
+        out = [0.0] * self.n
+        for slot, w in self.weight_of.items():
+            out[self.lane_of[slot] - 1] += w
+        return out
+
+    def _reassign(self, goal: list[float], weight: list[float]) -> int:
+        """Move no more slots than the new weights ask for; how many moved."""
+        if goal == weight:
+            return 0
+        units = self.spark.createDataFrame([(s, self.lane_of[s], float(w)) for s, w in sorted(self.weight_of.items())], "slot int, lane int, weight double")
+        targets = self.spark.createDataFrame([(i + 1, float(g)) for i, g in enumerate(goal)], "lane int, target double")
+        moves = solve.reassign(units, targets, ["slot"]).collect()
+        for r in moves:
+            self.lane_of[r["slot"]] = r["to_lane"]
+        return len(moves)
+
+    def _learn(self, done: DataFrame) -> None:
+        """Weights of what is still to come, from what each slot has received so far and its estimate."""
+        slot = sl.slot_of(F.array(*[f"c{i}" for i in range(1, self.k + 1)]))
+        for r in done.where("kind = 0").groupBy(slot.alias("slot")).agg(F.sum("n").alias("n")).collect():
+            self.seen[r["slot"]] += r["n"]
+        part = 1 - sum(self.left) / self.whole
+        scale = self.seen.sum() / max(1e-9, sum(self.weight_of.values()))
+        # A slot that has been seen often is trusted more than its estimate.
+        self.weight_of = {s: part * float(self.seen[s]) + (1 - part) * scale * w for s, w in self.weight_of.items()}
+
+    def result(self, bound: int) -> DataFrame:
+        """(itemset, support) of the large sets: partial counts of old and new owners meet here."""
+        keys = [f"c{i}" for i in range(1, self.k + 1)]
+        every = self.spark.read.option("basePath", self.root).parquet(f"{self.root}/*")
+        counted = every.where("kind = 0").groupBy(*keys).agg(F.sum("n").alias("support")).where(F.col("support") >= bound)
+        return ct.packed(counted, self.k, "support")
+
+
+def count_pass(found: mine.Mined, k: int, slot_weight: list[tuple[int, float]], placed: DataFrame, size: dict, lanes, options: Options, log: Log, cands: np.ndarray | None = None) -> DataFrame:
+    """(itemset, support) of pass ``k``, counted interval by interval."""
+    left = [float(sum(v for (_, lane), v in size.items() if lane == i + 1)) for i in range(len(lanes))]
+    now = Counting(found.names.sparkSession, k, slot_weight, left, lanes, options, log, cands)
+    ticks = sorted({t for t, _ in size})
+    # Later passes count few candidates, so they are checked once.
+    half = len(ticks) // 2 + 1
+    for part in [[t] for t in ticks] if k == 2 else [ticks[:half], ticks[half:]]:
+        if part:
+            read = {i + 1: sum(size.get((t, i + 1), 0) for t in part) for i in range(len(lanes))}
+            now.step(placed.where(F.col("tick").isin(part)), part[-1], read)
+    return now.result(found.bound)
+
+
+def run(lines: DataFrame, min_support: str, layout: str, policy: str = "cm+tm", lanes=None, limit: float = 0.2, max_k: int | None = None, **more) -> tuple[mine.Mined, Log]:
+    """Mine ``lines`` with every pass balanced by ``policy``: none, cm, tm, cm+tm or pairwise. ``more``: other fields of ``Options``."""
+    log, lanes, options = Log(), lanes or model.LANES_T1, Options(policy, limit, **more)
+    placed: list = []
+
+    def chunks(found: mine.Mined) -> tuple[DataFrame, dict]:
+        """Baskets by lane and interval, stored so that an interval reads its own files alone."""
+        if not placed:
+            path = scratch(found.names.sparkSession, "chunks")
+            model.chunked(bk.by_layout(found.baskets, layout, len(lanes)), options.schedule).write.partitionBy("tick").parquet(path)
+            table = found.names.sparkSession.read.parquet(path)
+            placed.extend([table, {(r["tick"], r["lane"]): r["n"] for r in table.groupBy("tick", "lane").agg(F.count("*").alias("n")).collect()}])
+        return placed[0], placed[1]
+
+    def second(found: mine.Mined) -> DataFrame:
+        weights = wt.pair_slots(found.large[1], found.passes[0][2])
+        by_slot = [(r["slot"], float(r["weight"])) for r in weights.collect()]
+        return count_pass(found, 2, by_slot, *chunks(found), lanes, options, log)
+
+    def later(found: mine.Mined, k: int, cands: DataFrame, n: int) -> DataFrame:
+        if n > SENT_CANDIDATES:
+            return mine.choose(found, k, cands, n)
+        table = np.array([r[0] for r in cands.select("itemset").collect()], np.int64).reshape(-1, k)
+        weights = wt.by_slot(keep(wt.estimate(cands, found.large[k - 1], k), "weights"))
+        by_slot = [(r["slot"], float(r["weight"])) for r in weights.collect()]
+        return count_pass(found, k, by_slot, *chunks(found), lanes, options, log, table)
+
+    found = mine.levelwise(lines, min_support, max_k, pass_two=second, later=later)
     return found, log
 
 
-def load_table(spark, log: Log) -> DataFrame:
-    return spark.createDataFrame(log.loads, "tick int, lane int, baskets bigint, emitted bigint, probes bigint, gen_s double, probe_s double, weight_share double")
+def load_table(spark: SparkSession, log: Log) -> DataFrame:
+    return spark.createDataFrame(log.loads, "k int, tick int, lane int, baskets bigint, expanded bigint, emitted bigint, probes bigint, gen_s double, probe_s double, weight_share double")

@@ -7,10 +7,12 @@ expand and what a unit of candidate weight costs per basket read anywhere.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from evenmine.operators import count as ct
+from evenmine.operators import slots as sl
+from evenmine.plans import control
 
 #: Modelled seconds of generating and of probing one itemset at rate 1.
 EMIT_S, PROBE_S = 1.0e-4, 1.6e-4
@@ -24,10 +26,21 @@ def lanes_t1(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(LANES_T1, "lane int, cpu_rate double, disk_mb_s double")
 
 
-def chunked(baskets: DataFrame, chunks: int = 8) -> DataFrame:
-    """``baskets`` (with lane) in the order of a hash of their id, cut into ``chunks`` per lane."""
-    h = F.pmod(F.col("tid") + 12345, F.lit(2147483647))
-    return baskets.withColumn("tick", F.ntile(chunks).over(Window.partitionBy("lane").orderBy(h, "tid")))
+#: When a pass is checked, as shares of its baskets read: early at first, since fast lanes soon run dry, later in equal steps.
+SCHEDULE = (0.1, 0.25, 0.5, 0.75, 1.0)
+
+
+def chunked(baskets: DataFrame, schedule: int | tuple[float, ...] = 8) -> DataFrame:
+    """``baskets`` with ``tick``: the interval in which each is read, by thresholds on a hash of its id, so nothing is sorted or moved.
+
+    The hash is another one than that of ``solve.route``, so shares hold in every interval.
+    """
+    ends = schedule if isinstance(schedule, tuple) else tuple((i + 1) / schedule for i in range(schedule))
+    h = sl.portable_hash(F.array(F.col("tid") % 999_983, F.lit(77).cast("long"), F.col("tid") % 1_000_003))
+    tick = F.lit(1)
+    for e in ends[:-1]:
+        tick = tick + (h >= int(e * sl.MODULUS)).cast("int")
+    return baskets.withColumn("tick", tick)
 
 
 def samples(baskets: DataFrame, slot_map: list[tuple[int, int, int]], lanes: DataFrame, k: int = 2) -> DataFrame:
@@ -36,8 +49,6 @@ def samples(baskets: DataFrame, slot_map: list[tuple[int, int, int]], lanes: Dat
     emitted = size * (size - 1) / 2 if k == 2 else None
     own = baskets.groupBy("tick", "lane").agg(F.count("*").alias("baskets"), F.sum(emitted).cast("long").alias("emitted"))
     routed = ct.expand(baskets, k, keep=("tick", "lane"))
-    from evenmine.operators import slots as sl
-
     dest = sl.owner(sl.slot_of(F.array(*[f"c{i}" for i in range(1, k + 1)])), slot_map)
     got = routed.groupBy("tick", dest.alias("lane")).agg(F.count("*").alias("probes"))
     both = own.join(got, ["tick", "lane"], "full").na.fill(0, ["baskets", "emitted", "probes"]).join(F.broadcast(lanes), "lane")
@@ -49,37 +60,38 @@ def samples(baskets: DataFrame, slot_map: list[tuple[int, int, int]], lanes: Dat
 def fit(taken: DataFrame, weights: DataFrame, include_io: DataFrame | None = None) -> DataFrame:
     """(lane, c_probe, c_emit) from samples (lane, baskets, gen_s, probe_s) summed over an interval, and lane weights (lane, cv).
 
-    A lane without baskets or without weight has no own coefficient; it is filled from
-    its other one by the median ratio of the lanes that have both.
+    One row a lane reaches the driver, where the planner fits.
     """
-    every = Window.partitionBy()
-    gen = F.col("gen_s")
     base = taken.groupBy("lane").agg(F.sum("baskets").alias("baskets"), F.sum("gen_s").alias("gen_s"), F.sum("probe_s").alias("probe_s")).join(weights, "lane")
     if include_io is not None:
-        base = base.join(include_io.select("lane", "disk_mb_s"), "lane")
-        gen = gen + F.col("baskets") * BASKET_BYTES / (F.col("disk_mb_s") * 1e6)
-    raw = base.select(
-        "lane",
-        F.when((F.col("cv") > 0) & (F.sum("baskets").over(every) > 0), F.col("probe_s") / (F.col("cv") * F.sum("baskets").over(every))).alias("p"),
-        F.when(F.col("baskets") > 0, gen / F.col("baskets")).alias("e"),
-    )
-    ratio = F.median(F.col("e") / F.col("p")).over(every)
-    mid_p, mid_e = F.median("p").over(every), F.median("e").over(every)
-    return raw.select("lane", F.coalesce("p", F.col("e") / ratio, mid_p).alias("c_probe"), F.coalesce("e", F.col("p") * ratio, mid_e).alias("c_emit"))
+        read_s = F.col("baskets") * BASKET_BYTES / (F.col("disk_mb_s") * 1e6)
+        base = base.join(include_io.select("lane", "disk_mb_s"), "lane").withColumn("gen_s", F.col("gen_s") + read_s)
+    rows = sorted(base.select("lane", "baskets", "gen_s", "probe_s", "cv").collect())
+    lane, n, gen, probe, cv = ([r[i] for r in rows] for i in range(5))
+    p, e = control.coefficients(list(map(float, n)), gen, probe, list(map(float, cv)), float(sum(n)))
+    return taken.sparkSession.createDataFrame(list(zip(lane, p, e, strict=True)), "lane int, c_probe double, c_emit double")
 
 
-def rest(coefficients: DataFrame, remaining: DataFrame, weights: DataFrame) -> DataFrame:
-    """(lane, rest_emit_s, per_weight, cv, rest_s): ``remaining`` has the baskets each lane has not read yet."""
-    total = F.sum("baskets").over(Window.partitionBy())
+def rest(coefficients: DataFrame, remaining: DataFrame, weights: DataFrame, shares: DataFrame | None = None) -> DataFrame:
+    """(lane, baskets, c_emit, rest_emit_s, per_weight, cv, rest_s): ``remaining`` has the baskets each lane has not read yet,
+    ``shares`` (giver, taker, share) what is delegated of them. One row a lane reaches the driver."""
     joined = coefficients.join(weights, "lane").join(remaining, "lane", "left").na.fill(0, ["baskets"])
-    with_rest = joined.withColumn("rest_emit_s", F.col("c_emit") * F.col("baskets")).withColumn("per_weight", F.col("c_probe") * total)
-    return with_rest.select("lane", "baskets", "c_emit", "rest_emit_s", "per_weight", "cv", (F.col("rest_emit_s") + F.col("per_weight") * F.col("cv")).alias("rest_s"))
+    rows = sorted(joined.select("lane", "baskets", "c_emit", "c_probe", "cv").collect())
+    lane, left, emit, probe, cv = ([r[i] for r in rows] for i in range(5))
+    place = {x: i for i, x in enumerate(lane)}
+    given = {(place[r["giver"]], place[r["taker"]]): r["share"] for r in shares.collect()} if shares is not None else {}
+    per = [p * float(sum(left)) for p in probe]
+    weight = list(map(float, cv))
+    time = control.remaining(emit, per, list(map(float, left)), weight, given)
+    emit_s = control.remaining(emit, per, list(map(float, left)), [0.0] * len(lane), given)
+    out = list(zip(lane, left, emit, emit_s, per, weight, time, strict=True))
+    return coefficients.sparkSession.createDataFrame(out, "lane int, baskets bigint, c_emit double, rest_emit_s double, per_weight double, cv double, rest_s double")
 
 
 def skew(rested: DataFrame, limit: float = 0.2) -> DataFrame:
-    """(skew, exceeds): spread of remaining times over their mean; nothing left is no skew."""
-    s = F.when(F.avg("rest_s") > 0, (F.max("rest_s") - F.min("rest_s")) / F.avg("rest_s")).otherwise(0.0)
-    return rested.agg(s.alias("skew")).withColumn("exceeds", F.col("skew") > limit)
+    """(skew, exceeds): spread of remaining times over their mean."""
+    found = control.skew([float(r[0]) for r in rested.select("rest_s").collect()])
+    return rested.sparkSession.createDataFrame([(found, found > limit)], "skew double, exceeds boolean")
 
 
 def timed(baskets: DataFrame) -> DataFrame:

@@ -1,7 +1,7 @@
 """Planning: candidate weights that level the remaining times, slot moves, delegated baskets.
 
-Everything here works on one row per lane or per slot. The window forms are the ones
-that queries show; their driver-side twins are in :mod:`evenmine.plans.control`.
+Everything here works on one row per lane or per slot. What is solved for lanes is solved
+by :mod:`evenmine.plans.control`; moves of slots or itemsets are laid out by windows.
 """
 
 from __future__ import annotations
@@ -10,37 +10,19 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from evenmine.operators import slots as sl
+from evenmine.plans import control
+
 
 def _every():
     """All rows; lanes are few."""
     return Window.partitionBy()
 
 
-def levels(rested: DataFrame) -> DataFrame:
-    """``rested`` with ``level_all``, the common time if no weight had to be zero, and ``level``, the one with negative weights taken out.
-
-    With S the emit time and a the time per unit of weight, lanes sorted by S give
-    T = (C + sum S/a) / sum 1/a over a prefix; the active lanes are the longest prefix
-    whose T exceeds its last S.
-    """
-    so_far = Window.partitionBy().orderBy("rest_emit_s", "lane").rowsBetween(Window.unboundedPreceding, 0)
-    s, a, c = F.col("rest_emit_s"), F.col("per_weight"), F.sum("cv").over(_every())
-    t = (c + F.sum(s / a).over(so_far)) / F.sum(1 / a).over(so_far)
-    out = rested.withColumn("_t", t).withColumn("level_all", (c + F.sum(s / a).over(_every())) / F.sum(1 / a).over(_every()))
-    return out.withColumn("level", F.max_by("_t", F.when(F.col("_t") > s, F.struct("rest_emit_s", "lane"))).over(_every())).drop("_t")
-
-
 def solve_weights(rested: DataFrame, clamp: str = "refit") -> DataFrame:
     """(lane, target, feasible): lane weights of equal remaining time under a fixed sum; ``feasible`` if none had to be clamped."""
-    x = levels(rested)
-    raw = (F.col("level_all") - F.col("rest_emit_s")) / F.col("per_weight")
-    zeroed = F.greatest(F.lit(0.0), raw)
-    target = {
-        "refit": F.greatest(F.lit(0.0), (F.col("level") - F.col("rest_emit_s")) / F.col("per_weight")),
-        "zero_only": zeroed,
-        "zero_rescale": zeroed * F.sum("cv").over(_every()) / F.sum(zeroed).over(_every()),
-    }[clamp]
-    return x.select("lane", target.alias("target"), (F.max("rest_emit_s").over(_every()) <= F.col("level_all")).alias("feasible"))
+    rows = sorted(rested.select("lane", "rest_emit_s", "per_weight", "cv").collect())
+    target, feasible = control.level_weights([float(r[1]) for r in rows], [float(r[2]) for r in rows], sum(float(r[3]) for r in rows), clamp)
+    return rested.sparkSession.createDataFrame([(r[0], t, feasible) for r, t in zip(rows, target, strict=True)], "lane int, target double, feasible boolean")
 
 
 def reassign(units: DataFrame, targets: DataFrame, order: list[str]) -> DataFrame:

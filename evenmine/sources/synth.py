@@ -36,6 +36,38 @@ def lines(spark: SparkSession, baskets: int, items: int = ITEMS, size: int = SIZ
     return kept.select("tid", F.lpad(item.cast("string"), 5, "0").alias("item")).distinct()
 
 
+#: The experiments' data in a form that any SQL engine reproduces: items, scale of their falling popularity, least size and
+#: spread of a basket (mean 20), percents of baskets that hold a pattern, patterns of two among them (three to a triangle).
+RETAIL_ITEMS, RETAIL_SCALE, RETAIL_LEAST, RETAIL_SPREAD, RETAIL_PATTERNS, RETAIL_PAIRS = 5000, 1000, 15, 11, 46, 42
+
+
+def _word(text: Column) -> Column:
+    """32 random bits of a text, as a number."""
+    return F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("long")
+
+
+def retail(tids: DataFrame) -> DataFrame:
+    """Lines (tid, item), not yet distinct, of baskets of about 20 of 5000 items for the given ids.
+
+    Popularity falls exponentially, so that some thousand items pass 0.7 %, and by chance
+    alone no pair does. One basket in a hundred holds a given pattern. The patterns of two
+    make triangles, whose third sides make candidates of three that are not large; the
+    patterns of three are large.
+    """
+    tid = F.col("tid").cast("string")
+    size = RETAIL_LEAST + _word(F.concat(tid, F.lit(":n"))) % RETAIL_SPREAD
+    draws = tids.select("tid", F.explode(F.sequence(F.lit(1).cast("long"), size)).alias("j"))
+    u = (_word(F.concat(tid, F.lit(":"), F.col("j").cast("string"))) + 0.5) / 4294967296.0
+    chance = draws.select("tid", (F.floor(-RETAIL_SCALE * F.log(u)).cast("long") % RETAIL_ITEMS).alias("i"))
+    p = F.col("p")
+    base, side = F.floor(p / 3).cast("long") * 20, p % 3
+    pair = F.array(base + side * 5 + 1, base + (side + 1) % 3 * 5 + 1)
+    start = 500 + 20 * (p - RETAIL_PAIRS)
+    picked = tids.select("tid", (_word(F.concat(tid, F.lit(":p"))) % 100).alias("p")).where(p < RETAIL_PATTERNS)
+    planted = picked.select("tid", F.explode(F.when(p < RETAIL_PAIRS, pair).otherwise(F.array(start + 1, start + 6, start + 11))).alias("i"))
+    return chance.union(planted).select("tid", F.lpad(F.col("i").cast("string"), 4, "0").alias("item"))
+
+
 class BasketSource(DataSource):
     """``spark.read.format("evenmine_baskets")``: rows (tid, item) of a simple generator, by partitions of ids."""
 

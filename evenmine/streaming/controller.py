@@ -7,43 +7,41 @@ from pyspark.sql import functions as F
 
 from evenmine.functions.durable import scratch
 from evenmine.operators import baskets as bk
-from evenmine.operators import count as ct
 from evenmine.operators import items as it
 from evenmine.operators import mine
-from evenmine.operators import slots as sl
+from evenmine.operators import weights as wt
 from evenmine.plans import adaptive, model
 
 
-def counted(spark: SparkSession, baskets: DataFrame, chunks: int = 4, stop_after: int | None = None) -> tuple[DataFrame, list[tuple]]:
-    """Pair counts of baskets that arrive in chunks, and (batch, lane, probes, map version) of every batch.
+#: Files in which a chunk arrives.
+FILES = 4
 
-    A batch's partial counts go to a folder of its number, overwritten if the batch is
-    repeated, so a restart from the checkpoint counts nothing twice. Between batches the
-    slot map is cut anew by the probes seen so far.
+
+def counted(spark: SparkSession, baskets: DataFrame, bound: int, slot_weight: DataFrame, chunks: int = 4, stop_after: int | None = None) -> tuple[DataFrame, adaptive.Log]:
+    """Large pairs of baskets that arrive in chunks, and the log of every micro-batch.
+
+    A micro-batch is one step of the adaptive run: its counts go to a folder of its number,
+    overwritten if the batch is repeated, so a restart from the checkpoint counts nothing
+    twice, and between batches its measured samples decide whether the map changes.
     """
     root = scratch(spark, "controller")
     placed = model.chunked(bk.by_layout(baskets, "set1"), chunks)
+    placed.write.partitionBy("tick").parquet(f"{root}/chunks")
+    chunked = spark.read.parquet(f"{root}/chunks")
     for tick in range(1, chunks + 1):
-        placed.where(F.col("tick") == tick).drop("tick").coalesce(1).write.mode("append").parquet(f"{root}/in")
+        chunked.where(F.col("tick") == tick).drop("tick").repartition(FILES).write.mode("append").parquet(f"{root}/in")
     schema = spark.read.parquet(f"{root}/in").schema
-    lanes = [r for _, r, _ in model.LANES_T1]
-    state: dict = {"owners": [(sl.SLOTS * i // 4, sl.SLOTS * (i + 1) // 4, i + 1) for i in range(4)], "version": 0, "log": []}
+    size = {r["lane"]: r["n"] for r in chunked.groupBy("lane").agg(F.count("*").alias("n")).collect()}
+    log = adaptive.Log()
+    weights = [(r["slot"], float(r["weight"])) for r in slot_weight.collect()]
+    now = adaptive.Counting(spark, 2, weights, [float(size.get(i, 0)) for i in range(1, 5)], model.LANES_T1, adaptive.Options("cm"), log)
 
     def one(batch: DataFrame, number: int) -> None:
-        path = f"{root}/out/batch={number}"
-        pairs = ct.expand(batch, 2).groupBy("c1", "c2").agg(F.count("*").alias("n"))
-        pairs.write.mode("overwrite").parquet(path)
-        by_slot = spark.read.parquet(path).groupBy(sl.slot_of(F.array("c1", "c2")).alias("slot")).agg(F.sum("n").alias("n"))
-        seen = [(r["slot"], float(r["n"])) for r in by_slot.collect()]
-        load = {lane: sum(n for s, n in seen if lo <= s < hi) for lo, hi, lane in state["owners"]}
-        state["log"] += [(number, lane, int(n), state["version"]) for lane, n in sorted(load.items())]
-        times = [load.get(i + 1, 0.0) / lanes[i] for i in range(4)]
-        if sum(times) and (max(times) - min(times)) / (sum(times) / 4) > 0.2:
-            state["owners"] = adaptive.ranges(seen, lanes)
-            state["version"] += 1
+        # Planning follows a batch that is done; one that is repeated finds the map of its first try.
+        now.step(batch, number)
 
     def start(batches: int | None) -> None:
-        stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{root}/in")
+        stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", FILES).parquet(f"{root}/in")
         writer = stream.writeStream.foreachBatch(one).option("checkpointLocation", f"{root}/log")
         if batches is None:
             writer.trigger(availableNow=True).start().awaitTermination()
@@ -56,11 +54,11 @@ def counted(spark: SparkSession, baskets: DataFrame, chunks: int = 4, stop_after
     if stop_after:
         start(stop_after)
     start(None)
-    done = spark.read.option("basePath", f"{root}/out").parquet(f"{root}/out")
-    return ct.packed(done.groupBy("c1", "c2").agg(F.sum("n").alias("support")), 2, "support"), state["log"]
+    return now.result(bound), log
 
 
 def large_pairs(spark: SparkSession, sf_dir: str, name: str = "cust_brand", support: str = "0.5", stop_after: int | None = None) -> DataFrame:
     found = mine.levelwise(bk.lines_of(spark, sf_dir, name), support, 1)
-    pairs, _ = counted(spark, found.baskets, stop_after=stop_after)
-    return it.with_labels(mine.keep_large(pairs, found.bound), found.names).select(F.lit(2).alias("k"), "label", "support")
+    weights = wt.pair_slots(found.large[1], found.passes[0][2])
+    pairs, _ = counted(spark, found.baskets, found.bound, weights, stop_after=stop_after)
+    return it.with_labels(pairs, found.names).select(F.lit(2).alias("k"), "label", "support")

@@ -16,7 +16,7 @@ from evenmine.operators import slots as sl
 from evenmine.operators import weights as wt
 from evenmine.plans import control, model, solve
 from evenmine.workloads.mining import BASE, HALF, mined_of
-from evenmine.workloads.registry import candidate_sql, mined, query, slot_sql
+from evenmine.workloads.registry import candidate_sql, mined, query, slot_sql, tick_sql
 from evenmine.workloads.schemes import LAYOUT_SQL, MAP4
 
 SLOT = slot_sql(["x.id", "y.id"])
@@ -32,7 +32,7 @@ cw AS (SELECT i1 || '|' || i2 AS label, x.id AS ix, y.id AS iy, w, {SLOT} AS slo
 sw AS (SELECT slot, slot * 4 // 4096 + 1 AS lane, count(*) AS candidates, sum(w)::BIGINT AS weight FROM cw GROUP BY slot),
 lw AS (SELECT lane, sum(candidates)::BIGINT AS candidates, sum(weight)::BIGINT AS cv FROM sw GROUP BY lane),
 bl AS (SELECT tid, {place} AS lane, count(*) AS t FROM r GROUP BY tid),
-bc AS (SELECT *, ntile(8) OVER (PARTITION BY lane ORDER BY (tid + 12345) % 2147483647, tid) AS tick FROM bl),
+bc AS (SELECT *, {tick_sql()} AS tick FROM bl),
 pr AS (SELECT bc.tick, bc.lane AS src, ({SLOT}) AS slot FROM r p JOIN r q ON p.tid = q.tid AND p.item < q.item JOIN ids x ON x.item = p.item JOIN ids y ON y.item = q.item JOIN bc ON bc.tid = p.tid),
 se AS (SELECT tick, lane, count(*) AS baskets, sum(t * (t - 1) // 2)::BIGINT AS emitted FROM bc GROUP BY 1, 2),
 sp AS (SELECT tick, slot * 4 // 4096 + 1 AS lane, count(*) AS probes FROM pr GROUP BY 1, 2),
@@ -66,9 +66,9 @@ class Setting:
         first = self.samples.where("tick = 1")
         return model.fit(first, self.lane_weight, self.lanes if include_io else None)
 
-    def rest(self) -> DataFrame:
+    def rest(self, shares: DataFrame | None = None) -> DataFrame:
         left = self.samples.where("tick > 1").groupBy("lane").agg(F.sum("baskets").alias("baskets"))
-        return model.rest(self.coefficients(), left, self.lane_weight)
+        return model.rest(self.coefficients(), left, self.lane_weight, shares)
 
 
 def setting(spark, sf_dir: str, layout: str = "set1") -> Setting:
@@ -249,6 +249,13 @@ def _shares(spark):
     return spark.createDataFrame(SHARES, "giver int, taker int, share double")
 
 
+@query("m19_rest_shares", f"{chain('set2')}, {SHARES_SQL}, ex AS (SELECT lane, baskets - coalesce((SELECT sum(share) FROM sh WHERE giver = lane), 0) * baskets + coalesce((SELECT sum(share * q.baskets) FROM sh JOIN rem q ON q.lane = giver WHERE taker = z.lane), 0) AS n FROM z) "
+       "SELECT z.lane::INTEGER AS lane, round(c_emit * n, 6) AS rest_emit_s, round(c_emit * n + a * cv, 6) AS rest_s FROM z JOIN ex ON z.lane = ex.lane")
+def m19_rest_shares(spark, sf_dir):
+    """Remaining times while baskets are delegated: a lane expands what it keeps and what it is sent."""
+    return setting(spark, sf_dir, "set2").rest(_shares(spark)).select("lane", F.round("rest_emit_s", 6).alias("rest_emit_s"), F.round("rest_s", 6).alias("rest_s"))
+
+
 @query("m24_delegated", f"{chain('set2')}, {SHARES_SQL}, a AS (SELECT giver, taker, share * baskets AS x FROM sh JOIN rem ON rem.lane = giver) SELECT taker::INTEGER AS lane, giver::INTEGER AS other, round(x, 6) AS delegated FROM a UNION ALL SELECT giver, taker, round(-x, 6) FROM a")
 def m24_delegated(spark, sf_dir):
     return solve.delegated(_shares(spark), setting(spark, sf_dir, "set2").rest()).select("lane", "other", F.round("delegated", 6).alias("delegated"))
@@ -303,14 +310,14 @@ _DECIDE = "SELECT '{n}' AS layout, round((SELECT (max(rest_s) - min(rest_s)) / a
 @query("m27_decide", " UNION ALL ".join(f"SELECT * FROM ({chain(n)} {_DECIDE.format(n=n)})" for n in ("set1", "set2")))
 def m27_decide(spark, sf_dir):
     """Candidates first; baskets only for what candidates cannot level."""
-    out = None
+    out = []
     for name in ("set1", "set2"):
-        r = setting(spark, sf_dir, name).rest()
-        verdict = solve.solve_weights(r).agg(F.bool_and("feasible").alias("feasible"))
-        plan = F.when(F.col("skew") <= 0.2, "level").when(F.col("feasible"), "candidates").otherwise("candidates and baskets")
-        row = model.skew(r).join(verdict).select(F.lit(name).alias("layout"), F.round("skew", 6).alias("skew"), plan.alias("plan"))
-        out = row if out is None else out.union(row)
-    return out
+        rows = sorted(setting(spark, sf_dir, name).rest().select("lane", "baskets", "c_emit", "per_weight", "cv").collect())
+        left, emit, per, weight = ([float(r[i]) for r in rows] for i in range(1, 5))
+        plan = control.decide("cm+tm", emit, per, left, weight, {})
+        named = {"candidates": "candidates", "all candidates and baskets": "candidates and baskets"}
+        out.append((name, round(plan.skew, 6), named[plan.reason]) if plan else (name, round(control.skew(control.remaining(emit, per, left, weight, {})), 6), "level"))
+    return spark.createDataFrame(out, "layout string, skew double, plan string")
 
 
 VERSIONS = [(1, 1, 0), (2, 1, 0), (3, 1, 0), (4, 1, 0), (4, 3, 1), (1, 4, 1), (2, 4, 1), (3, 5, 1), (4, 6, 2)]

@@ -195,6 +195,16 @@ def c13_estimate_error(spark, sf_dir):
     return weights.error(weights.estimate(cands, m.large[2], 3), ct.by_extension(m.baskets, 3, m.large))
 
 
+@query("c13_rank_correlation", f"{mined(BASE, HALF, 3)}, {candidate_sql(3)}, s AS (SELECT i1, i2, i3, count(*) AS n FROM g3 GROUP BY 1, 2, 3), "
+       "v AS (SELECT w, coalesce(n, 0) AS n FROM c3 LEFT JOIN s USING (i1, i2, i3)), x AS (SELECT rank() OVER (ORDER BY w) + (count(*) OVER (PARTITION BY w) - 1) / 2.0 AS a, rank() OVER (ORDER BY n) + (count(*) OVER (PARTITION BY n) - 1) / 2.0 AS b FROM v) "
+       "SELECT round(corr(a, b), 6) AS rank_correlation FROM x")
+def c13_rank_correlation(spark, sf_dir):
+    """How well the estimate orders the candidates."""
+    m = mined_of(spark, sf_dir, max_k=2)
+    cands = cd.generate(m.large[2], 3)
+    return weights.rank_correlation(weights.estimate(cands, m.large[2], 3), ct.by_extension(m.baskets, 3, m.large))
+
+
 def _error_row(name: str, support: str, k: int) -> str:
     keys = ", ".join(f"i{i}" for i in range(1, k + 1))
     return f"SELECT {k}::INTEGER AS k, count(*) AS cands, sum(w)::BIGINT AS est, sum(coalesce(n, 0))::BIGINT AS seen, sum(CASE WHEN w < coalesce(n, 0) THEN 1 ELSE 0 END)::BIGINT AS violations, round(avg((w - coalesce(n, 0))::DOUBLE), 6) AS mean_excess FROM c{k} LEFT JOIN (SELECT {keys}, count(*) AS n FROM g{k} GROUP BY {keys}) USING ({keys})"

@@ -35,6 +35,29 @@ LINES = {
     "userday_event": "SELECT DISTINCT user_id * 100000 + date_diff('day', DATE '1970-01-01', ts::DATE) AS tid, event_type AS item FROM events",
 }
 
+_W = "('0x' || substr(md5({}), 1, 8))::BIGINT"
+
+
+def _retail(where: str) -> str:
+    """The experiments' baskets: items of falling popularity, and planted patterns."""
+    n, u, p = (_W.format(f"tid || ':{x}'") for x in ("n", "' || j || '", "p"))
+    return f"""SELECT DISTINCT tid, lpad(i::VARCHAR, 4, '0') AS item FROM (
+  WITH t AS (SELECT o_orderkey AS tid FROM orders{where}),
+  w AS (SELECT tid, unnest(generate_series(1, 15 + {n} % 11)) AS j FROM t),
+  q AS (SELECT tid, p FROM (SELECT tid, {p} % 100 AS p FROM t) WHERE p < 46)
+  SELECT tid, floor(-1000 * ln(({u} + 0.5) / 4294967296.0))::BIGINT % 5000 AS i FROM w
+  UNION ALL SELECT tid, unnest(CASE WHEN p < 42 THEN [p // 3 * 20 + p % 3 * 5 + 1, p // 3 * 20 + (p + 1) % 3 * 5 + 1]
+                                    ELSE [500 + 20 * (p - 42) + 1, 500 + 20 * (p - 42) + 6, 500 + 20 * (p - 42) + 11] END) FROM q)"""
+
+
+LINES |= {"retail1": _retail(" WHERE o_orderkey % 3 < 2"), "retail2": _retail("")}
+
+
+def tick_sql(tid: str = "tid", chunks: int = 8) -> str:
+    """The interval of a basket id, of equal ones."""
+    h = f"((((12345 + {tid} % 999983) % 2147483647 * 1000003 + 77 + 12345) % 2147483647) * 1000003 + {tid} % 1000003 + 12345) % 2147483647"
+    return "1 + " + " + ".join(f"({h} >= {int((i + 1) / chunks * 2147483647)})::INTEGER" for i in range(chunks - 1))
+
 
 def mined(name: str, min_support: str, k: int, strict: bool = False, lines: str | None = None) -> str:
     """WITH clause: b lines, d baskets, m threshold, ids, r lines of large items, l1..lk large sets as i1..ik."""

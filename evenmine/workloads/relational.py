@@ -285,7 +285,9 @@ def o37(spark, sf_dir):
 
 @query("o38_ntile", f"WITH b AS (SELECT DISTINCT tid FROM ({LINES['cust_brand']})), l AS (SELECT tid, {LAYOUT_SQL} AS lane FROM b) SELECT tid, lane::INTEGER AS lane, ntile(8) OVER (PARTITION BY lane ORDER BY (tid + 12345) % 2147483647, tid)::INTEGER AS tick FROM l")
 def o38(spark, sf_dir):
-    return model.chunked(bk.by_layout(bk.lines_of(spark, sf_dir, "cust_brand").select("tid").distinct(), "set1"))
+    h = F.pmod(F.col("tid") + 12345, F.lit(2147483647))
+    placed = bk.by_layout(bk.lines_of(spark, sf_dir, "cust_brand").select("tid").distinct(), "set1")
+    return placed.withColumn("tick", F.ntile(8).over(Window.partitionBy("lane").orderBy(h, "tid")))
 
 
 _DAYS = "WITH d AS (SELECT ts::DATE AS day, count(*) AS n FROM events GROUP BY 1)"

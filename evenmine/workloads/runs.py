@@ -1,7 +1,8 @@
-"""Experiment runs: answers under every policy, loads, traces, scale-up, idle machines, sweeps.
+"""Experiment runs: answers under every policy, measured loads, modelled times, scale-up, idle machines, sweeps.
 
-Times are modelled: one machine stands for many lanes. Answers are exact and never
-depend on the policy.
+Answers are exact and never depend on the policy. Loads and seconds of the ``w5`` to ``w11``
+runs are measured in the tasks; queries on :mod:`evenmine.plans.simulate` model the time of
+a cluster that one machine can not be.
 """
 
 from __future__ import annotations
@@ -12,36 +13,97 @@ from pyspark.sql import functions as F
 from evenmine.operators import baskets as bk
 from evenmine.plans import adaptive, simulate
 from evenmine.sources import synth
-from evenmine.workloads.mining import BASE, HALF
+from evenmine.sources.tables import table
 from evenmine.workloads.balance import LAYOUT2_SQL
-from evenmine.workloads.registry import all_large, mined, query, slot_sql
+from evenmine.workloads.mining import BASE, HALF
+from evenmine.workloads.registry import all_large, candidate_sql, mined, query, slot_sql
 from evenmine.workloads.schemes import LAYOUT_SQL
 
-ANSWER = f"{mined(BASE, HALF, 7)} {all_large(7)}"
+#: Minimum support of the experiments.
+SUPPORT = "0.007"
 IDLE = [(i, 1.0, 10.0) for i in range(1, 7)]
+#: Query, baskets, placement, policy, lanes. The second set has half as many baskets again as the first.
 RUNS = {
-    "w5_ds1_none": ("set1", "none", None), "w6_ds1_cm": ("set1", "cm", None), "w7_ds2_none": ("set2", "none", None),
-    "w8_ds2_cm": ("set2", "cm", None), "w9_ds2_both": ("set2", "cm+tm", None), "w9_ds2_tm": ("set2", "tm", None), "w11_idle": ("idle", "cm+tm", IDLE),
-}
-EMITTED = {
-    name: f"{mined(BASE, HALF, 1)}, bl AS (SELECT tid, {place} AS lane, count(*) AS t FROM r GROUP BY tid), s AS (SELECT lane, count(*) AS baskets, sum(t * (t - 1) // 2)::BIGINT AS emitted FROM bl GROUP BY 1), "
-    f"p AS (SELECT ({slot_sql(['x.id', 'y.id'])}) * 4 // 4096 + 1 AS lane, count(*) AS probes FROM r a JOIN r b ON a.tid = b.tid AND a.item < b.item JOIN ids x ON x.item = a.item JOIN ids y ON y.item = b.item GROUP BY 1) SELECT lane::INTEGER AS lane, baskets, emitted, probes FROM s JOIN p USING (lane)"
-    for name, place in (("w5_ds1_none", LAYOUT_SQL), ("w7_ds2_none", LAYOUT2_SQL))
+    "w5_ds1_none": ("retail1", "set1", "none", None), "w6_ds1_cm": ("retail1", "set1", "cm", None),
+    "w7_ds2_none": ("retail2", "set2", "none", None), "w8_ds2_cm": ("retail2", "set2", "cm", None),
+    "w9_ds2_both": ("retail2", "set2", "cm+tm", None), "w9_ds2_tm": ("retail2", "set2", "tm", None),
+    "w11_idle": ("retail1", "idle", "cm+tm", IDLE),
 }
+PLACE = {"set1": LAYOUT_SQL, "set2": LAYOUT2_SQL, "idle": "tid % 2 + 1"}
+
+
+def _emitted(name: str, place: str) -> str:
+    """By lane: baskets, pairs generated, and pairs received under equal slot ranges."""
+    return (
+        f"{mined(name, SUPPORT, 1)}, bl AS (SELECT tid, {place} AS lane, count(*) AS t FROM r GROUP BY tid), e AS (SELECT DISTINCT tid, {place} AS lane FROM b), "
+        f"s AS (SELECT lane, count(*) AS baskets, sum(coalesce(t, 0) * (coalesce(t, 0) - 1) // 2)::BIGINT AS emitted FROM e LEFT JOIN bl USING (tid, lane) GROUP BY 1), "
+        f"p AS (SELECT ({slot_sql(['x.id', 'y.id'])}) * 4 // 4096 + 1 AS lane, count(*) AS probes FROM r a JOIN r b ON a.tid = b.tid AND a.item < b.item JOIN ids x ON x.item = a.item JOIN ids y ON y.item = b.item GROUP BY 1)"
+    )
 
-for _name, (_layout, _policy, _lanes) in RUNS.items():
 
-    @query(_name, ANSWER)
-    def answer(spark, sf_dir, layout=_layout, policy=_policy, lanes=_lanes):
-        return adaptive.run(bk.lines_of(spark, sf_dir, BASE), HALF, layout, policy, lanes)[0].labelled()
+for _name, (_set, _layout, _policy, _lanes) in RUNS.items():
 
-    @query(f"{_name}_load", EMITTED.get(_name))
-    def load(spark, sf_dir, layout=_layout, policy=_policy, lanes=_lanes):
-        log = adaptive.run(bk.lines_of(spark, sf_dir, BASE), HALF, layout, policy, lanes, max_k=2)[1]
-        table = adaptive.load_table(spark, log)
+    @query(_name, f"{mined(_set, SUPPORT, 4)} {all_large(4)}")
+    def answer(spark, sf_dir, name=_set, layout=_layout, policy=_policy, lanes=_lanes):
+        return adaptive.run(bk.lines_of(spark, sf_dir, name), SUPPORT, layout, policy, lanes)[0].labelled()
+
+    _sql = _emitted(_set, PLACE[_layout])
+    _by_lane = f"{_sql} SELECT lane::INTEGER AS lane, baskets, emitted, probes FROM s JOIN p USING (lane)"
+    _totals = f"{_sql} SELECT sum(baskets)::BIGINT AS baskets, sum(emitted)::BIGINT AS expanded_pairs, sum(emitted)::BIGINT AS probed_pairs FROM s"
+
+    @query(f"{_name}_load", _by_lane if _policy == "none" else _totals)
+    def load(spark, sf_dir, name=_set, layout=_layout, policy=_policy, lanes=_lanes):
+        """Work of pass 2: by lane where nothing moves; where it does, its sums, which no plan may change."""
+        log = adaptive.run(bk.lines_of(spark, sf_dir, name), SUPPORT, layout, policy, lanes, max_k=2)[1]
+        rows = adaptive.load_table(spark, log).where("k = 2")
         if policy == "none":
-            return table.groupBy("lane").agg(F.sum("baskets").alias("baskets"), F.sum("emitted").alias("emitted"), F.sum("probes").alias("probes"))
-        return table
+            return rows.groupBy("lane").agg(F.sum("baskets").alias("baskets"), F.sum("emitted").alias("emitted"), F.sum("probes").alias("probes"))
+        return rows.agg(F.sum("baskets").alias("baskets"), F.sum("emitted").alias("expanded_pairs"), F.sum("probes").alias("probed_pairs"))
+
+
+for _n, _set in ((1, "retail1"), (2, "retail2")):
+    _passes = " UNION ALL ".join(
+        ["SELECT 1 AS k, (SELECT count(*) FROM ids) AS candidates, (SELECT count(*) FROM l1) AS large"]
+        + [f"SELECT {k}, (SELECT count(*) FROM c{k}), (SELECT count(*) FROM l{k}) WHERE (SELECT count(*) FROM l{k - 1}) > 0" for k in (2, 3, 4)]
+    )
+
+    @query(f"w4_pass_table{_n}", f"{mined(_set, SUPPORT, 4)}, {candidate_sql(2)}, {candidate_sql(3)}, {candidate_sql(4)} SELECT k::INTEGER AS k, candidates, large FROM ({_passes})")
+    def passes(spark, sf_dir, name=_set):
+        """Candidates and large sets of every pass."""
+        from evenmine.operators import mine
+
+        return mine.levelwise(bk.lines_of(spark, sf_dir, name), SUPPORT).pass_table()
+
+
+def measured(spark, sf_dir: str, runs: list[tuple[str, str, str]], max_k: int = 2):
+    """(data_set, policy, lane, busy_s, plans) of (basket set, placement, policy) runs: seconds that the threads of each lane's tasks took in pass 2."""
+    rows = []
+    for name, layout, policy in runs:
+        log = adaptive.run(bk.lines_of(spark, sf_dir, name), SUPPORT, layout, policy, max_k=max_k)[1]
+        rows += [(layout, policy, i + 1, round(x, 6), len(log.plans)) for i, x in enumerate(log.busy())]
+    return spark.createDataFrame(rows, "data_set string, policy string, lane int, busy_s double, plans int")
+
+
+@query("c12_measured")
+def c12_measured(spark, sf_dir):
+    """Measured finish of pass 2: the slowest lane's seconds and the spread of all, without balancing and with it."""
+    lanes = measured(spark, sf_dir, [("retail1", "set1", "none"), ("retail1", "set1", "cm"), *(("retail2", "set2", p) for p in ("none", "cm", "cm+tm"))])
+    spread = (F.max("busy_s") - F.min("busy_s")) / F.max("busy_s")
+    return lanes.groupBy("data_set", "policy").agg(F.max("busy_s").alias("finish_s"), F.round(spread, 6).alias("finish_spread"), F.max("plans").alias("plans"))
+
+
+VARIANTS = {"by pairs of lanes": {"policy": "pairwise"}, "without a barrier": {"barrier": False}, "learned weights": {"learn": True}}
+
+
+@query("w18_variants", f"{mined('retail2', SUPPORT, 2)} SELECT v.v AS run, count(*) AS large, sum(support)::BIGINT AS support FROM l2, (VALUES ('by pairs of lanes'), ('without a barrier'), ('learned weights')) v(v) GROUP BY 1")
+def w18_variants(spark, sf_dir):
+    """The second data set without a coordinator, without a barrier, and with weights corrected on the way: equal answers."""
+    out = None
+    for name, more in VARIANTS.items():
+        found, _ = adaptive.run(bk.lines_of(spark, sf_dir, "retail2"), SUPPORT, "set2", max_k=2, **more)
+        row = found.large[2].agg(F.lit(name).alias("run"), F.count("*").alias("large"), F.sum("support").alias("support"))
+        out = row if out is None else out.union(row)
+    return out
 
 
 def _set_runs() -> list[tuple[str, str, simulate.Outcome]]:
@@ -89,28 +151,63 @@ def c08_moves_trace(spark, sf_dir):
     return _trace(spark).where("run = 'set2 cm+tm' AND lane IN (1, 4)").select("t", "lane", F.round("lane_weight", 6).alias("lane_weight"), F.round("moved_work", 6).alias("moved_work"))
 
 
+UNITS = (1, 2, 3, 4, 6, 8)
+
+
 @query("w10_scaleup")
 def w10_scaleup(spark, sf_dir):
-    """Constant data per lane, more and more units of four: the barrier's cost grows with the lanes."""
-    rows = [(4 * r, simulate.run(simulate.unit(simulate.SET1, "cm", r, sync_s=0.05)).seconds) for r in (1, 2, 3, 4, 6, 8)]
+    """Modelled: constant data per lane, more and more units of four; at every meeting the coordinator exchanges messages with all lanes."""
+    rows = [(4 * r, simulate.run(simulate.unit(simulate.SET1, "cm", r)).seconds) for r in UNITS]
     return spark.createDataFrame(rows, "lanes int, seconds double")
 
 
-@query("w10_scaleup_counts", f"{mined(BASE, HALF, 2)} SELECT r.r::INTEGER AS units, count(*) * r.r AS large, (SELECT mc FROM m) AS bound, sum(support)::BIGINT * r.r AS support FROM l2, (VALUES (1), (2)) r(r) GROUP BY r.r")
+@query("w10_scaleup_counts", f"{mined(BASE, HALF, 2)} SELECT r.r::INTEGER AS lanes, count(*) AS large, sum(support)::BIGINT * r.r // 4 AS support FROM l2, (VALUES {', '.join(f'({4 * r})' for r in UNITS)}) r(r) GROUP BY r.r")
 def w10_scaleup_counts(spark, sf_dir):
-    """The data of a unit repeated: replicas keep their items apart, so each has the large sets of the original."""
+    """Real runs on 4 to 32 lanes: the unit's data repeated for every four lanes, candidates balanced."""
     out = None
-    for units in (1, 2):
-        lines = bk.lines_of(spark, sf_dir, BASE)
-        spread = lines.join(F.broadcast(spark.range(units))).select((F.col("tid") * 100 + F.col("id")).alias("tid"), F.concat("item", F.lit("/"), F.col("id").cast("string")).alias("item"))
-        from evenmine.operators import mine
+    lines = bk.lines_of(spark, sf_dir, BASE)
+    for units in UNITS:
+        spread = lines.join(F.broadcast(spark.range(units))).select((F.col("tid") * 100 + F.col("id")).alias("tid"), "item")
+        lanes = [(4 * u + i, rate, disk) for u in range(units) for i, rate, disk in adaptive.model.LANES_T1]
+        m, _ = adaptive.run(spread, HALF, "units", "cm", lanes, max_k=2, schedule=(0.3, 1.0))
+        row = m.large[2].agg(F.lit(4 * units).alias("lanes"), F.count("*").alias("large"), F.sum("support").alias("support"))
+        out = row if out is None else out.union(row)
+    return out
+
 
-        m = mine.levelwise(spread, HALF, 2, total=lines.select("tid").distinct().count())
-        row = m.large[2].agg(F.lit(units).alias("units"), F.count("*").alias("large"), F.lit(m.bound).cast("long").alias("bound"), F.sum("support").alias("support"))
+IDLE_RUNS = {"loaded only": (2, "none"), "idle unused": (6, "none"), "idle used": (6, "cm+tm")}
+
+
+@query("w11_idle_runs", f"{mined(BASE, HALF, 2)} SELECT v.v AS run, {', '.join(f'i{i}' for i in (1, 2))}, support FROM l2, (VALUES ('loaded only'), ('idle unused'), ('idle used')) v(v)")
+def w11_idle_runs(spark, sf_dir):
+    """Three real runs: two loaded lanes alone, with four idle ones that hold candidates, and with all of them balanced."""
+    out = None
+    for name, (n, policy) in IDLE_RUNS.items():
+        m, _ = adaptive.run(bk.lines_of(spark, sf_dir, BASE), HALF, "idle", policy, IDLE[:n], max_k=2)
+        row = m.labelled().where("k = 2").select(F.lit(name).alias("run"), F.split("label", "[|]")[0].alias("i1"), F.split("label", "[|]")[1].alias("i2"), "support")
+        out = row if out is None else out.union(row)
+    return out
+
+
+@query("w12_idle_counts", f"{mined(BASE, HALF, 2)} SELECT v.v::INTEGER AS idle_lanes, count(*) AS large, sum(support)::BIGINT AS support FROM l2, (VALUES (1), (4), (16)) v(v) GROUP BY v.v")
+def w12_idle_counts(spark, sf_dir):
+    """Real runs of eight loaded lanes with 1, 4 and 16 idle ones in use."""
+    out = None
+    for idle in (1, 4, 16):
+        lanes = [(i, 1.0, 10.0) for i in range(1, 9 + idle)]
+        m, _ = adaptive.run(bk.lines_of(spark, sf_dir, BASE), HALF, "idle8", "cm+tm", lanes, max_k=2, schedule=(0.2, 0.5, 1.0))
+        row = m.large[2].agg(F.lit(idle).alias("idle_lanes"), F.count("*").alias("large"), F.sum("support").alias("support"))
         out = row if out is None else out.union(row)
     return out
 
 
+@query("w17_answer", f"{mined(BASE, HALF, 2)} {all_large(2)}")
+def w17_answer(spark, sf_dir):
+    """A real run on a hundred lanes of three speed classes."""
+    lanes = [(i + 1, 1.0 if i < 60 else 1.665 if i < 85 else 2.25, 10.0) for i in range(100)]
+    return adaptive.run(bk.lines_of(spark, sf_dir, BASE), HALF, "even", "cm+tm", lanes, max_k=2, schedule=(0.2, 0.5, 1.0))[0].labelled()
+
+
 @query("w11_idle_times")
 def w11_idle_times(spark, sf_dir):
     """Two loaded lanes alone, with four idle lanes that only hold candidates, and with them used."""
@@ -152,7 +249,7 @@ def w17_mixed100(spark, sf_dir):
     """A hundred lanes of three speed classes with uneven data."""
     rates = [1.0] * 60 + [1.665] * 25 + [2.25] * 15
     data = [(4, 2, 1, 1)[i % 4] / 8 for i in range(100)]
-    rows = [(p, simulate.run(simulate.Config(data, rates, p, sync_s=0.01)).seconds) for p in ("none", "cm", "cm+tm")]
+    rows = [(p, simulate.run(simulate.Config(data, rates, p)).seconds) for p in ("none", "cm", "cm+tm")]
     return spark.createDataFrame(rows, "policy string, seconds double")
 
 
@@ -165,7 +262,7 @@ def m32_rate_change(spark, sf_dir):
 
 @query("w13_synthetic")
 def w13_synthetic(spark, sf_dir):
-    """Generated retail baskets: 5000 items, 20 a basket; their pass table."""
+    """Baskets of the generator with overlapping, corrupted patterns, as many as the tables have orders; their pass table to the end."""
     from evenmine.operators import mine
 
-    return mine.levelwise(synth.lines(spark, 4000), "0.01", 3).pass_table()
+    return mine.levelwise(synth.lines(spark, table(spark, sf_dir, "orders", "o_orderkey").count()), SUPPORT).pass_table()

@@ -31,9 +31,11 @@ def _named(m, counted):
 
 @query("b01_sequential", f"{mined(BASE, HALF, 7)} {all_large(7)}")
 def b01_sequential(spark, sf_dir):
-    """One worker: the same passes over a single partition."""
+    """One worker: in every pass a single task reads all baskets and counts all candidates."""
     lines = bk.lines_of(spark, sf_dir, BASE).coalesce(1)
-    return mine.levelwise(lines, HALF).labelled()
+    alone = lambda baskets, k, cands, large: ct.by_extension(baskets.coalesce(1), k, large, cands)
+    first = lambda found: ct.by_expansion(found.baskets.coalesce(1), 2)
+    return mine.levelwise(lines, HALF, counter=alone, pass_two=first).labelled()
 
 
 @query("b02_replicated", PAIRS)

@@ -96,10 +96,11 @@ def test_schemes_agree_for_any_map(spark, drawn):
 @pytest.mark.parametrize("policy", ["none", "cm", "tm", "cm+tm"])
 def test_answers_do_not_depend_on_the_policy(spark, drawn, policy):
     lines = keep(lines_frame(spark, drawn))
-    m, log = adaptive.run(lines, "0.2", "set2", policy, chunks=3)
+    m, log = adaptive.run(lines, "0.2", "set2", policy, schedule=(0.2, 0.6, 1.0))
     assert {r["label"]: r["support"] for r in m.labelled().collect()} == brute(drawn, 12)
-    emitted = sum(r[3] for r in log.loads)
-    assert emitted == sum(r[4] for r in log.loads)
+    for k in {r[0] for r in log.loads}:
+        mine_k = [r for r in log.loads if r[0] == k]
+        assert sum(r[5] for r in mine_k) == sum(r[6] for r in mine_k) and sum(r[3] for r in mine_k) == sum(r[4] for r in mine_k) == m.baskets.count()
 
 
 def test_weights_bound_supports_and_slots_cover(spark, drawn):
