@@ -39,7 +39,8 @@ sp AS (SELECT tick, slot * 4 // 4096 + 1 AS lane, count(*) AS probes FROM pr GRO
 s AS (SELECT tick, lane, coalesce(baskets, 0) AS baskets, coalesce(emitted, 0) AS emitted, coalesce(probes, 0) AS probes,
              coalesce(emitted, 0) * 1.0e-4::DOUBLE / rate AS gen_s, coalesce(probes, 0) * 1.6e-4::DOUBLE / rate AS probe_s
       FROM se FULL JOIN sp USING (tick, lane) JOIN lanes USING (lane)),
-f AS (SELECT lane, probe_s / (cv * (SELECT sum(baskets) FROM s WHERE tick = 1)) AS c_probe, gen_s / baskets AS c_emit, cv, disk, baskets AS b1 FROM s JOIN lw USING (lane) JOIN lanes USING (lane) WHERE tick = 1),
+fr0 AS (SELECT lane, CASE WHEN probe_s > 0 THEN probe_s / (cv * (SELECT sum(baskets) FROM s WHERE tick = 1)) END AS p, CASE WHEN baskets > 0 THEN gen_s / baskets END AS e, cv, disk, baskets AS b1 FROM s JOIN lw USING (lane) JOIN lanes USING (lane) WHERE tick = 1),
+f AS (SELECT lane, coalesce(p, e / (SELECT median(e / p) FROM fr0), (SELECT median(p) FROM fr0)) AS c_probe, coalesce(e, p * (SELECT median(e / p) FROM fr0), (SELECT median(e) FROM fr0)) AS c_emit, cv, disk, b1 FROM fr0),
 rem AS (SELECT lane, sum(baskets)::BIGINT AS baskets FROM s WHERE tick > 1 GROUP BY lane),
 z AS (SELECT f.lane, baskets, c_emit, c_emit * baskets AS emit_s, c_probe * (SELECT sum(baskets) FROM rem) AS a, cv::DOUBLE AS cv FROM f JOIN rem USING (lane)),
 rs AS (SELECT *, emit_s + a * cv AS rest_s FROM z),
