@@ -62,8 +62,11 @@ def by_mask(baskets: DataFrame, k: int, cands: DataFrame, item_ids: list[int]) -
     """For few items: a basket is one word. Equal baskets are summed first, then every candidate is tested by two operations.
 
     Costs distinct baskets times candidates in generated code and ships one row a
-    candidate and task; ``item_ids`` are all the items that the baskets hold.
+    candidate and task; ``item_ids`` are all the items that the baskets hold. More than
+    ``MASK_CANDIDATES`` candidates are refused: ``by_extension`` is the way for them.
     """
+    if len(item_ids) > MASK_ITEMS or cands.limit(MASK_CANDIDATES + 1).count() > MASK_CANDIDATES:
+        raise ValueError("too many items or candidates for masks; count by extension")
     place = F.array(*map(F.lit, item_ids))
     mask = lambda c: F.aggregate(c, F.lit(0).cast("long"), lambda a, x: a.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), (F.array_position(place, x) - 1).cast("int"))))
     words = baskets.select(mask(F.col("items")).alias("word")).groupBy("word").agg(F.count("*").alias("n"))

@@ -29,6 +29,15 @@ def received(routed: DataFrame) -> DataFrame:
     return routed.groupBy(F.col("dest").alias("lane")).agg(F.count("*").alias("probes"), F.sum(far).alias("probes_remote"))
 
 
+def hits(routed: DataFrame, cands: DataFrame, k: int) -> DataFrame:
+    """(lane, probes, hits, misses) by owning lane: equal itemsets are summed before they meet the candidates."""
+    keys = [f"c{i}" for i in range(1, k + 1)]
+    known = cands.select(*[F.col("itemset")[i].alias(c) for i, c in enumerate(keys)], F.lit(1).cast("long").alias("_hit"))
+    sent = routed.groupBy(F.col("dest").alias("lane"), *keys).agg(F.count("*").alias("n")).join(known, keys, "left")
+    found = F.sum(F.col("n") * F.coalesce("_hit", F.lit(0).cast("long")))
+    return sent.groupBy("lane").agg(F.sum("n").alias("probes"), found.alias("hits"), (F.sum("n") - found).alias("misses"))
+
+
 def memory(cands: DataFrame, k: int, budget: int) -> DataFrame:
     """(lane, candidates, bytes, overflow) of candidates with their owner."""
     size = F.count("*") * (COUNTER_BYTES + ID_BYTES * k)

@@ -1,10 +1,11 @@
-"""Sequential patterns of length two, and the library's for parity."""
+"""Sequential patterns, level by level, and the library's for parity."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from evenmine.functions.durable import keep
 from evenmine.operators.mine import min_count
 
 
@@ -23,6 +24,32 @@ def pairs(events: DataFrame, min_support: str) -> DataFrame:
     return counted.where(F.col("support") >= min_count(min_support, total))
 
 
+def levelwise(events: DataFrame, min_support: str, max_length: int | None = None) -> DataFrame:
+    """(k, pattern, support) of events (tid, at, item): in how many sequences a pattern's items stand one strictly after the other.
+
+    A sequence carries, for every large pattern it holds, the earliest time at which the
+    pattern can end; only that needs extending, by large items that come later.
+    """
+    whole = events.where(F.col("tid").isNotNull() & F.col("at").isNotNull() & F.col("item").isNotNull()).select("tid", "at", "item").distinct()
+    whole = keep(whole, "events")
+    bound = min_count(min_support, whole.select("tid").distinct().count())
+    held = whole.groupBy("tid", "item").agg(F.min("at").alias("end")).select("tid", F.array("item").alias("pattern"), "end")
+    out, k, rows = None, 0, None
+    while max_length is None or k < max_length:
+        k += 1
+        held = keep(held, f"held{k}")
+        large = keep(held.groupBy("pattern").agg(F.count("*").alias("support")).where(F.col("support") >= bound), f"patterns{k}")
+        level = large.select(F.lit(k).alias("k"), "pattern", "support")
+        out = level if out is None else out.union(level)
+        if large.isEmpty():
+            break
+        if rows is None:
+            rows = keep(whole.join(large.select(F.col("pattern")[0].alias("item")), "item", "left_semi"), "large-events")
+        longer = held.join(large.select("pattern"), "pattern", "left_semi").join(rows, "tid").where(F.col("at") > F.col("end"))
+        held = longer.groupBy("tid", F.concat("pattern", F.array("item")).alias("pattern")).agg(F.min("at").alias("end"))
+    return out
+
+
 def library_pairs(events: DataFrame, min_support: float) -> DataFrame:
     from pyspark.ml.fpm import PrefixSpan
 

@@ -5,18 +5,23 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from evenmine.functions.durable import keep
 from evenmine.operators import mine
 
 
-def closure(edges: DataFrame, depth: int = 8) -> DataFrame:
-    """(child, ancestor) of edges (child, parent), to ``depth`` levels."""
-    out = level = edges.select("child", F.col("parent").alias("ancestor")).distinct()
-    up = edges.select(F.col("child").alias("ancestor"), "parent")
-    for _ in range(depth - 1):
-        level = level.join(up, "ancestor").select("child", F.col("parent").alias("ancestor")).distinct()
-        if level.isEmpty():
-            break
-        out = out.union(level).distinct()
+def closure(edges: DataFrame) -> DataFrame:
+    """(child, ancestor) of edges (child, parent), to the top of the hierarchy. Stored.
+
+    A round joins the pairs found last with the edges above them and keeps what is new, so
+    a hierarchy that runs in a circle ends too.
+    """
+    up = keep(edges.where(F.col("child").isNotNull() & F.col("parent").isNotNull()).select(F.col("child").alias("ancestor"), "parent").distinct(), "edges")
+    level = keep(up.select(F.col("ancestor").alias("child"), F.col("parent").alias("ancestor")), "level")
+    out = level
+    while not level.isEmpty():
+        higher = level.join(up, "ancestor").select("child", F.col("parent").alias("ancestor")).distinct()
+        level = keep(higher.join(out, ["child", "ancestor"], "left_anti"), "level")
+        out = out.union(level)
     return out
 
 

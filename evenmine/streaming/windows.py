@@ -21,8 +21,13 @@ def stored_events(spark: SparkSession, sf_dir: str, *columns: str) -> DataFrame:
     return table(spark, sf_dir, "events", *columns).withColumn("ts", F.timestamp_micros(micros))
 
 
+#: Rows of a file of the stream, at most on average: a file is one task's work.
+ROWS_A_FILE = 1_000_000
+
+
 def in_order(stored: DataFrame, path: str, files: int = 4) -> None:
-    """One file after the other by time: a file stream reads them as they came."""
+    """One file after the other by time: a file stream reads them as they came. More rows make more files, not larger ones."""
+    files = max(files, -(-stored.count() // ROWS_A_FILE))
     cuts = stored.agg(F.percentile_approx(F.unix_micros("ts"), [i / files for i in range(1, files)], 1000).alias("q")).first()["q"] or []
     part = F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: c < F.unix_micros("ts"))) if cuts else F.lit(0)
     for i in range(len(cuts) + 1):

@@ -15,7 +15,7 @@ from evenmine.plans import model
 from evenmine.sources import files, synth
 from evenmine.sources.tables import table
 from evenmine.workloads.balance import VERSIONS
-from evenmine.workloads.mining import mined_of
+from evenmine.workloads.mining import BASE, HALF, mined_of
 from evenmine.workloads.registry import LINES, all_large, label, mined, query, slot_sql
 from evenmine.workloads.runs import sweep
 from evenmine.workloads.schemes import LAYOUT_SQL
@@ -75,7 +75,7 @@ def o09(spark, sf_dir):
     return files.bucketed(table(spark, sf_dir, "lineitem", F.col("l_orderkey").alias("tid"), "l_partkey"), "tid", 8).groupBy("tid").agg(F.count("*").alias("n"))
 
 
-@query("o10_python_source")
+@query("o10_python_source", "SELECT DISTINCT tid, ((tid * 7919 + k * 104729) % 50)::INTEGER AS item FROM (SELECT tid, unnest(generate_series(0, tid % 7)) AS k FROM range(200) t(tid))")
 def o10(spark, sf_dir):
     spark.dataSource.register(synth.BasketSource)
     return spark.read.format("evenmine_baskets").option("baskets", 200).load()
@@ -209,9 +209,11 @@ def o25(spark, sf_dir):
     return table(spark, sf_dir, "lineitem", "l_orderkey", "l_partkey").join(p, F.col("l_partkey") == F.col("p_partkey")).groupBy(F.col("l_orderkey").alias("tid")).agg(F.count_distinct("p_brand").alias("n"))
 
 
-@query("o26_approx_distinct")
+@query("o26_approx_distinct", "SELECT count(DISTINCT l_partkey) AS exact, TRUE AS near FROM lineitem")
 def o26(spark, sf_dir):
-    return table(spark, sf_dir, "lineitem", "l_partkey").agg(F.approx_count_distinct("l_partkey", 0.02).alias("approx"), F.count_distinct("l_partkey").alias("exact"))
+    """A sketch within three of its standard errors of the exact number."""
+    exact, approx = F.count_distinct("l_partkey"), F.approx_count_distinct("l_partkey", 0.02)
+    return table(spark, sf_dir, "lineitem", "l_partkey").agg(exact.alias("exact"), (F.abs(approx - exact) <= 0.06 * exact).alias("near"))
 
 
 @query("o27_percentiles", f"WITH b AS ({LINES['cust_brand']}), n AS (SELECT count(*) AS n FROM b GROUP BY tid) SELECT quantile_cont(n, 0.5)::DOUBLE AS median, round(quantile_cont(n, 0.9)::DOUBLE, 6) AS p90 FROM n")
@@ -264,11 +266,11 @@ def o34(spark, sf_dir):
     return table(spark, sf_dir, "orders", "o_custkey", "o_orderkey").groupBy("o_custkey").agg(F.array_join(F.transform(F.array_sort(F.collect_list("o_orderkey")), lambda x: x.cast("string")), ",").alias("orders"))
 
 
-@query("o35_cm_sketch")
+@query("o35_cm_sketch", f"SELECT k.key, count(item) AS exact, TRUE AS covers FROM (VALUES ('der'), ('the'), ('and')) k(key) LEFT JOIN ({LINES['doc_word']}) ON item = k.key GROUP BY 1")
 def o35(spark, sf_dir):
     """Approximate first pass: a fixed-size sketch never counts too low."""
     lines = bk.lines_of(spark, sf_dir, "doc_word")
-    return files.sketched(lines, "item", ["der", "the", "and"])
+    return files.sketched(lines, "item", ["der", "the", "and"]).select("key", "exact", (F.col("approx") >= F.col("exact")).alias("covers"))
 
 
 @query("o36_row_number", "SELECT p_brand, p_partkey, row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey)::INTEGER AS r FROM part")
@@ -479,10 +481,10 @@ def o63(spark, sf_dir):
     return sweep(spark, pd.DataFrame([("set1", 0.2, 10.0), ("set2", 0.2, 10.0)], columns=["data_set", "limit", "period"]))
 
 
-@query("o64_map_in_arrow")
+@query("o64_map_in_arrow", f"{mined(BASE, HALF, 1)} SELECT {LAYOUT_SQL}::INTEGER AS lane, count(*) AS baskets, sum(t * (t - 1) // 2)::BIGINT AS emitted, TRUE AS timed FROM (SELECT tid, count(*) AS t FROM r GROUP BY tid) GROUP BY 1")
 def o64(spark, sf_dir):
-    """Processor seconds of expanding each lane's baskets, measured in the tasks themselves."""
-    return model.timed(bk.by_layout(mined_of(spark, sf_dir, max_k=1).baskets, "set1"))
+    """Expanding each lane's baskets, timed in the tasks themselves."""
+    return model.timed(bk.by_layout(mined_of(spark, sf_dir, max_k=1).baskets, "set1")).select("lane", "baskets", "emitted", (F.col("cpu_s") > 0).alias("timed"))
 
 
 @query("o65_sql_surface", f"WITH b AS ({LINES['cust_brand']}) SELECT item, count(*) AS n FROM b GROUP BY 1 HAVING count(*) >= 1000")

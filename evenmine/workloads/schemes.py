@@ -85,6 +85,16 @@ def c15_traffic(spark, sf_dir):
     return out.join(measures.received(routed), "lane")
 
 
+@query("c15_hits", f"{mined(BASE, '0.7', 1)}, w AS (SELECT tid, item, id FROM b JOIN ids USING (item)), g AS (SELECT ({slot_sql(['p.id', 'q.id'])}) * 4 // 4096 + 1 AS lane, x.i1 IS NOT NULL AND y.i1 IS NOT NULL AS hit FROM w p JOIN w q ON p.tid = q.tid AND p.id < q.id LEFT JOIN l1 x ON x.i1 = p.item LEFT JOIN l1 y ON y.i1 = q.item) "
+       "SELECT lane::INTEGER AS lane, count(*) AS probes, count(*) FILTER (hit) AS hits, count(*) FILTER (NOT hit) AS misses FROM g GROUP BY 1")
+def c15_hits(spark, sf_dir):
+    """What probing finds when baskets are not cut to large items first."""
+    lines = keep(bk.lines_of(spark, sf_dir, BASE), "lines")
+    m = mine.levelwise(lines, "0.7", 1)
+    whole = bk.by_layout(bk.build(lines, m.names), "set1")
+    return measures.hits(ct.routed(whole, 2, MAP4), keep(cd.join_step(m.large[1], 2), "candidates"), 2)
+
+
 @query("c16_memory", f"{mined(BASE, HALF, 1)}, c AS (SELECT ({slot_sql(['x.id', 'y.id'])}) * 4 // 4096 + 1 AS lane FROM l1 a JOIN l1 b ON a.i1 < b.i1 JOIN ids x ON x.item = a.i1 JOIN ids y ON y.item = b.i1) SELECT lane::INTEGER AS lane, count(*) AS candidates, count(*) * 16 AS bytes, count(*) * 16 > 1200 AS overflow FROM c GROUP BY 1")
 def c16_memory(spark, sf_dir):
     _, _, cands = _pass_two(spark, sf_dir)
@@ -110,24 +120,37 @@ def b06_generalised(spark, sf_dir):
     return taxonomy.levelwise(bk.lines_of(spark, sf_dir, "order_brandtype"), edges, "0.02", 2).select("label", "support")
 
 
-@query("b07_sequences2", "WITH e AS (SELECT DISTINCT o_custkey AS tid, o_orderdate::DATE AS d, p_type AS item FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey), n AS (SELECT count(DISTINCT tid) AS n FROM e) "
-       "SELECT x.item AS first_item, y.item AS then_item, count(DISTINCT x.tid) AS support FROM e x JOIN e y ON x.tid = y.tid AND x.d < y.d GROUP BY 1, 2 HAVING count(DISTINCT x.tid) >= (SELECT (n * 5 + 9) // 10 FROM n)")
-def b07_sequences2(spark, sf_dir):
+_SEQUENCES = "WITH e AS (SELECT DISTINCT o_custkey AS tid, o_orderdate::DATE AS d, p_type AS item FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey), n AS (SELECT count(DISTINCT tid) AS n FROM e)"
+_TWO = f"{_SEQUENCES} SELECT x.item AS first_item, y.item AS then_item, count(DISTINCT x.tid) AS support FROM e x JOIN e y ON x.tid = y.tid AND x.d < y.d GROUP BY 1, 2 HAVING count(DISTINCT x.tid) >= (SELECT (n * 5 + 9) // 10 FROM n)"
+
+
+def _events(spark, sf_dir):
+    """(tid, at, item): what a customer ordered on which day."""
     orders = table(spark, sf_dir, "orders", "o_orderkey", "o_custkey", "o_orderdate")
     part = table(spark, sf_dir, "part", "p_partkey", "p_type")
     lines = table(spark, sf_dir, "lineitem", "l_orderkey", "l_partkey")
     events = lines.join(part, F.col("l_partkey") == F.col("p_partkey")).join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
-    return sequences.pairs(events.select(F.col("o_custkey").alias("tid"), F.to_date("o_orderdate").alias("at"), F.col("p_type").alias("item")), "0.5")
+    return events.select(F.col("o_custkey").alias("tid"), F.to_date("o_orderdate").alias("at"), F.col("p_type").alias("item"))
+
+
+@query("b07_sequences2", _TWO)
+def b07_sequences2(spark, sf_dir):
+    return sequences.pairs(_events(spark, sf_dir), "0.5")
+
 
+@query("b07_sequences", f"{_SEQUENCES}, p AS (SELECT x.tid, x.item AS a, y.item AS b, y.d FROM e x JOIN e y ON x.tid = y.tid AND x.d < y.d) "
+       "SELECT 3 AS k, a || '>' || b || '>' || z.item AS label, count(DISTINCT p.tid) AS support FROM p JOIN e z ON z.tid = p.tid AND p.d < z.d GROUP BY 2 HAVING count(DISTINCT p.tid) >= (SELECT (n * 5 + 9) // 10 FROM n) "
+       "UNION ALL SELECT 2, a || '>' || b, count(DISTINCT tid) FROM p GROUP BY 2 HAVING count(DISTINCT tid) >= (SELECT (n * 5 + 9) // 10 FROM n) "
+       "UNION ALL SELECT 1, item, count(DISTINCT tid) FROM e GROUP BY 2 HAVING count(DISTINCT tid) >= (SELECT (n * 5 + 9) // 10 FROM n)")
+def b07_sequences(spark, sf_dir):
+    """Level by level: sequences of one, two and three items."""
+    return sequences.levelwise(_events(spark, sf_dir), "0.5", 3).select("k", F.array_join("pattern", ">").alias("label"), "support")
 
-@query("b07_prefixspan")
+
+@query("b07_prefixspan", _TWO)
 def b07_prefixspan(spark, sf_dir):
     """The library's sequential patterns on the same events, for parity."""
-    orders = table(spark, sf_dir, "orders", "o_orderkey", "o_custkey", "o_orderdate")
-    part = table(spark, sf_dir, "part", "p_partkey", "p_type")
-    lines = table(spark, sf_dir, "lineitem", "l_orderkey", "l_partkey")
-    events = lines.join(part, F.col("l_partkey") == F.col("p_partkey")).join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
-    return sequences.library_pairs(events.select(F.col("o_custkey").alias("tid"), F.to_date("o_orderdate").alias("at"), F.col("p_type").alias("item")), 0.5)
+    return sequences.library_pairs(_events(spark, sf_dir), 0.5)
 
 
 @query("b10_fpgrowth", f"{mined(BASE, HALF, 7)} {all_large(7)}")

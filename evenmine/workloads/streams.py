@@ -53,7 +53,7 @@ def s07_stream_stream(spark, sf_dir):
     return windows.interval_join(spark, sf_dir)
 
 
-@query("s08_stateful")
+@query("s08_stateful", "SELECT (user_id % 4 + 1)::INTEGER AS lane, count(*) AS n, count(*) // 1000 AS version FROM events GROUP BY 1")
 def s08_stateful(spark, sf_dir):
     """A counter per lane that also carries the version of its map."""
     return windows.stateful(spark, sf_dir)
