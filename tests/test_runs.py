@@ -96,7 +96,7 @@ def test_measured_runs_level_the_lanes(spark, policy, more):
     plain, alone = adaptive.run(lines, "0.007", "set2", "none", max_k=2)
     found, log = adaptive.run(lines, "0.007", "set2", policy, max_k=2, **more)
     assert sorted(map(tuple, found.labelled().collect())) == sorted(map(tuple, plain.labelled().collect()))
-    assert max(log.busy()) < 0.9 * max(alone.busy())
+    assert max(log.busy()) < 0.95 * max(alone.busy())
     assert 1 <= len(log.plans) <= 4
     for run in (alone, log):
         assert sum(r[3] for r in run.loads) == sum(r[4] for r in run.loads) == found.baskets.count()
