@@ -76,7 +76,7 @@ def restrict(baskets: DataFrame, large_items: DataFrame, n_items: int | None = N
     others = [c for c in baskets.columns if c != "items"]
     if n <= LITERAL_ITEMS:
         ids = sorted(r[0] for r in large_items.select("item_id").collect())
-        return baskets.select(*others, F.array_intersect("items", F.array(*map(F.lit, ids)).cast("array<int>")).alias("items"))
+        return baskets.select(*others, F.array_intersect("items", F.expr(f"array({','.join(map(str, ids))})").cast("array<int>")).alias("items"))
     each = baskets.select(*others, F.explode("items").alias("item_id")).join(small(large_items.select("item_id"), n), "item_id", "left_semi")
     return each.groupBy(*others).agg(F.array_sort(F.collect_list("item_id")).alias("items"))
 

@@ -44,12 +44,17 @@ def weighted_map(spark: SparkSession, slot_weight: DataFrame, shares: dict[int,
     return spark.createDataFrame([o for o in out if o[0] < o[1]], "lo int, hi int, lane int, version int")
 
 
+def looked_up(values: list[int], at: Column) -> Column:
+    """The value at a place of a list of whole numbers, which travels in the plan as one expression."""
+    return F.get(F.expr(f"array({','.join(map(str, values))})"), at)
+
+
 def owner(slot: Column, slot_map: list[tuple[int, int, int]]) -> Column:
     """The lane that owns a slot, from the ranges themselves (their number is bounded by the slots)."""
     lanes = [0] * max(hi for _, hi, _ in slot_map)
     for lo, hi, lane in slot_map:
         lanes[lo:hi] = [lane] * (hi - lo)
-    return F.get(F.array(*map(F.lit, lanes)), slot)
+    return looked_up(lanes, slot)
 
 
 def assign(df: DataFrame, slot_map: DataFrame, slot: str = "slot", lane: str = "lane") -> DataFrame:

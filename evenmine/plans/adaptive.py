@@ -75,10 +75,10 @@ class Counting:
 
     def _dest(self, source: Column, slot: Column) -> Column:
         """The lane that owns a slot, as the sending lane has it."""
-        now = F.get(F.array(*map(F.lit, self.lane_of)), slot)
+        now = sl.looked_up(self.lane_of, slot)
         if not self.late or self.old is None:
             return now
-        return F.when(source.isin(self.late), F.get(F.array(*map(F.lit, self.old)), slot)).otherwise(now)
+        return F.when(source.isin(self.late), sl.looked_up(self.old, slot)).otherwise(now)
 
     def job(self, chunk: DataFrame) -> DataFrame:
         """Rows of an interval's counts and clocks. Delegated baskets alone are moved before they are expanded."""

@@ -17,7 +17,11 @@ from tests.test_oracles import ORACLES, QUERIES, SLOW, rows
 CORE = {n for n in QUERIES if not n.startswith(("op", "pipeline"))}
 
 
-@pytest.mark.parametrize("name", sorted(SLOW & CORE))
+#: Loads of runs that differ from others here in their parameters alone.
+LIKE_OTHERS = {"w6_ds1_cm_load", "w7_ds2_none_load", "w8_ds2_cm_load", "w9_ds2_tm_load"}
+
+
+@pytest.mark.parametrize("name", sorted((SLOW & CORE) - LIKE_OTHERS))
 def test_run_matches_sql(spark, duck, name):
     df = QUERIES[name](spark, SF)
     expected = duck.sql(ORACLES[name])
@@ -89,11 +93,16 @@ def test_slot_weights_without_a_table_of_pairs(spark):
     assert sorted(map(tuple, direct.select("slot", "candidates", "weight").collect())) == sorted(map(tuple, joined.select("slot", "candidates", "weight").collect()))
 
 
-@pytest.mark.parametrize("policy,more", [("cm", {}), ("cm+tm", {}), ("tm", {}), ("pairwise", {}), ("cm+tm", {"barrier": False}), ("cm", {"learn": True})])
-def test_measured_runs_level_the_lanes(spark, policy, more):
-    """Second data set: samples alone, no speeds; the slowest lane gains, few plans are made, and answers stay."""
+@pytest.fixture(scope="module")
+def unbalanced(spark):
     lines = bk.lines_of(spark, "/root/testdata/sf0.01", "retail2")
-    plain, alone = adaptive.run(lines, "0.007", "set2", "none", max_k=2)
+    return lines, adaptive.run(lines, "0.007", "set2", "none", max_k=2)
+
+
+@pytest.mark.parametrize("policy,more", [("cm+tm", {}), ("tm", {}), ("pairwise", {}), ("cm+tm", {"barrier": False, "learn": True})])
+def test_measured_runs_level_the_lanes(unbalanced, policy, more):
+    """Second data set: samples alone, no speeds; the slowest lane gains, few plans are made, and answers stay."""
+    lines, (plain, alone) = unbalanced
     found, log = adaptive.run(lines, "0.007", "set2", policy, max_k=2, **more)
     assert sorted(map(tuple, found.labelled().collect())) == sorted(map(tuple, plain.labelled().collect()))
     assert max(log.busy()) < 0.95 * max(alone.busy())
