@@ -36,6 +36,10 @@ class Mined:
     large: dict[int, DataFrame] = field(default_factory=dict)
     passes: list[tuple[int, int, int]] = field(default_factory=list)
 
+    def of(self, k: int) -> DataFrame:
+        """(itemset, support) of size ``k``; an empty table where none is large."""
+        return self.large[k] if k in self.large else self.large[1].limit(0)
+
     def all_large(self) -> DataFrame:
         """(k, itemset, support) of every size."""
         parts = [t.select(F.lit(k).alias("k"), "itemset", "support") for k, t in self.large.items()]

@@ -109,7 +109,7 @@ for _k in (2, 3):
     @query(f"m10_large{_k}", f"{mined(BASE, HALF, _k)} SELECT {label(_k)} AS label, support FROM l{_k}")
     def m10_large(spark, sf_dir, k=_k):
         m = mined_of(spark, sf_dir, max_k=k)
-        return it.with_labels(m.large[k], m.names).select("label", "support")
+        return it.with_labels(m.of(k), m.names).select("label", "support")
 
 
 @query("m09_bitmap", f"{mined('order_type', '0.05', 3)} SELECT {label(3)} AS label, support FROM l3")
