@@ -91,8 +91,8 @@ def m07_cand3(spark, sf_dir):
        f"SELECT {label(4)} AS label, (SELECT n FROM u) AS unpruned FROM c4")
 def m08_prune(spark, sf_dir):
     m = mined_of(spark, sf_dir, max_k=3)
-    joined = cd.join_step(m.large[3], 4)
-    return it.with_labels(cd.prune(joined, m.large[3], 4), m.names).select("label").withColumn("unpruned", F.lit(joined.count()).cast("long"))
+    joined = cd.join_step(m.of(3), 4)
+    return it.with_labels(cd.prune(joined, m.of(3), 4), m.names).select("label").withColumn("unpruned", F.lit(joined.count()).cast("long"))
 
 
 for _k in (2, 3, 4):
