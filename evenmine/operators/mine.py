@@ -52,8 +52,10 @@ class Mined:
         """(k, label, support)."""
         return it.with_labels(self.all_large(), self.names).select("k", "label", "support")
 
-    def pass_table(self) -> DataFrame:
-        return self.names.sparkSession.createDataFrame(self.passes, "k int, candidates bigint, large bigint")
+    def pass_table(self, to: int = 0) -> DataFrame:
+        """(k, candidates, large) of the passes made, and zeros for those after them up to ``to``."""
+        rest = [(k, 0, 0) for k in range(len(self.passes) + 1, to + 1)]
+        return self.names.sparkSession.createDataFrame(self.passes + rest, "k int, candidates bigint, large bigint")
 
 
 def pass_one(names: DataFrame, bound: int) -> DataFrame:

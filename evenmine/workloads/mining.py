@@ -139,7 +139,8 @@ def m09_mask(spark, sf_dir):
        "c AS (SELECT 1 AS k, (SELECT count(*) FROM ids) AS candidates, (SELECT count(*) FROM l1) AS large UNION ALL SELECT 2, (SELECT count(*) FROM c2), (SELECT count(*) FROM l2) "
        "UNION ALL SELECT 3, (SELECT count(*) FROM c3), (SELECT count(*) FROM l3) UNION ALL SELECT 4, (SELECT count(*) FROM c4), (SELECT count(*) FROM l4)) SELECT k::INTEGER AS k, candidates, large FROM c")
 def m12_pass_table(spark, sf_dir):
-    return mined_of(spark, sf_dir, max_k=4).pass_table()
+    """Candidates and large sets of passes 1 to 4; a pass that nothing is left for has none of either."""
+    return mined_of(spark, sf_dir, max_k=4).pass_table(4)
 
 
 def _rules_sql(k: int, conf: float, single: bool) -> str:

@@ -21,7 +21,7 @@ def few(tmp_path_factory):
     return str(at)
 
 
-@pytest.mark.parametrize("name", ["m10_large2", "m10_large3", "m08_prune", "o19_semi_join"])
+@pytest.mark.parametrize("name", ["m10_large2", "m10_large3", "m08_prune", "o19_semi_join", "m12_pass_table"])
 def test_no_large_set_of_a_size(spark, few, name):
     c = duckdb.connect()
     for t in ("part", "orders", "lineitem"):
