@@ -50,7 +50,7 @@ def lines_of(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         raw = table(spark, sf_dir, "events", "user_id", "ts", "event_type").select((F.col("user_id") * 100_000 + day).alias("tid"), F.col("event_type").alias("item"))
     elif name in ("retail1", "retail2"):
         orders = table(spark, sf_dir, "orders", "o_orderkey").select(F.col("o_orderkey").alias("tid"))
-        raw = synth.retail(orders.where(F.col("tid") % 3 < 2) if name == "retail1" else orders)
+        return synth.retail(orders.where(F.col("tid") % 3 < 2) if name == "retail1" else orders)
     else:
         raise ValueError(f"no basket set {name!r}")
     return distinct_lines(raw)
@@ -61,10 +61,11 @@ def distinct_lines(raw: DataFrame) -> DataFrame:
     return raw.where(F.col("tid").isNotNull() & F.col("item").isNotNull()).select("tid", "item").distinct()
 
 
-def build(lines: DataFrame, names: DataFrame, headers: DataFrame | None = None) -> DataFrame:
-    """(tid, items) with ids ascending. With ``headers`` (tid), ids without a line become empty baskets."""
+def build(lines: DataFrame, names: DataFrame, headers: DataFrame | None = None, how: str = "inner") -> DataFrame:
+    """(tid, items) with ids ascending. With ``headers`` (tid), ids without a line become empty baskets;
+    joined ``left``, so do those of which no item has a name."""
     ids = names.select(F.col("item_key").alias("item"), "item_id")
-    grouped = lines.join(small(ids), "item").groupBy("tid").agg(F.array_sort(F.collect_set("item_id")).alias("items"))
+    grouped = lines.join(small(ids), "item", how).groupBy("tid").agg(F.array_sort(F.collect_set("item_id")).alias("items"))
     if headers is None:
         return grouped
     return headers.select("tid").distinct().join(grouped, "tid", "left").select("tid", F.coalesce("items", F.array().cast("array<int>")).alias("items"))

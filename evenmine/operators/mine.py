@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 from decimal import ROUND_CEILING, Decimal
 
 from pyspark.sql import DataFrame
@@ -75,23 +75,30 @@ def choose(found: Mined, k: int, cands: DataFrame, n_cands: int) -> DataFrame:
     return ct.by_extension(found.baskets, k, found.large, cands, sizes | {k: n_cands})
 
 
-def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, strict: bool = False, counter=None, total: int | None = None, pass_two=None, later=None) -> Mined:
-    """Mine distinct lines (tid, item). ``counter(baskets, k, cands, large) -> (itemset, support)`` replaces the default from k = 3 on,
-    ``pass_two(mined) -> (itemset, support)`` that of the second pass, ``later(mined, k, cands, their number)`` those after it.
-
-    Pass 2 needs no candidate table, since every pair of large items is a candidate.
-    Each pass stores its large sets; counts, and the ids of up to 5,000 large items, reach the driver.
-    """
+def first_pass(lines: DataFrame, min_support: str, strict: bool = False, total: int | None = None) -> Mined:
+    """Dictionary, large items, and baskets cut to them: what every further pass starts from, stored once."""
     lines = keep(lines, "lines")
     names = keep(it.dictionary(lines), "names")
-    whole = bk.build(lines, names)
     total = lines.select("tid").distinct().count() if total is None else total
     bound = min_count(min_support, total, strict)
     large1 = keep(pass_one(names, bound), "large1")
     n_items, n = names.count(), large1.count()
-    cut = keep(bk.restrict(whole, large1.select(F.col("itemset")[0].alias("item_id")), n), "baskets")
-    out = Mined(names, total, bound, cut, {1: large1}, [(1, n_items, n)])
-    k = 1
+    # Items that are not large find no id, so baskets are cut as they are built; one that loses all its items stays.
+    cut = keep(bk.build(lines, names.where(F.col("support") >= bound), how="left"), "baskets")
+    return Mined(names, total, bound, cut, {1: large1}, [(1, n_items, n)])
+
+
+def levelwise(lines: DataFrame, min_support: str, max_k: int | None = None, strict: bool = False, counter=None, total: int | None = None, pass_two=None, later=None, first: Mined | None = None) -> Mined:
+    """Mine distinct lines (tid, item). ``counter(baskets, k, cands, large) -> (itemset, support)`` replaces the default from k = 3 on,
+    ``pass_two(mined) -> (itemset, support)`` that of the second pass, ``later(mined, k, cands, their number)`` those after it.
+    ``first`` is a first pass over the same lines and threshold that is there already.
+
+    Pass 2 needs no candidate table, since every pair of large items is a candidate.
+    Each pass stores its large sets; counts, and the ids of up to 5,000 large items, reach the driver.
+    """
+    out = first or first_pass(lines, min_support, strict, total)
+    out = replace(out, large={1: out.large[1]}, passes=out.passes[:1])
+    cut, bound, n, k = out.baskets, out.bound, out.passes[0][2], 1
     while n and (max_k is None or k < max_k):
         k += 1
         if n < k:  # a set of size k needs k large subsets

@@ -19,6 +19,14 @@ def slot_of(ids: Column, slots: int = SLOTS) -> Column:
     return F.pmod(portable_hash(ids), F.lit(slots)).cast("int")
 
 
+def slot_of_columns(ids: list[str], slots: int = SLOTS) -> Column:
+    """``slot_of`` of an itemset that lies in columns: plain arithmetic, which is compiled."""
+    h = F.lit(0).cast("long")
+    for c in ids:
+        h = F.pmod(h * MULTIPLIER + F.col(c).cast("long") + INCREMENT, F.lit(MODULUS))
+    return F.pmod(h, F.lit(slots)).cast("int")
+
+
 def uniform_map(spark: SparkSession, lanes: list[int], slots: int = SLOTS) -> DataFrame:
     """Equal consecutive slot ranges [lo, hi) for the lanes in order."""
     n = len(lanes)

@@ -1,9 +1,10 @@
 """What a lane does in an interval, and how long it takes: both measured by the clock of the thread that does it.
 
 Expanding: baskets become k-itemsets, equal ones of a batch are summed. Probing: every
-itemset that a lane receives is looked up and counted. A slow machine is stood for by doing
-a lane's work several times over; how often is known to the worker alone. The clock's
-sums, and no speeds, are what the planner sees.
+itemset that a lane receives is looked up and counted. All work is done once. A slow machine
+is stood for by its clock, whose seconds count as many times as the machine is slower than
+the unit of rate 1; how often is known to the worker alone. The clock's sums, and no
+speeds, are what the planner sees.
 """
 
 from __future__ import annotations
@@ -18,14 +19,15 @@ from pyspark.sql import functions as F
 
 from evenmine.operators import slots as sl
 
-#: Rounds of work of a machine of rate 1; one of rate r does this many divided by r.
-ROUNDS = 5
+#: Baskets whose equal itemsets are summed before they are sent, and received rows that are summed before they are stored.
+BLOCK, ROWS = 1 << 16, 1 << 20
 #: Rows and candidates that one matrix of the general form holds.
 TILE = 2048
 
 
-def rounds(lanes: list[tuple[int, float, float]]) -> dict[int, int]:
-    return {lane: max(1, round(ROUNDS / rate)) for lane, rate, _ in lanes}
+def paces(lanes: list[tuple[int, float, float]]) -> dict[int, float]:
+    """How often a second of each lane's clock counts."""
+    return {lane: 1 / rate for lane, rate, _ in lanes}
 
 
 def _ragged(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -79,64 +81,91 @@ def _groups(batch: pa.RecordBatch, column: int) -> Iterator[tuple[int, pa.Record
         yield int(lane), batch.filter(pa.array(lanes == lane)) if len(np.unique(lanes)) > 1 else batch
 
 
-def expanded(baskets: DataFrame, k: int, pace: dict[int, int], cands: np.ndarray | None = None) -> DataFrame:
+def _blocks(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[int, pa.ListArray]]:
+    """(lane, its baskets) of a task, a block at a time."""
+    held_: dict[int, list[pa.Array]] = {}
+    for batch in batches:
+        for lane, part in _groups(batch, 0):
+            own = held_.setdefault(lane, [])
+            own.append(part.column(1))
+            if sum(map(len, own)) >= BLOCK:
+                yield lane, pa.concat_arrays(held_.pop(lane))
+    for lane, own in held_.items():
+        yield lane, pa.concat_arrays(own)
+
+
+def expanded(baskets: DataFrame, k: int, pace: dict[int, float], cands: np.ndarray | None = None) -> DataFrame:
     """From (expand_lane, items): rows of kind 0 with partial counts of itemsets, and rows of kind 1 with a lane's baskets (n), itemsets (work) and seconds.
 
     Pairs are generated; of larger sets those that are candidates, whose table is given.
     """
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for lane, part in _groups(batch, 0):
-                began = time.thread_time()
-                for _ in range(pace.get(lane, ROUNDS)):
-                    items, lengths = _ragged(part.column(1))
-                    if cands is None:
-                        keys, n = pairs(items, lengths)
-                        sets = np.stack([keys >> 32, keys & 0xFFFFFFFF], axis=1)
-                    else:
-                        n = held(items, lengths, cands)
-                        sets, n = cands[n > 0], n[n > 0]
-                secs = time.thread_time() - began
-                if len(n):
-                    yield _table(k, 0, lane, sets, n)
-                yield _table(k, 1, lane, np.zeros((1, k), np.int64), np.array([part.num_rows]), int(n.sum()), secs)
+        for lane, part in _blocks(batches):
+            began = time.thread_time()
+            items, lengths = _ragged(part)
+            if cands is None:
+                keys, n = pairs(items, lengths)
+                sets = np.stack([keys >> 32, keys & 0xFFFFFFFF], axis=1)
+            else:
+                n = held(items, lengths, cands)
+                sets, n = cands[n > 0], n[n > 0]
+            secs = (time.thread_time() - began) * pace.get(lane, 1.0)
+            if len(n):
+                yield _table(k, 0, lane, sets, n)
+            yield _table(k, 1, lane, np.zeros((1, k), np.int64), np.array([len(part)]), int(n.sum()), secs)
 
     return baskets.select("expand_lane", "items").mapInArrow(run, columns(k))
 
 
-def probed(sent: DataFrame, k: int, pace: dict[int, int]) -> DataFrame:
+def probed(sent: DataFrame, k: int, pace: dict[int, float]) -> DataFrame:
     """Rows dealt to their owners (``lane``): each batch's itemsets are looked up and counted as often as they were generated.
 
-    Kind 0: counts; kind 1: passed on; kind 2: a lane's probes (work) and seconds.
+    Kind 0: counts, summed over what a task receives; kind 1: passed on; kind 2: a lane's probes (work) and seconds.
     """
 
+    def summed(lane: int, own: list[tuple[np.ndarray, np.ndarray]], work: int, secs: float) -> Iterator[pa.RecordBatch]:
+        began = time.thread_time()
+        sets, n = np.concatenate([s for s, _ in own]), np.concatenate([c for _, c in own])
+        order = np.argsort(sets[:, 0] << 32 | sets[:, 1]) if k == 2 else np.lexsort(sets.T)
+        sets, n = sets[order], n[order]
+        first = np.flatnonzero(np.r_[True, (sets[1:] != sets[:-1]).any(axis=1)])
+        sets, n = sets[first], np.add.reduceat(n, first)
+        secs += (time.thread_time() - began) * pace.get(lane, 1.0)
+        yield _table(k, 0, lane, sets, n)
+        yield _table(k, 2, lane, np.zeros((1, k), np.int64), np.zeros(1, np.int64), work, secs)
+
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got: dict[int, tuple[list, int, float]] = {}
         for batch in batches:
             kinds = batch.column(0).to_numpy()
             if (kinds == 1).any():
                 yield batch.filter(pa.array(kinds == 1))
             for lane, part in _groups(batch.filter(pa.array(kinds == 0)), 1):
                 began = time.thread_time()
-                for _ in range(pace.get(lane, ROUNDS)):
-                    sets = np.stack([c.to_numpy().astype(np.int64) for c in part.columns[2 : 2 + k]], axis=1)
-                    n = part.column(2 + k).to_numpy()
-                    key = np.zeros(len(n), np.int64)
-                    for i in range(k):
-                        key = (key * sl.MULTIPLIER + sets[:, i] + sl.INCREMENT) % sl.MODULUS
-                    # One step a probe: each generated itemset finds its row and raises the count there.
-                    order = np.argsort(key, kind="stable")
-                    row = order[np.searchsorted(key[order], np.repeat(key, n))]
-                    np.bincount(row, minlength=len(n))
-                secs = time.thread_time() - began
-                yield _table(k, 0, lane, sets, n)
-                yield _table(k, 2, lane, np.zeros((1, k), np.int64), np.zeros(1, np.int64), int(n.sum()), secs)
+                sets = np.stack([c.to_numpy().astype(np.int64) for c in part.columns[2 : 2 + k]], axis=1)
+                n = part.column(2 + k).to_numpy()
+                key = np.zeros(len(n), np.int64)
+                for i in range(k):
+                    key = (key * sl.MULTIPLIER + sets[:, i] + sl.INCREMENT) % sl.MODULUS
+                # One step a probe: each generated itemset finds its row and raises the count there.
+                order = np.argsort(key, kind="stable")
+                row = order[np.searchsorted(key[order], np.repeat(key, n))]
+                np.bincount(row, minlength=len(n))
+                secs = (time.thread_time() - began) * pace.get(lane, 1.0)
+                own, work, before = got.pop(lane, ([], 0, 0.0))
+                own.append((sets, n))
+                got[lane] = own, work + int(n.sum()), before + secs
+                if sum(len(c) for _, c in own) >= ROWS:
+                    yield from summed(lane, *got.pop(lane))
+        for lane, (own, work, secs) in got.items():
+            yield from summed(lane, own, work, secs)
 
     return sent.mapInArrow(run, columns(k))
 
 
 def dealt(sent: DataFrame, k: int, dest) -> DataFrame:
     """Itemsets sent to the lane that owns their slot; a lane's slots are spread over tasks."""
-    slot = sl.slot_of(F.array(*[f"c{i}" for i in range(1, k + 1)]))
+    slot = sl.slot_of_columns([f"c{i}" for i in range(1, k + 1)])
     to = F.when(F.col("kind") == 0, dest(F.col("lane"), slot)).otherwise(F.col("lane"))
     return sent.withColumn("lane", to).withColumn("slot", slot).repartition("lane", "slot").drop("slot")
