@@ -3,10 +3,12 @@
 from pyspark.sql import functions as F
 
 from evenmine.operators import baskets as bk
+from evenmine.operators import mine
 from evenmine.operators import slots as sl
 from evenmine.plans import work
 from evenmine.sources import synth
 from tests.conftest import SF
+from tests.test_oracles import QUERIES
 from tests.test_runs import plan_of
 
 
@@ -36,3 +38,10 @@ def test_equal_itemsets_of_a_task_are_summed(spark):
 def test_slot_in_columns_is_the_slot_of_the_array(spark):
     t = spark.range(200).select(*[((F.col("id") * (7919 + i)) % 100_003).cast("int").alias(f"c{i}") for i in (1, 2, 3)])
     assert t.where(sl.slot_of(F.array("c1", "c2", "c3")) != sl.slot_of_columns(["c1", "c2", "c3"])).count() == 0
+
+
+def test_runs_over_the_same_lines_store_them_once(spark, monkeypatch):
+    stored, keep = [], mine.keep
+    monkeypatch.setattr(mine, "keep", lambda df, name="table": stored.append(name) or keep(df, name))
+    assert len(QUERIES["w18_variants"](spark, SF).collect()) == 3
+    assert stored.count("lines") == stored.count("baskets") == 1 and stored.count("large2") == 3
