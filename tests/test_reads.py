@@ -17,7 +17,7 @@ def lopsided(tmp_path_factory):
     return str(at)
 
 
-@pytest.mark.parametrize("name", ["c02_elapsed", "c04_trace", "c07_weight_trace", "c08_moves_trace", "c18_read_done", "m32_rate_change", "o63_apply_in_pandas", "w10_scaleup"])
+@pytest.mark.parametrize("name", ["c02_elapsed", "c04_trace", "c07_weight_trace", "c08_moves_trace", "c18_read_done", "m32_rate_change", "o63_apply_in_pandas", "w10_scaleup", "w11_idle_times"])
 def test_modelled_runs_follow_the_orders(spark, lopsided, name):
     whole, few = (sorted(map(tuple, QUERIES[name](spark, d).collect())) for d in (SF, lopsided))
     assert whole and few and whole != few
