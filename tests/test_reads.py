@@ -21,3 +21,8 @@ def lopsided(tmp_path_factory):
 def test_modelled_runs_follow_the_orders(spark, lopsided, name):
     whole, few = (sorted(map(tuple, QUERIES[name](spark, d).collect())) for d in (SF, lopsided))
     assert whole and few and whole != few
+
+
+def test_python_source_reads_the_lines(spark, lopsided):
+    found = [tuple(r) for r in QUERIES["o10_python_source"](spark, lopsided).collect()]
+    assert sorted(found) == sorted(duckdb.sql(f"SELECT DISTINCT l_orderkey, l_partkey % 50 FROM '{lopsided}/lineitem.parquet'").fetchall())
