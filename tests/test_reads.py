@@ -26,3 +26,10 @@ def test_modelled_runs_follow_the_orders(spark, lopsided, name):
 def test_python_source_reads_the_lines(spark, lopsided):
     found = [tuple(r) for r in QUERIES["o10_python_source"](spark, lopsided).collect()]
     assert sorted(found) == sorted(duckdb.sql(f"SELECT DISTINCT l_orderkey, l_partkey % 50 FROM '{lopsided}/lineitem.parquet'").fetchall())
+
+
+def test_inspected_plan_is_run(spark):
+    found = {r["what"]: r["value"] for r in QUERIES["o70_inspect"](spark, SF).collect()}
+    count = lambda q: duckdb.sql(f"SELECT count(*) FROM {q}").fetchall()[0][0]
+    assert int(found["rows read"]) == sum(count(f"'{SF}/{t}.parquet'") for t in ("lineitem", "part", "orders"))
+    assert int(found["rows"]) == count(f"(SELECT DISTINCT o_custkey, p_brand FROM '{SF}/lineitem.parquet' JOIN '{SF}/part.parquet' ON l_partkey = p_partkey JOIN '{SF}/orders.parquet' ON l_orderkey = o_orderkey)")
