@@ -637,5 +637,9 @@ def model_path() -> str:
     return path("piece_bpe_32k.model")
 
 
+#: Samples a document in the registered query: enough that the agenda is searched at several levels, not split once.
+QUERY_K = 8
+
+
 def query(spark, sf_dir: str) -> DataFrame:
-    return sample(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"), model_path(), with_ids=False)
+    return sample(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"), model_path(), QUERY_K, with_ids=False)

@@ -124,3 +124,19 @@ def test_extreme_random_words_stay_inside_the_lattice(vocab, documents, monkeypa
         lat = s.Lattices(vocab)
         for t, rows in zip(texts, s.sample_slice(lat, texts, keys(30), 1), strict=True):
             assert s.decode(vocab, rows[0][3]) == t.replace(s.BLANK, " ") and rows[0][0] <= 0
+
+
+def test_query_searches_the_agenda_beyond_its_first_split(spark):
+    """Eight different segmentations of every text of some length, best perturbed value first; all of a short one."""
+    from tests.conftest import SF
+
+    by_doc: dict = {}
+    for r in s.query(spark, SF).collect():
+        by_doc.setdefault(r["doc_id"], []).append(r)
+    sizes = {r["doc_id"]: r["n"] for r in spark.read.parquet(f"{SF}/documents.parquet").selectExpr("doc_id", "length(coalesce(text, '')) AS n").collect()}
+    assert set(by_doc) == set(sizes)
+    for doc, rows in by_doc.items():
+        rows.sort(key=lambda r: r["sample_no"])
+        assert len(rows) == 8 or sizes[doc] < 20
+        assert len({r["ids_crc32"] for r in rows}) == len(rows) and all(r["round_trip"] for r in rows)
+        assert [r["perturbed"] for r in rows] == sorted((r["perturbed"] for r in rows), reverse=True)
