@@ -33,10 +33,12 @@ import heapq
 import math
 import re
 import zlib
+from bisect import bisect_right
 from collections import defaultdict
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
-from itertools import chain, count, islice
+from itertools import accumulate, chain, count, islice
+from operator import sub
 
 import numpy as np
 import pyarrow as pa
@@ -50,7 +52,7 @@ RANK_SHIFT = 10.0
 BLANK = "▁"
 UNIT = re.compile(f"{BLANK}+[^{BLANK}\n]*|[^{BLANK}\n]+|\n")
 #: Characters of text that are worked on at once, and of distinct units that a worker keeps (60 bytes each).
-SLICE, CAPACITY = 500_000, 4_000_000
+SLICE, CAPACITY = 1_000_000, 4_000_000
 CHARS = 1 << 13
 #: Piece lengths that most characters need at most: in building, and in what is kept.
 SHORT, NARROW = 5, 8
@@ -91,6 +93,8 @@ class Vocabulary:
         pieces = {self.sp.id_to_piece(i): i for i in range(size) if not special[i] and not self.sp.is_byte(i)}
         self.surface = [b"" if special[i] else bytes([int(self.sp.id_to_piece(i)[3:5], 16)]) if self.sp.is_byte(i) else self.sp.id_to_piece(i).encode() for i in range(size)]
         self.pieces = np.array(self.surface, object)
+        #: Surfaces, and one of no bytes for an unknown character.
+        self.decoder = pa.array([*self.surface, b""], pa.binary())
         rank = np.array([max(0.0, -self.sp.get_score(i)) if self.surface[i] and not self.sp.is_byte(i) else np.inf for i in range(size)])
         weight = 1 / (rank + RANK_SHIFT)
         last = weight[weight > 0].min()
@@ -136,14 +140,16 @@ class Vocabulary:
     def walk(self, keys: np.ndarray) -> np.ndarray:
         """The trie's next state for each key, or -1."""
         at = self._slot(keys)
-        out = np.full(len(keys), -1, np.int32)
-        left = np.arange(len(keys))
+        there = self.keys.take(at)
+        hit = there == keys
+        out = np.where(hit, self.next.take(at), np.int32(-1))
+        left = np.flatnonzero(~hit & (there >= 0))
         while len(left):
+            at[left] = (at[left] + 1) & ((1 << self.bits) - 1)
             there = self.keys[at[left]]
             hit = there == keys[left]
             out[left[hit]] = self.next[at[left[hit]]]
             left = left[~hit & (there >= 0)]
-            at[left] = (at[left] + 1) & ((1 << self.bits) - 1)
         return out
 
 
@@ -173,12 +179,12 @@ class Lattices:
         self.far = np.full(capacity, -1, np.int32)
         self.far_cum, self.far_piece = np.ones((0, w), np.float32), np.full((0, w), -1, np.int16)
 
-    def places(self, lists: list[list[str]]) -> list[np.ndarray]:
-        """Where each unit of each list begins. Units not held yet are built, in the order of first use: frequent ones then lie close together."""
+    def places(self, lists: list[list[str]]) -> np.ndarray:
+        """Where each unit of the lists begins, one list after another. Units not held yet are built, in the order of first use: frequent ones then lie close together."""
         for fresh in (False, True):
             had = len(self.number)
             get = self.number.__getitem__
-            numbers = [np.fromiter(map(get, x), np.int64, len(x)) for x in lists]
+            numbers = np.fromiter(map(get, chain.from_iterable(lists)), np.int64, sum(map(len, lists)))
             new = list(map(unit_of, islice(self.number, had, None)))
             size = sum(map(len, new))
             if fresh or self.used + size <= self.capacity:
@@ -186,7 +192,7 @@ class Lattices:
             self._clear(max(CAPACITY, sum(len(unit_of(k)) for k in set(chain.from_iterable(lists)))))
         if new:
             self._build(new, size)
-        return [self.start[x] for x in numbers]
+        return self.start.take(numbers)
 
     def _build(self, units: list[str], n: int) -> None:
         v, w, at = self.v, self.v.width, self.used
@@ -197,85 +203,81 @@ class Lattices:
         end = np.repeat(start + lengths, lengths)
         self.code[at : at + n], self.end[at : at + n] = code, end + at
         ch = v.char[code].astype(np.int64)
-        score = np.full((n, w), -np.inf, np.float32)
-        piece = np.full((n, w), -1, np.int16)
+        # By length, then character: every step below is then a few passes over whole rows.
+        score = np.full((w, n), -np.inf, np.float32)
+        piece = np.full((w, n), -1, np.int16)
         longest = np.ones(n, np.int8)
         pos, state = np.arange(n), np.zeros(n, np.int64)
         for k in range(w):
-            ok = pos + k < end[pos]
-            pos, state = pos[ok], state[ok]
-            c = ch[pos + k]
-            known = c >= 0
-            pos, state, c = pos[known], state[known], c[known]
+            ok = np.flatnonzero(pos + k < end.take(pos))
+            pos, state = pos.take(ok), state.take(ok)
+            c = ch.take(pos + k)
+            known = np.flatnonzero(c >= 0)
+            pos, state, c = pos.take(known), state.take(known), c.take(known)
             state = v.walk(state * CHARS + c).astype(np.int64) if k else v.root[c]
-            known = state >= 0
-            pos, state = pos[known], state[known]
+            known = np.flatnonzero(state >= 0)
+            pos, state = pos.take(known), state.take(known)
             if not len(pos):
                 break
-            ends = v.ends[state]
-            full = ends >= 0
-            score[pos[full], k] = v.logp[ends[full]]
-            piece[pos[full], k] = ends[full]
-            longest[pos[full]] = k + 1
-        alone = np.flatnonzero(np.isneginf(score[:, 0]))
+            ends = v.ends.take(state)
+            full = np.flatnonzero(ends >= 0)
+            here, ends = pos.take(full), ends.take(full)
+            score[k][here] = v.logp.take(ends)
+            piece[k][here] = ends
+            longest[here] = k + 1
+        alone = np.flatnonzero(np.isneginf(score[0]))
         size = 1 + (code[alone] > 0x7F) + (code[alone] > 0x7FF) + (code[alone] > 0xFFFF)
-        score[alone, 0] = size * v.byte_logp
+        score[0][alone] = size * v.byte_logp
         one = alone[size == 1]
-        piece[one, 0] = v.ascii_id[code[one]]
+        piece[0][one] = v.ascii_id[code[one]]
         # Backward sums by distance from the unit's end: all units take a step at once.
         far = (end - np.arange(n)).astype(np.int32)
-        order = np.argsort(far, kind="stable")
-        cuts = np.searchsorted(far[order], np.arange(1, int(far.max()) + 2))
+        most = int(far.max())
+        order = np.argsort(far.astype(np.uint16) if most < 1 << 16 else far, kind="stable")
+        cuts = np.searchsorted(far.take(order), np.arange(1, most + 2))
         beta = np.zeros(n + w + 1, np.float32)
-        cum = self.cum[at : at + n]
-        cum.fill(1.0)
-        self.piece[at : at + n] = piece[:, :NARROW]
+        cum = np.ones((NARROW, n), np.float32)
         apart = np.flatnonzero(longest > NARROW)
         slot = np.full(n, -1, np.int32)
         slot[apart] = np.arange(len(apart))
         far_cum = np.ones((len(apart), w), np.float32)
-        steps = np.arange(1, w + 1)
         for d in range(1, len(cuts)):
             group = order[cuts[d - 1] : cuts[d]]
             # Most characters begin short pieces only; the few others are worked on apart, at full width.
-            short = longest[group] <= SHORT
+            short = longest.take(group) <= SHORT
             for rows, most in ((group[short], SHORT), (group[~short], w)):
                 if not len(rows):
                     continue
                 m = min(d, most)
-                s = score[rows, :m]
-                if m == d:
-                    s[:, : m - 1] += beta[rows[:, None] + steps[: m - 1]]
-                else:
-                    s += beta[rows[:, None] + steps[:m]]
-                top = s.max(axis=1)
-                np.exp(s - top[:, None], out=s)
-                np.cumsum(s, axis=1, out=s)
-                beta[rows] = top + np.log(s[:, -1])
-                s /= s[:, -1:]
+                s = score[:m].take(rows, axis=1)
+                for j in range(m - (m == d)):
+                    s[j] += beta.take(rows + (j + 1))
+                top = s.max(axis=0)
+                s -= top
+                np.exp(s, out=s)
+                np.cumsum(s, axis=0, out=s)
+                beta[rows] = top + np.log(s[-1])
+                s /= s[-1].copy()
                 # Beyond the last reachable length everything is one, and rounding never hides it.
-                s[:, -1] = 1.0
-                if m <= NARROW:
-                    cum[rows, :m] = s
-                else:
-                    cum[rows] = s[:, :NARROW]
+                s[-1] = 1.0
+                for j in range(min(m, NARROW)):
+                    cum[j][rows] = s[j]
                 if most > SHORT and len(long := np.flatnonzero(slot[rows] >= 0)):
-                    far_cum[slot[rows[long]], :m] = s[long]
+                    far_cum[slot[rows[long]], :m] = s[:, long].T
+        self.cum[at : at + n], self.piece[at : at + n] = cum.T, piece[:NARROW].T
         self.far[at : at + n] = np.where(slot >= 0, slot + len(self.far_cum), -1)
-        self.far_cum, self.far_piece = np.concatenate([self.far_cum, far_cum]), np.concatenate([self.far_piece, piece[apart]])
+        self.far_cum, self.far_piece = np.concatenate([self.far_cum, far_cum]), np.concatenate([self.far_piece, piece[:, apart].T])
         self.used = at + n
 
-    def row(self, p: int) -> np.ndarray:
-        """Cumulative probabilities of all lengths at a character."""
+    def chances(self, p: int) -> list[float]:
+        """The chance of each length at a character; lengths beyond ``NARROW`` only where there are any."""
         i = self.far[p]
-        return self.far_cum[i] if i >= 0 else np.concatenate([self.cum[p], np.ones(self.v.width - NARROW, np.float32)])
+        row = (self.far_cum[i] if i >= 0 else self.cum[p]).tolist()
+        return [row[0], *map(sub, row[1:], row)]
 
-    def ids(self, at: np.ndarray, size: np.ndarray) -> np.ndarray:
-        """Piece ids of edges; -1 for the bytes of an unknown character."""
-        out = self.piece[at, np.minimum(size, NARROW - 1)]
-        if len(long := np.flatnonzero(size >= NARROW)):
-            out[long] = self.far_piece[self.far[at[long]], size[long]]
-        return out
+    def id_of(self, p: int, size: int) -> int:
+        """Piece id of an edge; -1 for the bytes of an unknown character."""
+        return int(self.piece[p, size] if size < NARROW else self.far_piece[self.far[p], size])
 
 
 @lru_cache(maxsize=1)
@@ -306,66 +308,117 @@ def mixed_one(x: int) -> int:
     return x ^ (x >> 31)
 
 
-def draw(lat: Lattices, pos: np.ndarray, keys: np.ndarray, unit_no: np.ndarray, pop: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Exact draws from each position to its unit's end: (owner, position, length - 1, log chance), ordered by owner, then step.
+#: An edge drawn: chance, piece id (-1 for the bytes of an unknown character), length - 1.
+EDGE = np.dtype([("chance", "<f4"), ("id", "<i2"), ("size", "u1"), ("", "u1")])
+
 
-    The random word of a step is a function of (key, pop, unit, step) alone.
+def draw(lat: Lattices, pos: np.ndarray, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Exact draws from each position to its unit's end: where the edges of each position begin (and all end), and the edges.
+
+    The random word of a step is a function of (word, step) alone.
     """
     n = len(pos)
-    if not n:
-        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0),)
-    base = mixed(keys + unit_no.astype(np.uint64) * np.uint64(STEP) + np.uint64((pop + 1) * SECOND & MASK))
-    owner, at, size, chance = [], [], [], []
+    base = mixed(words)
+    drawn, owner = [], []
     live, p = np.arange(n), pos
-    here = np.arange(n)
-    step = 0
-    while len(live):
-        u = mixed(base[live] + np.uint64((step + 1) * STEP & MASK))
+    row = np.arange(0, n * NARROW, NARROW)
+    count = np.zeros(n, np.int64)
+    pieces = lat.piece.reshape(-1)
+    while len(p):
+        u = mixed((base.take(live) if owner else base) + np.uint64((len(owner) + 1) * STEP & MASK))
         # 23 bits and a half: exact in single precision, so never one.
         u = (u >> np.uint64(41)).astype(np.float32)
         u += np.float32(0.5)
         u *= np.float32(2.0**-23)
-        rows = lat.cum[p]
+        rows = lat.cum.take(p, axis=0)
         # One byte a comparison: their number is the bits set in the row's word.
-        k = np.bitwise_count((rows <= u[:, None]).view(np.uint64)[:, 0]).astype(np.int64)
+        k = np.bitwise_count((rows <= u[:, None]).view(np.uint64)[:, 0])
         long = np.flatnonzero(k == NARROW)
         k[long] = NARROW - 1
-        i = here[: len(live)]
-        q = rows[i, k]
-        below = rows[i, k - 1]
-        below[k == 0] = 0
-        q -= below
+        flat, i = rows.reshape(-1), row[: len(p)] + k
+        q = flat.take(i)
+        i -= 1
+        # A first length has nothing below it; the entry before it belongs to another row.
+        q -= flat.take(i) * (k > 0)
+        edge = np.zeros(len(p), EDGE)
+        edge["id"] = pieces.take(p * NARROW + k)
         if len(long):
-            wide = lat.far_cum[lat.far[p[long]]]
-            k[long] = np.minimum((wide <= u[long, None]).sum(axis=1), wide.shape[1] - 1)
-            j = here[: len(long)]
-            q[long] = wide[j, k[long]] - wide[j, k[long] - 1]
+            far = lat.far[p[long]]
+            wide = lat.far_cum[far]
+            longer = np.minimum((wide <= u[long, None]).sum(axis=1), wide.shape[1] - 1)
+            j = np.arange(len(long))
+            k[long] = longer
+            q[long] = wide[j, longer] - wide[j, longer - 1]
+            edge["id"][long] = lat.far_piece[far, longer]
+        edge["chance"], edge["size"] = q, k
         owner.append(live)
-        at.append(p)
-        size.append(k)
-        chance.append(q)
-        p = p + k + 1
-        going = p < lat.end[at[-1]]
-        live, p = live[going], p[going]
-        step += 1
-    count = np.zeros(n, np.int64)
-    for o in owner:
-        count[o] += 1
-    first = np.cumsum(count) - count
-    total = int(count.sum())
-    own, a, s, c = np.repeat(here, count), np.empty(total, np.int64), np.empty(total, np.int64), np.empty(total, np.float32)
-    for t, (o, x, k, q) in enumerate(zip(owner, at, size, chance, strict=True)):
-        to = first[o] + t
-        a[to], s[to], c[to] = x, k, q
-    return own, a, s, np.log(np.maximum(c, np.float32(1e-30))).astype(np.float64)
+        drawn.append(edge)
+        count[live] = len(owner)
+        after = p + k
+        after += 1
+        going = np.flatnonzero(after < lat.end.take(p))
+        live, p = live.take(going), after.take(going)
+    first = np.zeros(n + 1, np.int64)
+    np.cumsum(count, out=first[1:])
+    out = np.empty(int(first[-1]), np.uint64)
+    for t, (o, edge) in enumerate(zip(owner, drawn, strict=True)):
+        to = first.take(o)
+        to += t
+        out[to] = edge.view(np.uint64)
+    return first, out.view(EDGE)
+
+
+class Drawn:
+    """The edges that one pop draws for all texts of a slice, side by side, with what is derived from them."""
+
+    def __init__(self, lat: Lattices, pos: np.ndarray, words: np.ndarray):
+        self.lat, self.pos = lat, pos
+        #: Where each position's edges begin.
+        self.first, edges = draw(lat, pos, words)
+        self.size = edges["size"]
+        self.cost = np.zeros(len(edges) + 1)
+        np.cumsum(-np.log(np.maximum(edges["chance"], np.float32(1e-30))), dtype=np.float64, out=self.cost[1:])
+        self.ids = edges["id"].astype(np.int32)
+        self.unknown = np.flatnonzero(self.ids < 0)
+        # Decoded at once; unknown characters are spelt later, by text.
+        there = np.where(self.ids < 0, len(lat.v.surface), self.ids) if len(self.unknown) else self.ids
+        decoded = lat.v.decoder.take(pa.array(there))
+        _, offsets, data = decoded.buffers()
+        self.offsets = np.frombuffer(offsets, np.int32)[decoded.offset : decoded.offset + len(there) + 1]
+        self.data = memoryview(data) if data else memoryview(b"")
 
 
 class Path:
-    """One segmentation: edges (position, length - 1), their unit, and cumulative log chance."""
+    """One segmentation: a parent's first ``kept`` edges (counted from the text's begin), the piece ``left`` by which it leaves
+    the parent, and the edges ``begin`` to ``end`` of those drawn together, whose heads are ``head`` on; the first is of unit ``unit``.
+
+    ``cost``: the log chance up to an edge, negated, as a running sum that is right but for ``base``.
+    """
 
-    def __init__(self, unit: np.ndarray, at: np.ndarray, size: np.ndarray, logq: np.ndarray):
-        self.unit, self.at, self.size, self.logq = unit, at, size, logq
-        self.cum = np.concatenate([[0.0], np.cumsum(logq)])
+    __slots__ = ("base", "begin", "drawn", "end", "head", "heads", "ids", "kept", "ok", "parent", "unit", "written")
+
+    def __init__(self, drawn: Drawn, head: int, heads: int, unit: int, base: float):
+        self.drawn, self.head, self.heads, self.unit = drawn, head, heads, unit
+        self.begin, self.end = int(drawn.first[head]), int(drawn.first[head + heads])
+        self.base = base - float(drawn.cost[self.begin])
+
+    def cost(self, edge: int) -> float:
+        return self.base + float(self.drawn.cost[edge])
+
+    def head_of(self, edge: int) -> int:
+        """The head that an edge was drawn from; heads without edges do not exist."""
+        return self.head + int(self.drawn.first[self.head : self.head + self.heads].searchsorted(edge, "right")) - 1
+
+    def place(self, edge: int) -> int:
+        """The lattice position where an edge begins."""
+        h = self.head_of(edge)
+        first = int(self.drawn.first[h])
+        return int(self.drawn.pos[h]) + edge - first + sum(self.drawn.size[first:edge].tolist())
+
+    def places(self) -> list[int]:
+        """Positions of all edges; the parent is left where its own edge began."""
+        own = [self.place(e) for e in range(self.begin, self.end)]
+        return own if self.parent is None else self.parent.places()[: self.kept + 1] + own
 
 
 def _truncated(location: float, bound: float, u: float) -> float:
@@ -398,49 +451,41 @@ class Search:
 
     def push_range(self, bound: float, path: Path, a: int, b: int) -> None:
         if a < b:
-            self.push(bound, _minus(path.cum[a], path.cum[b]), ("range", path, a, b))
+            self.push(bound, _minus(-path.cost(a), -path.cost(b)), ("range", path, a, b))
 
-    def push_node(self, bound: float, lat: Lattices, path: Path, depth: int, taken: frozenset[int]) -> None:
-        left = 1.0 - sum(self._chance(lat, path.at[depth], k) for k in taken)
-        if left > 1e-6 and len(taken) < int((np.diff(lat.row(path.at[depth]), prepend=np.float32(0)) > 0).sum()):
-            self.push(bound, path.cum[depth] + math.log(left), ("node", path, depth, taken))
+    def push_node(self, bound: float, row: list[float], path: Path, edge: int, taken: frozenset[int]) -> None:
+        """``row``: the chances of all lengths there."""
+        left = 1.0 - sum([row[k] for k in taken])
+        if left > 1e-6 and len(taken) < sum([x > 0 for x in row]):
+            self.push(bound, math.log(left) - path.cost(edge), ("node", path, edge, taken))
 
-    @staticmethod
-    def _chance(lat: Lattices, p: int, k: int) -> float:
-        row = lat.row(p)
-        return float(row[k] - (row[k - 1] if k else 0))
-
-    def branch(self, lat: Lattices) -> tuple[float, Path, int, int] | None:
-        """Pop the best set: (perturbed value, path, depth, edge taken there); what else the set holds goes back."""
+    def branch(self, lat: Lattices) -> tuple[float, Path, int, int, int, float] | None:
+        """Pop the best set: (perturbed value, path, edge, its position, length - 1 taken there, its chance); what else the set holds goes back."""
         if not self.heap:
             return None
         negative, _, item = heapq.heappop(self.heap)
         bound, path = -negative, item[1]
         if item[0] == "range":
             a, b = item[2], item[3]
-            rel = path.cum[a : b + 1] - path.cum[a]
-            v = self._u() * -math.expm1(rel[-1])
-            depth = a + min(int(np.searchsorted(-rel[1:], -math.log1p(-v))), b - a - 1)
-            while self._exhausted(lat, path, depth):
-                depth = depth - 1 if depth > a else b - 1
-            taken = frozenset((int(path.size[depth]),))
-            self.push_range(bound, path, a, depth)
-            self.push_range(bound, path, depth + 1, b)
+            low = float(path.drawn.cost[a])
+            v = self._u() * -math.expm1(low - float(path.drawn.cost[b]))
+            edge = a + min(int(path.drawn.cost[a + 1 : b + 1].searchsorted(low - math.log1p(-v))), b - a - 1)
+            row = lat.chances(at := path.place(edge))
+            while sum([x > 0 for x in row]) < 2:
+                # No other edge leaves here: its mass is rounding.
+                edge = edge - 1 if edge > a else b - 1
+                row = lat.chances(at := path.place(edge))
+            taken = frozenset((int(path.drawn.size[edge]),))
+            self.push_range(bound, path, a, edge)
+            self.push_range(bound, path, edge + 1, b)
         else:
-            depth, taken = item[2], item[3]
-        row = np.diff(lat.row(path.at[depth]).astype(np.float64), prepend=0.0)
-        row[list(taken)] = 0
-        c = np.cumsum(row)
-        edge = int(np.searchsorted(c, self._u() * c[-1], side="right"))
-        edge = min(edge, int(np.flatnonzero(row > 0)[-1]))
-        self.push_node(bound, lat, path, depth, taken | {edge})
-        return bound, path, depth, edge
-
-    @staticmethod
-    def _exhausted(lat: Lattices, path: Path, depth: int) -> bool:
-        """No other edge leaves here (its mass is rounding)."""
-        row = np.diff(lat.row(path.at[depth]), prepend=np.float32(0))
-        return int((row > 0).sum()) < 2
+            edge, taken = item[2], item[3]
+            row = lat.chances(at := path.place(edge))
+        c = list(accumulate([0.0 if k in taken else x for k, x in enumerate(row)]))
+        # Beyond the last length that is left the sums stay, so they end there.
+        k = min(bisect_right(c, self._u() * c[-1]), c.index(c[-1]))
+        self.push_node(bound, row, path, edge, taken | {k})
+        return bound, path, edge, at, k, row[k]
 
 
 class Complete:
@@ -500,81 +545,102 @@ def exhaustive(v: Vocabulary, text: str, key: int, k: int) -> list[tuple[float,
     return [(phi, x, -math.expm1(-math.exp(min(700.0, phi - threshold))), ids) for phi, x, ids in rows]
 
 
-def sample_slice(lat: Lattices, texts: list[str], keys: np.ndarray, k: int) -> list[list[tuple[float, float, float, np.ndarray]]]:
-    """Per text up to ``k`` of (log probability, perturbed value, inclusion, ids), best perturbed first."""
+def sample_slice(lat: Lattices, texts: list[str], keys: np.ndarray, k: int) -> list[list[tuple[float, float, float, np.ndarray, bool]]]:
+    """Per text up to ``k`` of (log probability, perturbed value, inclusion, ids, whether they decode to the text), best perturbed first."""
     lists = [units_of(t) if t else [] for t in texts]
     begins = lat.places(lists)
+    sizes = np.array([len(x) for x in lists], np.int64)
+    offset = np.concatenate([[0], np.cumsum(sizes)])
+    number = np.arange(len(begins)) - np.repeat(offset[:-1], sizes)
+    words = np.repeat(keys, sizes) + number.astype(np.uint64) * np.uint64(STEP)
     searches = [Search(int(x)) for x in keys]
     paths: list[list[tuple[float, Path]]] = [[] for _ in texts]
-    todo: list[tuple[int, float, Path | None, int, int]] = [(i, 0.0, None, 0, 0) for i in range(len(texts)) if len(begins[i])]
+    offset = offset.tolist()
+    # Text, perturbed value, parent, edge of the parent, its position, length - 1 taken there and its chance.
+    todo: list[tuple[int, float, Path | None, int, int, int, float]] = [(i, 0.0, None, 0, 0, 0, 0.0) for i in range(len(texts)) if lists[i]]
     for pop in range(k):
-        heads, pos, own, units = [], [], [], []
-        for i, _, path, depth, edge in todo:
-            if path is None:
-                here, unit = begins[i], np.arange(len(begins[i]))
-            else:
-                u, p = int(path.unit[depth]), int(path.at[depth]) + edge + 1
-                rest = begins[i][u + 1 :]
-                inside = p < lat.end[path.at[depth]]
-                here = np.concatenate([[p], rest]) if inside else rest
-                unit = np.arange(u if inside else u + 1, len(begins[i]))
-            heads.append(len(here))
-            pos.append(here)
-            own.append(np.full(len(here), i))
-            units.append(unit)
         if not todo:
             break
-        cat = lambda x: np.concatenate(x).astype(np.int64)
-        owners, unit_no = cat(own), cat(units)
-        o, a, s, q = draw(lat, cat(pos), keys[owners], unit_no, pop)
-        edge_unit, per_text = unit_no[o], np.concatenate([[0], np.cumsum(heads)])
-        cut = np.searchsorted(o, per_text)
+        low, high, units, inside, starts = [], [], [], [], []
+        for i, _, path, edge, at, size, _ in todo:
+            unit = 0
+            if path is not None:
+                unit = path.unit + path.head_of(edge) - path.head
+                after = at + size + 1
+                if after < lat.end[at]:
+                    inside.append(len(low))
+                    starts.append(after)
+                else:
+                    unit += 1
+            units.append(unit)
+            low.append(offset[i] + unit)
+            high.append(offset[i + 1])
+        heads = np.array(high) - low
+        bounds = np.concatenate([[0], np.cumsum(heads)])
+        here = np.arange(bounds[-1]) + np.repeat(low - bounds[:-1], heads)
+        pos = begins.take(here)
+        pos[bounds[inside]] = starts
+        drawn = Drawn(lat, pos, words.take(here) + np.uint64((pop + 1) * SECOND & MASK))
         following = []
-        for j, (i, bound, path, depth, edge) in enumerate(todo):
-            x = slice(cut[j], cut[j + 1])
+        for j, (i, bound, path, edge, at, size, chance) in enumerate(todo):
+            base = 0.0 if path is None else path.cost(edge) - math.log(max(1e-30, chance))
+            new = Path(drawn, int(bounds[j]), int(heads[j]), units[j], base)
+            _write(new, path, edge, -2 if path is None else lat.id_of(at, size), texts[i])
             if path is None:
-                new = Path(edge_unit[x], a[x], s[x], q[x])
                 bound = _truncated(0.0, math.inf, searches[i]._u())
-                first = 0
-            else:
-                step = math.log(max(1e-30, Search._chance(lat, int(path.at[depth]), edge)))
-                new = Path(
-                    np.concatenate([path.unit[: depth + 1], edge_unit[x]]), np.concatenate([path.at[: depth + 1], a[x]]),
-                    np.concatenate([path.size[:depth], [edge], s[x]]), np.concatenate([path.logq[:depth], [step], q[x]]),
-                )
-                first = depth + 1
             paths[i].append((bound, new))
-            searches[i].push_range(bound, new, first, len(new.at))
+            searches[i].push_range(bound, new, new.begin, new.end)
             if pop + 1 < k and (found := searches[i].branch(lat)):
                 following.append((i, *found))
         todo = following
     out = []
-    for i in range(len(texts)):
-        if not len(begins[i]):
-            out.append([(0.0, 0.0, 1.0, np.zeros(0, np.uint32))])
+    for i, t in enumerate(texts):
+        if not lists[i]:
+            out.append([(0.0, 0.0, 1.0, np.zeros(0, np.uint32), True)])
             continue
         heap = searches[i].heap
         if not heap:
-            out.append(exhaustive(lat.v, texts[i], int(keys[i]), k))
+            out.append([(*x, decode(lat.v, x[3]) == t.replace(BLANK, " ")) for x in exhaustive(lat.v, t, int(keys[i]), k)])
             continue
         threshold = -heap[0][0]
         rows = []
         for bound, path in paths[i]:
-            phi = float(path.cum[-1])
+            phi = -path.cost(path.end)
             inclusion = -math.expm1(-math.exp(min(700.0, phi - threshold)))
-            rows.append((phi, bound, inclusion, _ids(lat, path)))
+            rows.append((phi, bound, inclusion, *path.written))
         out.append(rows)
     return out
 
 
-def _ids(lat: Lattices, path: Path) -> np.ndarray:
-    ids = lat.ids(path.at, path.size)
-    if (ids >= 0).all():
-        return ids.astype(np.uint32)
-    spread: list[int] = []
-    for i, p in zip(ids.tolist(), path.at.tolist(), strict=True):
-        spread += [i] if i >= 0 else [lat.v.byte_id[b] for b in chr(int(lat.code[p])).encode("utf-8", "surrogatepass")]
-    return np.array(spread, np.uint32)
+def _write(path: Path, parent: Path | None, edge: int, left: int, text: str) -> None:
+    """Keep a segmentation's ids, and whether they decode to ``text``. ``edge``: where it leaves its parent; ``left``: by which piece."""
+    drawn, path.parent, path.ok = path.drawn, parent, None
+    lat, offsets = drawn.lat, drawn.offsets
+    if parent is None:
+        path.kept, path.ids = 0, drawn.ids[path.begin : path.end]
+        whole, at = (BLANK + text.replace(" ", BLANK)).encode("utf-8", "surrogatepass"), 0
+    else:
+        path.kept = len(parent.ids) - (parent.end - edge)
+        path.ids = np.empty(path.kept + 1 + path.end - path.begin, np.int32)
+        path.ids[: path.kept], path.ids[path.kept], path.ids[path.kept + 1 :] = parent.ids[: path.kept], left, drawn.ids[path.begin : path.end]
+        if parent.ok:
+            # What a parent that decodes to the text has before the edge does so too.
+            whole, at = parent.ok[0], parent.ok[1] + int(parent.drawn.offsets[edge])
+    known = left != -1 and not (len(drawn.unknown) and np.diff(drawn.unknown.searchsorted((path.begin, path.end)))[0])
+    if known and (parent is None or parent.ok):
+        piece = lat.v.surface[left] if parent is not None else b""
+        x, y = int(offsets[path.begin]), int(offsets[path.end])
+        if at + len(piece) + y - x == len(whole) and whole.startswith(piece, at) and whole.endswith(drawn.data[x:y]):
+            path.ok = whole, at + len(piece) - x
+            path.written = path.ids.view(np.uint32), True
+            return
+    ids: list[int] = path.ids.tolist()
+    if -1 in ids:
+        spread: list[int] = []
+        for i, p in zip(ids, path.places(), strict=True):
+            spread += [i] if i >= 0 else [lat.v.byte_id[b] for b in chr(int(lat.code[p])).encode("utf-8", "surrogatepass")]
+        ids = spread
+    path.written = np.array(ids, np.uint32), decode(lat.v, ids) == text.replace(BLANK, " ")
 
 
 def decode(v: Vocabulary, ids: np.ndarray | list[int]) -> str:
@@ -601,7 +667,6 @@ def sample(docs: DataFrame, model: str, k: int = 2, seed: int = 0, with_ids: boo
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        v = vocabulary(model)
         lat = lattices(model)
         for b in batches:
             names, texts = b.column(0).to_pylist(), b.column(1)
@@ -615,10 +680,9 @@ def sample(docs: DataFrame, model: str, k: int = 2, seed: int = 0, with_ids: boo
                 own = names[at : at + len(part)]
                 keys = np.array([xxh64_intdigest(f"{seed}:{d}".encode(), 42) for d in own], np.uint64)
                 rows = []
-                for d, t, found in zip(own, part, sample_slice(lat, part, keys, k), strict=True):
-                    plain = t.replace(BLANK, " ")
-                    for j, (phi, g, pi, ids) in enumerate(found):
-                        row = (d, j, phi, g, pi, len(ids), zlib.crc32(ids.astype("<u4").tobytes()), decode(v, ids) == plain)
+                for d, found in zip(own, sample_slice(lat, part, keys, k), strict=True):
+                    for j, (phi, g, pi, ids, same) in enumerate(found):
+                        row = (d, j, phi, g, pi, len(ids), zlib.crc32(ids.astype("<u4", copy=False)), same)
                         rows.append((*row, ids.astype(np.int32)) if with_ids else row)
                 cols = list(zip(*rows, strict=True))
                 kinds = [b.column(0).type, pa.int32(), pa.float64(), pa.float64(), pa.float64(), pa.int64(), pa.int64(), pa.bool_(), pa.list_(pa.int32())]

@@ -1,4 +1,5 @@
 import math
+import time
 from collections import Counter
 
 import numpy as np
@@ -140,3 +141,28 @@ def test_query_searches_the_agenda_beyond_its_first_split(spark):
         assert len(rows) == 8 or sizes[doc] < 20
         assert len({r["ids_crc32"] for r in rows}) == len(rows) and all(r["round_trip"] for r in rows)
         assert [r["perturbed"] for r in rows] == sorted((r["perturbed"] for r in rows), reverse=True)
+
+
+def test_eight_samples_cost_few_best_encodings(vocab, spark):
+    """Drawing and decoding eight samples of every text stays within a few times what the library takes for one encoding."""
+    from tests.conftest import SF01
+
+    texts = [r["text"] or "" for r in spark.read.parquet(f"{SF01}/documents.parquet").select("text").collect()]
+
+    def cost(f):
+        best = math.inf
+        for _ in range(3):
+            began = time.process_time()
+            f()
+            best = min(best, time.process_time() - began)
+        return best
+
+    one = cost(lambda: vocab.sp.encode(texts, num_threads=1))
+    eight = cost(lambda: all(x[4] for rows in s.sample_slice(s.Lattices(vocab), texts, keys(len(texts)), 8) for x in rows))
+    assert eight < 5 * one
+
+
+def test_samples_say_whether_they_decode_to_their_text(vocab):
+    texts = ["", "é① x ② and y " * 20, " a  b\n\n c", "▁a▁b", "\U0001f600 thaned, on " * 9]
+    for t, rows in zip(texts, s.sample_slice(s.Lattices(vocab), texts, keys(len(texts)), 8), strict=True):
+        assert all(x[4] and s.decode(vocab, x[3]) == t.replace(s.BLANK, " ") for x in rows)
