@@ -46,6 +46,8 @@ SHARD_BYTES, TASK_BYTES, TASKS = 3 << 20, 6 << 20, 50_000
 K1, B = 1.2, 0.75
 #: An id held by more than this share of a shard's documents is kept in the dense matrix.
 DENSE = 1 / 8
+#: Documents already packed are left out of an index when the others are less than this share of it.
+NARROW = 3 / 4
 #: Impacts are whole multiples of this, so sums are exact.
 UNIT = 2.0**-20
 #: Minima by which a document is placed.
@@ -54,6 +56,13 @@ PLACES = 4
 END = 0
 
 
+def distinct(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The different ids in order, and how often each stands there. A stable sort of two-byte ids compares nothing."""
+    s = np.sort(ids, kind="stable")
+    at = np.concatenate([[0], np.flatnonzero(s[1:] != s[:-1]) + 1, [len(s)]])
+    return s[at[:-1]], np.diff(at)
+
+
 class Index:
     """BM25 inverted index of one shard: impacts precomputed, postings by id, the commonest ids as columns of a matrix."""
 
@@ -61,7 +70,7 @@ class Index:
         self.n = len(docs)
         terms, freqs, owners = [], [], []
         for i, ids in enumerate(docs):
-            t, f = np.unique(ids, return_counts=True)
+            t, f = distinct(ids)
             terms.append(t)
             freqs.append(f)
             owners.append(np.full(len(t), i, np.int32))
@@ -70,21 +79,36 @@ class Index:
         norm = K1 * (1 - B + B * length / length.mean())
         by = np.argsort(t, kind="stable")
         t, f, o = t[by], f[by], o[by]
-        vocab, first, df = np.unique(t, return_index=True, return_counts=True)
+        first = np.concatenate([[0], np.flatnonzero(t[1:] != t[:-1]) + 1])
+        df = np.diff(first, append=len(t))
         idf = np.log1p((self.n - df + 0.5) / (df + 0.5))
         self.impact = np.rint(np.repeat(idf, df) * f * (K1 + 1) / (f + norm[o]) / UNIT)
         self.start, self.size, self.docs = first, df, o
         common = np.flatnonzero(df > DENSE * self.n) if self.n > 64 else np.zeros(0, np.int64)
-        self.column = np.full(len(vocab), -1)
+        self.column = np.full(len(df), -1)
         self.column[common] = np.arange(len(common))
         self.matrix = np.zeros((self.n, len(common)))
         for j, c in enumerate(common):
             at = slice(first[c], first[c] + df[c])
             self.matrix[o[at], j] = self.impact[at]
-        self.terms = [np.searchsorted(vocab, x) for x in terms]
+        #: The documents that rows of the matrix stand for.
+        self.rows = np.arange(self.n)
+        term = np.empty(len(t), np.int64)
+        term[by] = np.repeat(np.arange(len(df)), df)
+        self.terms = np.split(term, np.cumsum([len(x) for x in terms[:-1]]))
+
+    def narrow(self, free: np.ndarray) -> None:
+        """Leave out the documents that are not ``free``: nothing asks for their scores any more."""
+        stays = free[self.rows]
+        self.rows, self.matrix = self.rows[stays], self.matrix[stays]
+        stays = free[self.docs]
+        before = np.concatenate([[0], np.cumsum(stays)])
+        self.size = before[self.start + self.size] - before[self.start]
+        self.start = before[self.start]
+        self.docs, self.impact = self.docs[stays], self.impact[stays]
 
     def scores(self, seed: int) -> np.ndarray:
-        """BM25 of every document for all ids of ``seed``, in units of ``UNIT``."""
+        """BM25 of every document that is not left out for all ids of ``seed``, in units of ``UNIT``."""
         at = self.terms[seed]
         column = self.column[at]
         rare, common = at[column < 0], column[column >= 0]
@@ -96,7 +120,7 @@ class Index:
         if len(common):
             asked = np.zeros(self.matrix.shape[1])
             asked[common] = 1.0
-            score += self.matrix @ asked
+            score[self.rows] += self.matrix @ asked
         return score
 
     def neighbours(self, seed: int, free: np.ndarray, k: int) -> list[int]:
@@ -124,7 +148,9 @@ def fill(docs: list[np.ndarray], window: int = WINDOW, ranked: int = 16) -> list
     queue: list[int] = []
     first = 0
     seed = -1
-    for _ in range(len(docs)):
+    for done in range(len(docs)):
+        if len(docs) - done < NARROW * len(index.rows):
+            index.narrow(free)
         queue = [d for d in queue if free[d]]
         if not queue and seed >= 0:
             queue = index.neighbours(seed, free, ranked)
@@ -163,14 +189,14 @@ def tokenise(docs: DataFrame, tokenizer: str) -> DataFrame:
         encode = encoder(tokenizer)
         held = np.zeros(1 << 16, np.int64)
         for b in slices(batches):
-            rows = []
+            rows, owns = [], []
             for t in b.column(3):
                 ids = np.append(encode(t.as_py()), END).astype(code)
-                own = np.unique(ids)
-                if own[-1] >= len(held):
-                    held = np.concatenate([held, np.zeros(int(own[-1]) + 1 - len(held), np.int64)])
-                held[own] += 1
+                owns.append(distinct(ids)[0])
                 rows.append(ids.tobytes())
+            more = np.bincount(np.concatenate(owns), minlength=len(held))
+            more[: len(held)] += held
+            held = more
             yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(rows, pa.binary()), pa.nulls(len(rows), pa.binary())], names=names)
         if held.any():
             end = [pa.nulls(1, ids_kind), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([held.tobytes()], pa.binary())]
@@ -222,16 +248,30 @@ def races(weight: np.ndarray, places: int = PLACES) -> np.ndarray:
         return -np.log1p(-u) / np.square(weight)
 
 
-def place(ids: np.ndarray, arrival: np.ndarray) -> int:
-    """The winners of the races among ``ids``, one after another, as one number; documents that share the first ones are neighbours."""
-    when = arrival[:, ids]
-    first = when.argmin(axis=1)
-    bits = max(16, arrival.shape[1].bit_length())
-    out = 0
-    for j, at in enumerate(first.tolist()):
-        out = out << bits | (int(ids[at]) if np.isfinite(when[j, at]) else 0)
+def ranked(arrival: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(places, ids): the rank of each id in each race; and the id of each rank, 0 for those that never arrive."""
+    order = np.argsort(arrival, axis=1, kind="stable").astype(np.int32)
+    rank = np.empty_like(order)
+    for r, o in zip(rank, order, strict=True):
+        r[o] = np.arange(len(o))
+    return rank, np.where(np.isfinite(np.take_along_axis(arrival, order, axis=1)), order, 0)
+
+
+def place(docs: list[np.ndarray], rank: np.ndarray, winner: np.ndarray) -> np.ndarray:
+    """By document, the winners of the races among its ids, one after another, as one number; documents that share the first ones are neighbours."""
+    if not docs:
+        return np.zeros(0, np.int64)
+    ids = np.concatenate(docs)
+    begin = np.cumsum([0, *map(len, docs[:-1])])
+    bits = max(16, rank.shape[1].bit_length())
+    out = np.zeros(len(docs), np.int64)
     # A signed 64-bit number takes as many places as fit.
-    return out >> max(0, bits * len(first) - 63)
+    room = min(63, bits * len(rank))
+    for own, name in zip(rank, winner, strict=True):
+        room -= bits
+        best = name[np.minimum.reduceat(own[ids], begin)].astype(np.int64)
+        out |= best << room if room >= 0 else best >> min(63, -room)
+    return out
 
 
 def dealt(tokens: DataFrame, arrival: np.ndarray, total: int, tasks: int, code: str) -> DataFrame:
@@ -240,14 +280,14 @@ def dealt(tokens: DataFrame, arrival: np.ndarray, total: int, tasks: int, code:
     The cuts are read off some 64 documents a stretch, as a range partitioning would. Where one
     place fills several stretches, its documents are spread over them by their salt.
     """
-    shared = tokens.sparkSession.sparkContext.broadcast(arrival)
+    shared = tokens.sparkSession.sparkContext.broadcast(ranked(arrival))
     rows = tokens.where("held IS NULL").select("doc_id", "th", "salt", "ids")
     every = max(1, total // (64 * tasks))
 
     def some(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            at = [place(np.frombuffer(x.as_buffer(), code), shared.value) for x in b.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array([len(x.as_buffer()) + 16 for x in b.column(0)], pa.int64())], names=["place", "size"])
+        for b in slices(batches):
+            at = place([np.frombuffer(x.as_buffer(), code) for x in b.column(0)], *shared.value)
+            yield pa.RecordBatch.from_arrays([pa.array(at), pa.array([len(x.as_buffer()) + 16 for x in b.column(0)], pa.int64())], names=["place", "size"])
 
     cuts = np.zeros(0, np.int64)
     if tasks > 1:
@@ -258,8 +298,8 @@ def dealt(tokens: DataFrame, arrival: np.ndarray, total: int, tasks: int, code:
     known = tokens.sparkSession.sparkContext.broadcast(cuts)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            at = np.array([place(np.frombuffer(x.as_buffer(), code), shared.value) for x in b.column(3)], np.int64)
+        for b in slices(batches):
+            at = place([np.frombuffer(x.as_buffer(), code) for x in b.column(3)], *shared.value)
             low, high = (np.searchsorted(known.value, at, side=x) for x in ("left", "right"))
             salt = b.column(2).to_numpy().view(np.uint64)
             part = low + (salt % (high - low + 1).astype(np.uint64)).astype(np.int64)

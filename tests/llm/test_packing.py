@@ -133,3 +133,32 @@ def test_copies_share_a_window():
     for d, _, _, q, _ in packing.fill(docs):
         windows[q].add(d)
     assert any({3, 30} <= w for w in windows.values())
+
+
+def test_an_index_leaves_out_what_is_packed():
+    """Scores of the documents left are those of the whole index, and it shrinks with them."""
+    rng = np.random.default_rng(7)
+    docs = [np.concatenate([rng.integers(1, 60, rng.integers(5, 80)), rng.integers(60, 900, 9), [0]]).astype(np.uint16) for _ in range(200)]
+    whole, index, free = packing.Index(docs), packing.Index(docs), np.ones(200, bool)
+    for _ in range(4):
+        free[rng.choice(np.flatnonzero(free), 40, replace=False)] = False
+        index.narrow(free)
+        assert len(index.matrix) == free.sum() and len(index.docs) == free[whole.docs].sum()
+        for seed in range(0, 200, 9):
+            assert (index.scores(seed)[free] == whole.scores(seed)[free]).all()
+            assert index.neighbours(seed, free, 9) == whole.neighbours(seed, free, 9)
+
+
+def test_places_of_many_documents_at_once():
+    rng = np.random.default_rng(3)
+    weight = np.where(rng.random(500) < 0.8, rng.random(500), 0)
+    arrival = packing.races(weight)
+    docs = [rng.integers(0, 500, rng.integers(1, 9)).astype(np.uint16) for _ in range(300)]
+    out = []
+    for d in docs:
+        number = 0
+        for when in arrival:
+            best = min(d.tolist(), key=lambda i, when=when: when[i])
+            number = number << 16 | (best if np.isfinite(when[best]) else 0)
+        out.append(number >> 1)
+    assert packing.place(docs, *packing.ranked(arrival)).tolist() == out
