@@ -10,6 +10,8 @@ with document frequencies over all rows, ``df(t, e)`` and ``N`` too: how far apa
 stand does not matter. At ``REMOVE`` or more every occurrence of the term in the documents that
 hold the entity is removed, at ``GENERALISE`` or more it is replaced by its kind. Pairs seen
 in one document alone are no evidence and stay, so entities of one document need no pairs.
+Frequencies are counted in rounds over disjoint parts of the rows: a pair that would not reach
+a threshold even if its term stood nowhere else than counted so far is out for certain.
 Only ids, terms and positions are shuffled, never texts,
 unless the rewritten text is asked for.
 
@@ -31,7 +33,7 @@ from collections.abc import Iterable, Iterator
 from itertools import accumulate
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
@@ -51,6 +53,8 @@ KINDS = ("email", "ip", "card", "phone", "hint", "term")
 REMOVE, GENERALISE, SUPPORT = 0.9, 0.75, 2
 #: Terms up to this many are sent to every task as a filter for the frequency scan; beyond, all terms are counted.
 BROADCAST_TERMS = 200_000
+#: Eighths of the rows that each round of counting frequencies reads.
+ROUNDS = (1, 1, 2, 4)
 #: A task's counter is handed on when it holds this many terms.
 FLUSH = 300_000
 
@@ -205,19 +209,34 @@ def holdings(found: DataFrame, support: int = SUPPORT) -> tuple[DataFrame, DataF
 
 
 def revealing(docs: DataFrame, shared: DataFrame, beside: DataFrame, remove: float = REMOVE, generalise: float = GENERALISE, support: int = SUPPORT) -> DataFrame:
-    """(ent, term, kind) of pairs whose disclosure reaches a threshold. Stored."""
+    """(ent, term, kind) of pairs whose disclosure reaches a threshold. Stored.
+
+    Disclosure falls as ``df`` grows, so ``df`` counted in some rows alone bounds it from above: each round counts
+    only terms of pairs still within reach, in as few tasks as its part of the rows needs. What stays is counted in every row.
+    """
+    total = float(docs.count())
+
+    def disclosure(df: Column) -> Column:
+        return F.coalesce(F.try_divide(F.log(F.try_divide(F.lit(total) * F.col("both"), df * F.col("df_e"))), F.log(F.lit(total) / F.col("df_e"))), F.lit(0.0))
+
     met = beside.select(F.explode("held").alias("ent"), "copies", "term").groupBy("ent", "term").agg(F.sum("copies").alias("both"), F.count("*").alias("_n"))
-    pairs = staged(met.where(F.col("_n") >= support).drop("_n"), "pairs")
-    terms = pairs.select("term").distinct()
-    if terms.isEmpty():
-        return pairs.select("ent", "term", F.lit("term").alias("kind"))
-    known = [r[0] for r in terms.limit(BROADCAST_TERMS + 1).collect()]
-    freq = document_frequencies(docs, set(known) if len(known) <= BROADCAST_TERMS else None)
-    total = docs.count()
-    d = F.log(F.lit(float(total)) * F.col("both") / (F.col("df") * F.col("df_e"))) / F.log(F.lit(float(total)) / F.col("df_e"))
-    scored = pairs.join(freq, "term").join(shared, "ent").withColumn("d", F.coalesce(d, F.lit(0.0)))
-    kind = F.when(F.col("d") >= remove, "term").when(F.col("d") >= generalise, "hint")
-    return staged(scored.select("ent", "term", kind.alias("kind")).where(F.col("kind").isNotNull()), "revealing")
+    least = beside.groupBy("term").agg(F.sum("copies").alias("least"))
+    pairs = met.where(F.col("_n") >= support).drop("_n").join(shared, "ent").join(least, "term").withColumn("df", F.lit(0).cast("long"))
+    tasks, parts, done = docs.rdd.getNumPartitions(), sum(ROUNDS), 0
+    part = F.pmod(F.xxhash64("doc_id", text_of(docs)), F.lit(parts))
+    for share in ROUNDS if tasks > parts else (parts,):
+        # The margin is for rounding.
+        pairs = staged(pairs.where(disclosure(F.greatest("least", "df")) >= min(remove, generalise) - 1e-9), "pairs")
+        known = [r[0] for r in pairs.select("term").distinct().limit(BROADCAST_TERMS + 1).collect()]
+        if not known:
+            break
+        rows = docs if share == parts else docs.where((part >= done) & (part < done + share)).coalesce(-(-tasks * share // parts))
+        freq = document_frequencies(rows, set(known) if len(known) <= BROADCAST_TERMS else None)
+        pairs = pairs.join(freq.withColumnRenamed("df", "more"), "term", "left").withColumn("df", F.col("df") + F.coalesce("more", F.lit(0))).drop("more")
+        done += share
+    d = disclosure(F.col("df"))
+    kind = F.when(d >= remove, "term").when(d >= generalise, "hint")
+    return staged(pairs.select("ent", "term", kind.alias("kind")).where(F.col("kind").isNotNull()), "revealing")
 
 
 def find(docs: DataFrame) -> DataFrame:

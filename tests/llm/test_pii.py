@@ -178,3 +178,29 @@ def test_doubled_rows_change_nothing(spark):
     once = sorted((r["doc_id"], r["spans"]) for r in pii.find(docs).collect())
     twice = sorted((r["doc_id"], r["spans"]) for r in pii.find(docs.union(docs)).collect())
     assert twice == sorted(once * 2)
+
+
+def test_frequencies_counted_in_rounds_hand_on_fewer_rows(spark, monkeypatch):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    spread = docs.union(docs.where("doc_id % 3 = 0")).repartition(24, "doc_id").localCheckpoint()
+    rows = [tuple(r) for r in spread.collect()]
+    expected = brute_spans(rows)
+    handed, plain = [], pii.document_frequencies
+
+    def counted(part, terms):
+        out = plain(part, terms)
+        handed.append((len(terms), part.rdd.getNumPartitions(), part.count()))
+        return out
+
+    monkeypatch.setattr(pii, "document_frequencies", counted)
+    got = {(r["doc_id"], r["spans"]) for r in pii.find(spread).collect()}
+    assert got == {(d, expected[d, t]) for d, t in rows}
+    assert sum("term" in s or "hint" in s for _, s in got) > 3
+    # Every row is read in one round only, later rounds count fewer terms, and terms times tasks, the rows handed on at most, are fewer.
+    assert len(handed) > 1 and sum(n for _, _, n in handed) == len(rows)
+    assert handed[-1][0] < handed[0][0] and sum(t * k for t, k, _ in handed) < 0.9 * handed[0][0] * 24
+
+
+def test_entity_of_every_row_reveals_nothing(spark):
+    docs = spark.createDataFrame([(i, f"mail anna@example.org says word{i} again") for i in range(3)], "doc_id long, text string")
+    assert all(r["spans"] == "email:5:21" for r in pii.find(docs).collect())
